@@ -1,6 +1,7 @@
 """Fuzzy line dedup in DataFrame operations alone: MinHash bands, exact Jaccard, distributed union-find.
 
-A line is the set of its runs of SHINGLE characters. Every shingle has one hash; xor with a seed orders the hashes anew, and
+A line is the set of its character shingles: the SHINGLE characters (fewer at the end) from the start of every word; in lines
+of very long words, or none, the SHINGLE characters from every position. Every shingle has one hash; xor with a seed orders the hashes anew, and
 the least of each order is a minimum hash. Lines that agree in all hashes of a band are candidates; candidates are
 compared exactly; of each component of like lines the first occurrence stays.
 """
@@ -17,7 +18,9 @@ from streamtruss.llm.components import connected_components
 
 #: Lines of fewer characters stay as they are.
 LEAST_CHARS = 20
-SHINGLE = 10
+SHINGLE = 12
+#: Characters to a word, on average, beyond which shingles begin everywhere.
+LONG_WORD = 16
 #: A pair at the threshold of 0.8 meets in one of 7 bands of 3 hashes with a probability of 0.993, at 0.9 of 0.9999.
 BANDS, PER_BAND = 7, 3
 #: Characters of a line whose shingles are made at once.
@@ -25,7 +28,9 @@ PIECE = 1 << 15
 
 
 def _shingles(line: Column) -> Column:
-    return F.regexp_extract_all(line, F.lit(rf"(?s)(?=(.{{{SHINGLE}}}))"), F.lit(1))
+    blanks = F.length(line) - F.length(F.replace(line, F.lit(" "), F.lit("")))
+    at_words, everywhere = rf"(?s)(?<![^ ])(?=([^ ].{{0,{SHINGLE - 1}}}))", rf"(?s)(?=(.{{{SHINGLE}}}))"
+    return F.when((blanks + 1) * LONG_WORD < F.length(line), F.regexp_extract_all(line, F.lit(everywhere), F.lit(1))).otherwise(F.regexp_extract_all(line, F.lit(at_words), F.lit(1)))
 
 
 def _lines(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -51,10 +56,10 @@ def _candidates(lines: DataFrame) -> DataFrame:
 def _verified(lines: DataFrame, pairs: DataFrame, num: int, den: int) -> DataFrame:
     """The pairs whose sets of shingles have a Jaccard similarity of num / den or more."""
     wanted = cut(pairs.select(F.explode(F.array("a", "b")).alias("h")).distinct(), "wanted")
-    text = lines.join(maybe_broadcast(wanted, wanted.count()), "h", "left_semi").groupBy("h").agg(F.first("line").alias("line"))
-    sets = cut(text.select("h", F.array_distinct(_shingles(F.col("line"))).alias("s")), "shingles")
-    both = pairs.join(sets.toDF("a", "s"), "a").join(sets.toDF("b", "t"), "b").withColumn("common", F.size(F.array_intersect("s", "t")))
-    return both.where(F.lit(den) * F.col("common") >= F.lit(num) * (F.size("s") + F.size("t") - F.col("common"))).select("a", "b")
+    text = cut(lines.join(maybe_broadcast(wanted, wanted.count()), "h", "left_semi").groupBy("h").agg(F.first("line").alias("line")), "texts")
+    both = pairs.join(text.toDF("a", "s"), "a").join(text.toDF("b", "t"), "b").select("a", "b", F.array_distinct(_shingles(F.col("s"))).alias("s"), F.array_distinct(_shingles(F.col("t"))).alias("t"))
+    both = both.select("a", "b", F.size(F.array_intersect("s", "t")).alias("common"), (F.size("s") + F.size("t")).alias("sizes"))
+    return both.where(F.lit(den) * F.col("common") >= F.lit(num) * (F.col("sizes") - F.col("common"))).select("a", "b")
 
 
 def repeated_lines(docs: DataFrame, num: int = 8, den: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
