@@ -82,7 +82,7 @@ def prune(edges: DataFrame, kc: int, kf: int, by: tuple = (), rounds: int = 1) -
 def exact_bounds(edges: DataFrame, by: tuple = (), endgame: int | None = None) -> DataFrame:
     """(by, src, dst, cm, fm): the largest kc (kf) of a pure cycle (flow) truss with the edge. Runs jobs when called."""
     keys = [*by, "src", "dst"]
-    s = supports(edges, by)
+    s = cut(supports(edges, by), "supports")
     zero = {"kc": F.lit(0), "kf": F.lit(0)}
     c = relax(s.withColumns({**zero, "val": F.col("csup")}), "cycle", by, endgame).select(*keys, F.col("val").alias("cm"))
     f = relax(s.withColumns({**zero, "val": F.col("fsup")}), "flow", by, endgame).select(*keys, F.col("val").alias("fm"))

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from streamtruss.operators.triangles import raw_triples, witness_values
 from streamtruss.operators.windowing import check_window, last_slide
+from streamtruss.plans.durable import cut
 from streamtruss.schema import ABSENT
 
 
@@ -35,13 +36,13 @@ def predict(snapshot: DataFrame, at: int, tau: int, beta: int, form: str = "arra
     """Supports at the position's slide and all later ones of each edge.
 
     form "long" gives (src, dst, slide_id, csup, fsup); "array" one row an edge with slots, sorted by slide. Histograms of
-    last slides, summed from the end, one running sum an edge.
+    last slides, summed from the end, one running sum an edge. Runs a job when called.
     """
     if form not in ("array", "long"):
         raise ValueError("form is array or long")
     life = span(snapshot, at, tau, beta).where("now <= last")
     zero = life.select("src", "dst", F.explode(F.sequence("now", "last")).alias("slide_id"), F.lit(0).alias("c"), F.lit(0).alias("f"))
-    ends = witness_until(snapshot, tau, beta)
+    ends = cut(witness_until(snapshot, tau, beta), "until")
     both = [ends.where(f"{col} IS NOT NULL").select("src", "dst", F.col(col).alias("slide_id"), F.lit(c).alias("c"), F.lit(f).alias("f")) for col, c, f in (("last_c", 1, 0), ("last_f", 0, 1))]
     hist = zero.unionByName(both[0]).unionByName(both[1]).groupBy("src", "dst", "slide_id").agg(F.sum("c").alias("c"), F.sum("f").alias("f"))
     later = Window.partitionBy("src", "dst").orderBy(F.desc("slide_id")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
@@ -57,7 +58,7 @@ def delta_triples(snapshot: DataFrame, entered: DataFrame) -> DataFrame:
     ends = entered.select(F.least("src", "dst").alias("lo"), F.greatest("src", "dst").alias("hi")).distinct()
     near = ends.select(F.explode(F.array("lo", "hi")).alias("v")).distinct()
     around = snapshot.join(near.withColumnRenamed("v", "src"), "src", "left_semi").unionByName(snapshot.join(near.withColumnRenamed("v", "dst"), "dst", "left_semi")).distinct()
-    found = raw_triples(around, carry="t_last")
+    found = cut(raw_triples(cut(around, "around"), carry="t_last"), "triples")
     sides = F.array(*[F.struct(F.least(a, b).alias("lo"), F.greatest(a, b).alias("hi")) for a, b in ("xy", "xz", "yz")])
     hit = found.select("x", "y", "z", F.explode(sides).alias("s")).join(ends, (F.col("s.lo") == F.col("lo")) & (F.col("s.hi") == F.col("hi")), "left_semi").select("x", "y", "z").distinct()
     return found.join(hit, ["x", "y", "z"], "left_semi")
@@ -69,9 +70,10 @@ def update(slots: DataFrame, snapshot: DataFrame, entered: DataFrame, at: int, t
     snapshot is the new one, slots the old long form; dead slots are left out on the way.
     """
     touched = witness_values(delta_triples(snapshot, entered)).select("src", "dst").unionByName(entered.select("src", "dst")).distinct()
+    touched = cut(touched, "touched")
     ends = touched.select(F.explode(F.array("src", "dst")).alias("v")).distinct()
     around = snapshot.join(ends.withColumnRenamed("v", "src"), "src", "left_semi").unionByName(snapshot.join(ends.withColumnRenamed("v", "dst"), "dst", "left_semi")).distinct()
-    fresh = predict(around, at, tau, beta, "long").join(touched, ["src", "dst"], "left_semi")
+    fresh = predict(cut(around, "around"), at, tau, beta, "long").join(touched, ["src", "dst"], "left_semi")
     old = slots.where(F.col("slide_id") >= -(-at // beta)).join(touched, ["src", "dst"], "left_anti").select(*fresh.columns)
     return old.unionByName(fresh)
 

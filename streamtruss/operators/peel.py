@@ -40,9 +40,10 @@ def truss(edges: DataFrame, kc: int | None = None, kf: int | None = None, by: tu
         edges = edges.withColumns({"kc": F.lit(kc), "kf": F.lit(kf)})
         if kc == kf == 0:
             return edges.select(*by, "src", "dst")
-        edges = core(edges, max(kc, kf) + 1, by)
     endgame = ENDGAME if endgame is None else endgame
     live = cut(edges.select(*by, "src", "dst", F.col("kc").cast("long"), F.col("kf").cast("long")), "live")
+    if kc is not None and kf is not None and largest_group(live, by) > endgame:
+        live = cut(core(live, max(kc, kf) + 1, by), "live")
     triples = None
     rounds = 0
     while True:

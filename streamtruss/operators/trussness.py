@@ -9,10 +9,12 @@ from streamtruss.operators.bounds import kmax
 from streamtruss.operators.fixpoint import relax
 from streamtruss.operators.region import closure
 from streamtruss.operators.triangles import supports
+from streamtruss.plans.durable import cut
 
 
 def build(edges: DataFrame, kf_max: int | None = None, endgame: int | None = None) -> DataFrame:
     """(kf, src, dst, kc_max): one row for each kf and edge of its (0, kf)-truss. Runs jobs when called."""
+    edges = cut(edges.select("src", "dst"), "edges")
     if kf_max is None:
         kf_max = kmax(edges, endgame=endgame).first()["kf_max"]
     start = supports(edges).select("src", "dst", F.explode(F.sequence(F.lit(0), F.lit(kf_max))).alias("level"), F.col("csup").alias("val"))

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from streamtruss.operators import adjacency, bounds, community, layers, lifetime, peel, region, relops, triangles, trussness, windowing
 from streamtruss.plans import oracles as O
+from streamtruss.plans.durable import cut
 from streamtruss.sources import streams
 from streamtruss.streaming import replay
 
@@ -64,7 +65,8 @@ OLD_SQL, NEW_SQL = (O.window(O.TRADE, f"(({O.N_LINES} // 20 - {i}) * 20)", "200"
 
 
 def _step(spark: SparkSession, sf: str) -> dict:
-    arrivals, at = streams.trade(spark, sf), _lines(spark, sf) // 20 * 20
+    at = _lines(spark, sf) // 20 * 20
+    arrivals = cut(streams.trade(spark, sf).where(F.col("t") > at - 220), "arrivals")
     d = windowing.delta(arrivals, at, 200, 20)
     return {"old": windowing.snapshot(arrivals, at - 20, 200), "new": windowing.snapshot(arrivals, at, 200), "entered": d.where("side = 'entered'"), "expired": d.where("side = 'expired'")}
 
@@ -85,12 +87,17 @@ def _index_after(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def _monitor(method: str, *opts: str) -> Query:
-    return lambda spark, sf: community.monitor(streams.trade(spark, sf), kc=1, kf=1, method=method, opts=opts, **_trade_slides(spark, sf))
+    def query(spark: SparkSession, sf: str) -> DataFrame:
+        slides = _trade_slides(spark, sf)
+        arrivals = cut(streams.trade(spark, sf).where(F.col("t") > slides["lo"] * slides["beta"] - slides["tau"]), "arrivals")
+        return community.monitor(arrivals, kc=1, kf=1, method=method, opts=opts, **slides)
+
+    return query
 
 
 def _life(spark: SparkSession, sf: str) -> tuple[DataFrame, int]:
     at = _lines(spark, sf) // 20 * 20
-    return windowing.snapshot(streams.trade(spark, sf), at, 200), at
+    return cut(windowing.snapshot(streams.trade(spark, sf), at, 200), "snapshot"), at
 
 
 def _life_candidates(spark: SparkSession, sf: str) -> DataFrame:
