@@ -26,7 +26,7 @@ def degrees(pairs_: DataFrame, by: tuple = ()) -> DataFrame:
 
 
 def orient(pairs_: DataFrame, by: tuple = ()) -> DataFrame:
-    """(by, p, q, q_deg, f, g): every pair from its end of lower (degree, id) to the other; f what p->q carries, g what q->p."""
+    """(by, p, q, q_deg, p_to_q, q_to_p): every pair from its end of lower (degree, id) to the other, with what each way carries."""
     d = degrees(pairs_, by)
     both = pairs_.join(d.withColumnRenamed("v", "lo").withColumnRenamed("deg", "lo_deg"), [*by, "lo"]).join(d.withColumnRenamed("v", "hi").withColumnRenamed("deg", "hi_deg"), [*by, "hi"])
     up = F.col("lo_deg") <= F.col("hi_deg")  # lo < hi settles ties
@@ -34,7 +34,7 @@ def orient(pairs_: DataFrame, by: tuple = ()) -> DataFrame:
     def pick(a: str, b: str, name: str):
         return F.when(up, F.col(a)).otherwise(F.col(b)).alias(name)
 
-    return both.select(*by, pick("lo", "hi", "p"), pick("hi", "lo", "q"), pick("hi_deg", "lo_deg", "q_deg"), pick("fwd", "bwd", "f"), pick("bwd", "fwd", "g"))
+    return both.select(*by, pick("lo", "hi", "p"), pick("hi", "lo", "q"), pick("hi_deg", "lo_deg", "q_deg"), pick("fwd", "bwd", "p_to_q"), pick("bwd", "fwd", "q_to_p"))
 
 
 def neighbors(edges: DataFrame, by: tuple = ()) -> DataFrame:

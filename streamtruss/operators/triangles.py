@@ -23,7 +23,7 @@ def raw_triples(edges: DataFrame, by: tuple = (), carry: str | None = None) -> D
     o = orient(pairs(edges, by, carry), by)
     a = o.toDF(*by, "x", "y", "y_deg", "xy", "yx")
     b = o.toDF(*by, "x", "z", "z_deg", "xz", "zx")
-    c = o.select(*by, "p", "q", "f", "g").toDF(*by, "y", "z", "yz", "zy")
+    c = o.select(*by, "p", "q", "p_to_q", "q_to_p").toDF(*by, "y", "z", "yz", "zy")
     wedges = a.join(b, [*by, "x"]).where((F.col("y_deg") < F.col("z_deg")) | (F.col("y_deg") == F.col("z_deg")) & (F.col("y") < F.col("z")))
     return wedges.join(c, [*by, "y", "z"]).select(*by, "x", "y", "z", *SIX)
 
