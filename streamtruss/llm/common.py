@@ -1,48 +1,24 @@
-"""Helpers that several corpus operators share: durable cuts of lineage, grouped Arrow streams, word hashes."""
+"""Helpers that several corpus operators share: grouped Arrow streams, word hashes, look-up of hashes."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from streamtruss.plans.durable import cut, forget, shared_dir
+
+__all__ = ["BROADCAST_ROWS", "STEP_CHARS", "HashIndex", "cut", "forget", "groups", "maybe_broadcast", "mix", "shared_dir", "shingle_sets", "slice_hashes", "steps", "words_of"]
+
 #: Characters of text that one vectorised step looks at; a single longer text is a step of its own.
 STEP_CHARS = 1 << 19
 #: Rows that may be broadcast (id and one key each, some tens of bytes); beyond it the join shuffles.
 BROADCAST_ROWS = 1_000_000
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors see: spark.checkpoint.dir, or one of our own where it is unset (tests)."""
-    place = spark.conf.get("spark.checkpoint.dir", None)
-    if not place:
-        place = f"file://{tempfile.mkdtemp(prefix='streamtruss-')}"
-        spark.conf.set("spark.checkpoint.dir", place)
-    return place.rstrip("/")
-
-
-def cut(df: DataFrame, name: str) -> DataFrame:
-    """Write df to the shared folder and read it back: a durable cut of the lineage that survives lost executors."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    back = spark.read.schema(df.schema).parquet(path)
-    back.cut_path = path
-    return back
-
-
-def forget(df: DataFrame) -> None:
-    """Delete the files of a cut that nothing will read again."""
-    jvm, conf = df.sparkSession._jvm, df.sparkSession._jsc.hadoopConfiguration()
-    path = jvm.org.apache.hadoop.fs.Path(df.cut_path)
-    path.getFileSystem(conf).delete(path, True)
-
-
 def maybe_broadcast(df: DataFrame, rows: int) -> DataFrame:
     return F.broadcast(df) if rows <= BROADCAST_ROWS else df
 
