@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -12,7 +14,9 @@ def shared_dir(spark: SparkSession) -> str:
     """spark.checkpoint.dir, or a folder of our own where it is unset (tests)."""
     place = spark.conf.get("spark.checkpoint.dir", None)
     if not place:
-        place = f"file://{tempfile.mkdtemp(prefix='streamtruss-')}"
+        folder = tempfile.mkdtemp(prefix="streamtruss-")
+        atexit.register(shutil.rmtree, folder, True)
+        place = f"file://{folder}"
         spark.conf.set("spark.checkpoint.dir", place)
     return place.rstrip("/")
 

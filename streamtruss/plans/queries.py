@@ -221,8 +221,8 @@ SELECT lo, hi FROM f WHERE (SELECT count(*) FROM g x JOIN g y ON y.z = x.z WHERE
         "community_joins_leaves": (lambda s, d: _evolution(s, d).groupBy("slide_id", "change").agg(F.count("*").alias("vertices")), f"SELECT slide_id, change, count(*) AS vertices FROM ({EVOLUTION_SQL}) GROUP BY ALL"),
         "role_profile": (lambda s, d: community.roles(peel.truss(trade_window(s, d), 0, 2)), O.with_peel(O.keyed(TRADE_SQL, 0, 2), ", c AS (SELECT src, dst FROM layers WHERE layer IS NULL) SELECT v, o AS out_deg, i AS in_deg, CASE WHEN o > i THEN 'hub' WHEN o < i THEN 'authority' ELSE 'balanced' END AS role FROM (SELECT v, sum(o)::BIGINT AS o, sum(i)::BIGINT AS i FROM (SELECT src AS v, 1 AS o, 0 AS i FROM c UNION ALL SELECT dst, 0, 1 FROM c) GROUP BY v)")),
         # streaming replays
-        "stream_truss_replay": (lambda s, d: replay.truss_replay(s, d), O.with_peel(O.slides(O.RELAY, "2000", "2500", "1", "3", 1, 1), "SELECT g AS slide_id, src, dst FROM layers WHERE layer IS NULL")),
-        "stream_layers_replay": (lambda s, d: replay.truss_replay(s, d, method="layered"), O.with_peel(O.slides(O.RELAY, "2000", "2500", "1", "3", 1, 1), "SELECT g AS slide_id, src, dst FROM layers WHERE layer IS NULL")),
+        "stream_truss_replay": (lambda s, d: replay.truss_replay(s, d), O.with_peel(O.slides(O.RELAY, f"({_N} // 5)", f"({_N} // 4)", "1", "3", 1, 1), "SELECT g AS slide_id, src, dst FROM layers WHERE layer IS NULL")),
+        "stream_layers_replay": (lambda s, d: replay.truss_replay(s, d, method="layered"), O.with_peel(O.slides(O.RELAY, f"({_N} // 5)", f"({_N} // 4)", "1", "3", 1, 1), "SELECT g AS slide_id, src, dst FROM layers WHERE layer IS NULL")),
     }
     return out | relops.table()
 

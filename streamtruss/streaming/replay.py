@@ -23,14 +23,14 @@ def as_files(arrivals: DataFrame, path: str, cuts: list[int]) -> DataFrame:
 
 
 def truss_replay(spark: SparkSession, sf_dir: str, method: str = "full") -> DataFrame:
-    """(slide_id, src, dst) of the relay stream's first three slides of 2,500 arrivals, windows of 2,000, by a stream."""
+    """(slide_id, src, dst) of slides 1 to 3 of the relay stream, a quarter of it a step, windows of a fifth, by a stream.
+
+    A slide fires once an arrival has reached it, the third at the latest with the fourth file.
+    """
     base = f"{shared_dir(spark)}/replay-{uuid.uuid4().hex}"
-    stream = as_files(streams.relay(spark, sf_dir), f"{base}/in", [0, 2500, 5000, 7500])
-    # a slide fires when an arrival has reached it; files end at slides
-    query = start(stream, Config(tau=2000, beta=2500, kc=1, kf=1, method=method), f"{base}/state", f"{base}/out")
+    n = spark.read.parquet(f"{sf_dir}/events.parquet").agg(F.max("event_id")).first()[0] + 1
+    stream = as_files(streams.relay(spark, sf_dir), f"{base}/in", [0, n // 4, n // 4 * 2, n // 4 * 3, n // 4 * 3 + n // 8])
+    query = start(stream, Config(tau=n // 5, beta=n // 4, kc=1, kf=1, method=method), f"{base}/state", f"{base}/out")
     query.awaitTermination()
     out = T.StructType([*SCHEMA.fields[:2], T.StructField("slide_id", T.LongType())])
-    done = spark.read.schema(out).parquet(f"{base}/out/community") if query.exception() is None else None
-    if done is None:
-        raise RuntimeError(str(query.exception()))
-    return done.select("slide_id", "src", "dst")
+    return spark.read.schema(out).parquet(f"{base}/out/community").where("slide_id BETWEEN 1 AND 3").select("slide_id", "src", "dst")
