@@ -19,7 +19,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from streamtruss.llm.common import STEP_CHARS, HashIndex, mix
+from streamtruss.llm.common import STEP_CHARS, HashIndex, mix, slices
 
 LETTER, DIGIT, OTHER, BLANK = range(4)
 #: Symbols: a letter, a digit, another sign, an apostrophe that opens a suffix of one or two letters, a blank that joins
@@ -28,7 +28,7 @@ SYM_L, SYM_N, SYM_O, SYM_A1, SYM_A2, SYM_JOIN, SYM_LAST, SYM_RUN, SYM_END = rang
 #: States: nothing open; in letters, digits, signs; after a joining blank; in blanks; one or two letters of a suffix to come.
 IDLE, IN_L, IN_N, IN_O, JOINED, IN_RUN, ONE, TWO = range(8)
 #: Entries of the cache of merged pre-tokens; it starts anew when full.
-CACHE_ENTRIES = 400_000
+CACHE_ENTRIES = 150_000
 #: From this many bytes on, pair merging uses a heap.
 LONG_PIECE = 96
 NONE = 2**31 - 1
@@ -243,11 +243,11 @@ class Tokenizer:
                 first = stop + 1
 
 
-def _segments(texts: list) -> Iterator[list[tuple[int, str]]]:
-    """Groups of texts of about STEP_CHARS characters in all; never splits a text."""
+def _segments(texts: list, most: int = STEP_CHARS // 2) -> Iterator[list[tuple[int, str]]]:
+    """Groups of texts of about most characters in all; never splits a text."""
     group, size = [], 0
     for i, text in enumerate(texts):
-        if group and size + len(text) > STEP_CHARS:
+        if group and size + len(text) > most:
             yield group
             group, size = [], 0
         group.append((i, text))
@@ -256,7 +256,7 @@ def _segments(texts: list) -> Iterator[list[tuple[int, str]]]:
         yield group
 
 
-def safe_parts(text: str, limit: int = 4 * STEP_CHARS) -> list[str]:
+def safe_parts(text: str, limit: int = STEP_CHARS) -> list[str]:
     """A very long text in parts whose pre-tokens are the whole's: cuts lie before a blank that follows a non-blank."""
     parts, at = [], 0
     while len(text) - at > limit:
@@ -306,8 +306,8 @@ def encode(df: DataFrame, rank_file: str, id_col: str = "doc_id", text_col: str
     kind = df.schema[id_col].dataType.simpleString()
 
     def run(batches):
-        for batch in batches:
-            ids, firsts = zip(*_encoded(rank_file, batch.column(1).to_pylist()), strict=True) if batch.num_rows else ((), ())
+        for batch in (part for whole in batches for part in slices(whole)):
+            ids, firsts = zip(*_encoded(rank_file, batch.column(1).to_pylist()), strict=True)
             yield pa.RecordBatch.from_arrays(
                 [batch.column(0), pa.array([len(i) // 4 for i in ids], pa.int64()), pa.array(ids, pa.binary()), pa.array([f.astype("<u4").tobytes() for f in firsts], pa.binary())],
                 names=[id_col, "n_tokens", "ids", "piece_starts"],
@@ -333,7 +333,7 @@ def round_trip(df: DataFrame, rank_file: str, id_col: str = "doc_id", text_col:
     kind = df.schema[id_col].dataType.simpleString()
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole)):
             n, a, b = [], [], []
             for ids, _ in _encoded(rank_file, batch.column(1).to_pylist()):
                 n.append(len(ids) // 4)

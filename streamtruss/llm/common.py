@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from streamtruss.plans.durable import cut, forget, shared_dir
 
-__all__ = ["BROADCAST_ROWS", "STEP_CHARS", "HashIndex", "cut", "forget", "groups", "maybe_broadcast", "mix", "shared_dir", "shingle_sets", "slice_hashes", "steps", "words_of"]
+__all__ = ["BROADCAST_ROWS", "STEP_CHARS", "HashIndex", "cut", "forget", "groups", "maybe_broadcast", "mix", "shared_dir", "shingle_sets", "slice_hashes", "slices", "steps", "words_of"]
 
 #: Characters of text that one vectorised step looks at; a single longer text is a step of its own.
 STEP_CHARS = 1 << 19
@@ -43,6 +43,12 @@ def groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[pa.Table]:
         yield pa.concat_tables(held)
 
 
+def slices(batch: pa.RecordBatch, rows: int = 256) -> Iterator[pa.RecordBatch]:
+    """A batch in parts of some rows, so that Python objects exist for few of them at a time."""
+    for at in range(0, batch.num_rows, rows):
+        yield batch.slice(at, rows)
+
+
 def steps(texts: list, limit: int = STEP_CHARS) -> Iterator[tuple[int, list]]:
     """Runs of texts of about limit characters in all, with the index of the first."""
     at, size = 0, 0
