@@ -33,8 +33,8 @@ NOTICES = {
     "CC-BY-SA-4.0": ["licensed under cc by sa 4 0", "licensed under a creative commons attribution sharealike 4 0 international license"],
     "CC-BY-NC-4.0": ["licensed under cc by nc 4 0", "licensed under a creative commons attribution noncommercial 4 0 international license"],
 }
-#: A passage is looked at where one of these stands in the text; every notice has one.
-TRIGGERS = re.compile(rb"licen[sc]e|permission|copyright|public domain|gnu|mozilla|apache")
+#: A passage is looked at where a word with one of these stands in it; every notice has one.
+TRIGGERS = re.compile(rb"licen[sc]e|permission|copyright|domain|gnu|mozilla|apache")
 #: Names of licence files (fixed values), without their endings.
 FILE_NAMES = ["license", "licence", "copying", "unlicense", "notice"]
 THRESHOLD = 0.8
@@ -90,9 +90,11 @@ class Matcher:
         codes = np.fromiter((_code.get(w, -1) for w in words), dtype=np.int64, count=len(words))
         known = np.append(0, np.cumsum(codes >= 0))
         found = (0.0, 0, "")
+        anchors = np.array([i for i, w in enumerate(words) if TRIGGERS.search(w)], dtype=np.int64)
         for name, length, weight in self.notices:
             width = min(length, len(codes))
-            starts = np.flatnonzero(known[width:] - known[:-width] >= max(1, width // 2)) if width else []
+            starts = np.unique(np.clip(anchors[:, None] - np.arange(width), 0, len(codes) - width))
+            starts = starts[known[starts + width] - known[starts] >= max(1, width // 2)]
             for s in starts:
                 terms, counts = np.unique(codes[s : s + width], return_counts=True)
                 inside = terms >= 0
