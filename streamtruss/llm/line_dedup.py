@@ -54,10 +54,12 @@ def _candidates(lines: DataFrame) -> DataFrame:
 
 
 def _verified(lines: DataFrame, pairs: DataFrame, num: int, den: int) -> DataFrame:
-    """The pairs whose sets of shingles have a Jaccard similarity of num / den or more."""
+    """The pairs whose sets of shingles (by 64-bit hashes) have a Jaccard similarity of num / den or more."""
     wanted = cut(pairs.select(F.explode(F.array("a", "b")).alias("h")).distinct(), "wanted")
-    text = cut(lines.join(maybe_broadcast(wanted, wanted.count()), "h", "left_semi").groupBy("h").agg(F.first("line").alias("line")), "texts")
-    both = pairs.join(text.toDF("a", "s"), "a").join(text.toDF("b", "t"), "b").select("a", "b", F.array_distinct(_shingles(F.col("s"))).alias("s"), F.array_distinct(_shingles(F.col("t"))).alias("t"))
+    hashed = F.array_distinct(F.transform(_shingles(F.col("line")), lambda s: F.xxhash64(s)))
+    sets = lines.join(maybe_broadcast(wanted, wanted.count()), "h", "left_semi").groupBy("h").agg(F.first("line").alias("line")).select("h", hashed.alias("s"))
+    sets = cut(sets, "shingles")
+    both = pairs.join(sets.toDF("a", "s"), "a").join(sets.toDF("b", "t"), "b")
     both = both.select("a", "b", F.size(F.array_intersect("s", "t")).alias("common"), (F.size("s") + F.size("t")).alias("sizes"))
     return both.where(F.lit(den) * F.col("common") >= F.lit(num) * (F.col("sizes") - F.col("common"))).select("a", "b")
 
