@@ -19,9 +19,11 @@ from streamtruss.llm.topk import _matrix, usable
 
 #: Vectors to a block, and blocks at most (beyond it blocks grow): pivots and the table of block pairs stay small.
 BLOCK_ROWS, MOST_BLOCKS = 8_192, 2_048
-#: Radii of the levels below the root.
-RADII = (1.0, 0.5, 0.25, 0.125)
+#: Radii of the levels below the root; wider ones prune nothing at the thresholds in use.
+RADII = (0.5, 0.25, 0.125, 0.0625)
 SLACK = 1e-9
+#: More than the error of a product of unit vectors in single precision.
+ROUNDING = 1e-4
 #: Member pairs compared in one product.
 PRODUCT = 4_000_000
 
@@ -32,41 +34,55 @@ def _distance(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 
 class Node:
-    __slots__ = ("children", "members", "radius")
+    """Members of a node, the first of which is its centre, and its covering radius; children are made when asked for."""
 
-    def __init__(self, members: np.ndarray, radius: float, children: list):
-        self.members, self.radius, self.children = members, radius, children  # the first member is the centre
+    def __init__(self, x: np.ndarray, members: np.ndarray, level: int, radius: float | None = None):
+        self.x, self.members, self.level, self._children = x, members, level, None
+        if radius is None:
+            radius = float(_distance(x[members[:1]], x[members]).max()) if len(members) > 1 else 0.0
+        self.radius = radius
+
+    @property
+    def children(self) -> list[Node]:
+        if self._children is None:
+            level = self.level
+            while level < len(RADII) and self.radius <= RADII[level]:
+                level += 1
+            split = level < len(RADII) and len(self.members) > 32
+            self._children = [Node(self.x, cell, level + 1) for cell in _net(self.x, self.members, RADII[level])] if split else []
+        return self._children
 
 
 def _net(x: np.ndarray, members: np.ndarray, radius: float) -> list[np.ndarray]:
-    """Cells of a greedy net: centres are further apart than radius, members within radius of theirs, which comes first."""
-    centres: list[int] = []
-    cells: list[list[np.ndarray]] = []
+    """Cells of a greedy net: members within about radius of the centre, which comes first; centres are further apart."""
+    least = np.float32(1.0 - radius * radius / 2.0)
+    x = x[members].astype(np.float32)
+    centres = np.empty(len(members), dtype=np.int64)
+    count, cells = 0, []
     for lo in range(0, len(members), 1024):
-        part = members[lo : lo + 1024]
-        left = np.arange(len(part))
-        if centres:
-            d = _distance(x[part], x[centres])
-            near = d.argmin(axis=1)
-            inside = d[left, near] <= radius
+        part = np.arange(lo, min(lo + 1024, len(members)))
+        left = part
+        if count:
+            dot = x[part] @ x[centres[:count]].T
+            near = dot.argmax(axis=1)
+            inside = dot[np.arange(len(part)), near] >= least
             order = np.argsort(near[inside], kind="stable")
-            own, where = part[inside][order], near[inside][order]
-            for at, some in zip(*_runs(where, own), strict=True):
+            for at, some in zip(*_runs(near[inside][order], part[inside][order]), strict=True):
                 cells[at].append(some)
-            left = left[~inside]
+            left = part[~inside]
         if not len(left):
             continue
-        d = _distance(x[part[left]], x[part[left]])
+        close = x[left] @ x[left].T >= least
         free = np.ones(len(left), dtype=bool)
         for i in range(len(left)):
             if free[i]:
-                took = free & (d[i] <= radius)
-                took[i] = True
+                took = free & close[i]
                 free &= ~took
-                took[i] = False
-                centres.append(int(part[left[i]]))
-                cells.append([part[left[i : i + 1]], part[left[took]]])
-    return [np.concatenate(c) for c in cells]
+                free[i] = took[i] = False
+                centres[count] = left[i]
+                count += 1
+                cells.append([left[i : i + 1], left[took]])
+    return [members[np.concatenate(c)] for c in cells]
 
 
 def _runs(keys: np.ndarray, values: np.ndarray) -> tuple[list[int], list[np.ndarray]]:
@@ -76,15 +92,9 @@ def _runs(keys: np.ndarray, values: np.ndarray) -> tuple[list[int], list[np.ndar
     return keys[np.concatenate(([0], cuts))].tolist(), np.split(values, cuts)
 
 
-def tree(x: np.ndarray, members: np.ndarray | None = None, level: int = 0) -> Node:
-    """Cover tree over the rows of x (unit vectors)."""
-    members = np.arange(len(x)) if members is None else members
-    radius = float(_distance(x[members[:1]], x[members]).max(initial=0.0)) if len(members) > 1 else 0.0
-    while level < len(RADII) and radius <= RADII[level]:
-        level += 1
-    if len(members) <= 32 and level or level == len(RADII):
-        return Node(members, radius, [])
-    return Node(members, radius, [tree(x, cell, level + 1) for cell in _net(x, members, RADII[level])])
+def first_level(x: np.ndarray) -> list[Node]:
+    """The nodes below the root of a tree over the rows of x (unit vectors)."""
+    return [Node(x, cell, 1) for cell in _net(x, np.arange(len(x)), RADII[0])] if len(x) else []
 
 
 class Links:
@@ -117,10 +127,14 @@ class Links:
         self.edges.append((a[first[again]], b[again]))
 
 
-def dual(x: np.ndarray, y: np.ndarray, s: Node, t: Node, same: bool, cosine: float, wx: np.ndarray, wy: np.ndarray) -> Links:
-    """All links between the members of s (rows of x) and of t (rows of y); with same, of one tree with itself."""
+def dual(x: np.ndarray, y: np.ndarray, s: list[Node], t: list[Node], same: bool, cosine: float, wx: np.ndarray, wy: np.ndarray) -> Links:
+    """All links between the members of nodes s (rows of x) and t (rows of y); with same, of one tree with itself.
+
+    Pruning takes products in single precision with room for their error; whatever it lets pass is compared in double.
+    """
     reach = np.sqrt(2.0 - 2.0 * cosine) + SLACK
     out = Links(len(x), len(y))
+    x32, y32 = x.astype(np.float32), y.astype(np.float32)
 
     def compare(a: np.ndarray, b: np.ndarray, inner: bool) -> None:
         linked = x[a] @ y[b].T >= cosine
@@ -128,20 +142,46 @@ def dual(x: np.ndarray, y: np.ndarray, s: Node, t: Node, same: bool, cosine: flo
             linked &= a[:, None] < b[None, :]
         out.add(a, b, linked, wx, wy)
 
-    stack = [([s], [t], same)]
+    def chunks(a: np.ndarray, b: np.ndarray, inner: bool) -> None:
+        step = max(1, PRODUCT // len(b))
+        for lo in range(0, len(a), step):
+            compare(a[lo : lo + step], b, inner)
+
+    def meet(us: list, vs: list) -> None:
+        a, b = np.concatenate([n.members for n in us]), np.concatenate([n.members for n in vs])
+        below = [[c for n in ns for c in (n.children or [n])] for ns in (us, vs)]
+        if len(a) * len(b) > PRODUCT and (len(below[0]) > len(us) or len(below[1]) > len(vs)):
+            stack.append((*below, False))
+        else:
+            chunks(a, b, False)
+
+    stack = [(s, t, same)]
     while stack:
         left, right, inner = stack.pop()
         la, lb = np.array([n.members[0] for n in left]), np.array([n.members[0] for n in right])
-        ra, rb = np.array([n.radius for n in left]), np.array([n.radius for n in right])
         singles_a, singles_b = np.array([len(n.members) == 1 for n in left]), np.array([len(n.members) == 1 for n in right])
+        ra, rb = np.array([n.radius for n in left]), np.array([n.radius for n in right])
+        ra[~singles_a] += SLACK  # wide even where all members are equal
         step = max(1, PRODUCT // len(right))
         for lo in range(0, len(left), step):
             hi = min(len(left), lo + step)
-            near = _distance(x[la[lo:hi]], y[lb]) <= ra[lo:hi, None] + rb[None, :] + reach
+            dot = x32[la[lo:hi]] @ y32[lb].T
+            # two single vectors need the threshold itself; with wider nodes the distance less both radii must be in reach
+            some = ra[lo:hi] > 0
+            i, j = np.nonzero(dot >= np.float32(cosine - ROUNDING))
+            keep = ~some[i] & singles_b[j]
+            i, j = [i[keep] + lo], [j[keep]]
+            for rows, cols in ((np.flatnonzero(some), np.arange(len(lb))), (np.flatnonzero(~some), np.flatnonzero(~singles_b))):
+                if len(rows) and len(cols):
+                    far = (ra[lo + rows, None] + rb[None, cols] + reach).astype(np.float32)
+                    p, q = np.nonzero(dot[np.ix_(rows, cols)] >= np.float32(1.0 - ROUNDING) - far * far / 2)
+                    i.append(rows[p] + lo)
+                    j.append(cols[q])
+            i, j = np.concatenate(i), np.concatenate(j)
             if inner:
-                near &= np.arange(lo, hi)[:, None] <= np.arange(len(right))[None, :]
-            i, j = np.nonzero(near)
-            i += lo
+                i, j = i[i <= j], j[i <= j]
+            order = np.lexsort((j, i))
+            i, j = i[order], j[order]
             one = singles_a[i] & singles_b[j]
             if one.any():
                 a, b = la[i[one]], lb[j[one]]
@@ -152,14 +192,22 @@ def dual(x: np.ndarray, y: np.ndarray, s: Node, t: Node, same: bool, cosine: flo
                 np.add.at(out.left, a, wy[b])
                 np.add.at(out.right, b, wx[a])
                 out.edges.append((a, b))
-            for p, q in zip(i[~one].tolist(), j[~one].tolist(), strict=True):
-                u, v = left[p], right[q]
-                twin = inner and p == q
-                if len(u.members) * len(v.members) <= PRODUCT // 4 or not u.children and not v.children:
-                    for lo2 in range(0, len(u.members), max(1, PRODUCT // len(v.members))):
-                        compare(u.members[lo2 : lo2 + max(1, PRODUCT // len(v.members))], v.members, twin)
-                else:
-                    stack.append((u.children or [u], v.children or [v], twin))
+            # a node of several members meets all nodes near it at once, by members where these are few, else by its children
+            i, j = i[~one], j[~one]
+            wide = ~singles_a[i]
+            for at, others in zip(*_runs(i[wide], j[wide]), strict=True):
+                u = left[at]
+                if inner and at in others:
+                    others = others[others != at]
+                    if u.children and len(u.members) ** 2 > PRODUCT:
+                        stack.append((u.children, u.children, True))
+                    else:
+                        chunks(u.members, u.members, True)
+                if len(others):
+                    meet([u], [right[q] for q in others])
+            order = np.argsort(j[~wide], kind="stable")
+            for at, others in zip(*_runs(j[~wide][order], i[~wide][order]), strict=True):
+                meet([left[q] for q in others], [right[at]])
     return out
 
 
@@ -204,7 +252,29 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.9, id_col: str = "vec_
     sides = [(*blocks[a][:2], k, 0 if a == b else 1) for k, (a, b) in enumerate(zip(i.tolist(), j.tolist(), strict=True))] + [(*blocks[b][:2], k, 2) for k, (a, b) in enumerate(zip(i.tolist(), j.tolist(), strict=True)) if a != b]
     table = spark.createDataFrame(sides, schema)
     splits = spark.createDataFrame([(c, k) for c, k, _ in parts], "cell long, parts long")  # at most one row a pivot
-    meet = placed.join(F.broadcast(splits), "cell").withColumn("part", F.pmod(F.xxhash64("rep"), F.col("parts"))).join(maybe_broadcast(table, len(sides)), ["cell", "part"]).select("pair", "side", "rep", "copies", "x")
+    split = placed.join(F.broadcast(splits), "cell").withColumn("part", F.pmod(F.xxhash64("rep"), F.col("parts"))).withColumn("block", F.xxhash64("cell", "part"))
+
+    def level(batches):
+        for g in groups(batches, "block"):
+            x = _unit(_matrix(g.column("x"), int(np.diff(g.column("x").combine_chunks().offsets.to_numpy()).max(initial=1))))
+            node, radius = np.zeros(len(x), dtype=np.int64), np.zeros(len(x))
+            lead = np.zeros(len(x), dtype=np.int32)
+            for k, n in enumerate(first_level(x)):
+                node[n.members], radius[n.members] = k, n.radius
+                lead[n.members[0]] = 1
+            columns = {c: g.column(c).combine_chunks() for c in ("cell", "part", "rep", "copies", "x")}
+            yield pa.RecordBatch.from_arrays([*columns.values(), pa.array(node), pa.array(radius), pa.array(lead)], names=[*columns, "node", "radius", "lead"])
+
+    tree_schema = "cell long, part long, rep long, copies long, x array<double>, node long, radius double, lead int"
+    trees = cut(split.repartition(max(1, min(len(blocks), 4096)), "block").sortWithinPartitions("block").mapInArrow(level, tree_schema), "trees")
+    meet = trees.join(maybe_broadcast(table, len(sides)), ["cell", "part"]).select("pair", "side", "rep", "copies", "x", "node", "radius", "lead")
+
+    def nodes(g: pa.Table, x: np.ndarray, rows: np.ndarray) -> list[Node]:
+        """The first level of one side, as it was made with its block."""
+        node, radius, lead = (g.column(c).to_numpy()[rows] for c in ("node", "radius", "lead"))
+        order = np.lexsort((-lead, node))
+        mine = x[rows]
+        return [Node(mine, some, 1, float(radius[some[0]])) for some in _runs(node[order], order)[1]]
 
     def run(batches):
         for g in groups(batches, "pair"):
@@ -215,8 +285,8 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.9, id_col: str = "vec_
             two = one if same else np.flatnonzero(side == 2)
             if not len(one) or not len(two):
                 continue
-            s = tree(x[one])
-            links = dual(x[one], x[two], s, s if same else tree(x[two]), same, cosine, copies[one], copies[two])
+            s = nodes(g, x, one)
+            links = dual(x[one], x[two], s, s if same else nodes(g, x, two), same, cosine, copies[one], copies[two])
             a = np.concatenate([np.zeros(0, dtype=np.int64), *[e[0] for e in links.edges]])
             b = np.concatenate([np.zeros(0, dtype=np.int64), *[e[1] for e in links.edges]])
             u, v = rep[one][a], rep[two][b]
