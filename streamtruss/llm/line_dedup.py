@@ -2,8 +2,9 @@
 
 A line is the set of its character shingles: the SHINGLE characters (fewer at the end) from the start of every word; in lines
 of very long words, or none, the SHINGLE characters from every position. Every shingle has one hash; xor with a seed orders the hashes anew, and
-the least of each order is a minimum hash. Lines that agree in all hashes of a band are candidates; candidates are
-compared exactly; of each component of like lines the first occurrence stays.
+the least of each order is a minimum hash. Lines that agree in all hashes of a band are candidates: each is compared exactly with
+the band's first line and its own predecessor, and then, where that leaves a band in several components, with every other
+line of the band. Of each component of like lines the first occurrence stays.
 """
 
 from __future__ import annotations
@@ -23,6 +24,8 @@ SHINGLE = 12
 LONG_WORD = 16
 #: A pair at the threshold of 0.8 meets in one of 7 bands of 3 hashes with a probability of 0.993, at 0.9 of 0.9999.
 BANDS, PER_BAND = 7, 3
+#: Lines to a part of a band whose pairs are all compared.
+PART_ROWS = 2_048
 #: Characters of a line whose shingles are made at once.
 PIECE = 1 << 15
 
@@ -39,29 +42,65 @@ def _lines(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return cuts.where(F.length("line") >= LEAST_CHARS).withColumns({"h": F.xxhash64("line"), "g": F.xxhash64("line", F.lit(1))})
 
 
-def _candidates(lines: DataFrame) -> DataFrame:
-    """(a, b): hashes of lines that share a band; each line of a band with its first one and with the one before it."""
+def _signed(lines: DataFrame) -> DataFrame:
+    """(h, keys): for every kind of line the key of each of its bands."""
     pieces = F.transform(F.sequence(F.lit(0), F.length("line") - 1, F.lit(PIECE)), lambda i: F.substring(F.col("line"), i + 1, F.lit(PIECE + SHINGLE - 1)))
     each = lines.select("h", F.explode(pieces).alias("piece")).select("h", F.explode(_shingles(F.col("piece"))).alias("s")).select("h", F.hash("s").alias("x"))
     seeds = random.Random(97)
     mins = [F.min(F.col("x").bitwiseXOR(F.lit(seeds.getrandbits(32) - 2**31))).alias(f"m{i}") for i in range(BANDS * PER_BAND)]
     signed = each.groupBy("h").agg(*mins)
-    keys = F.array(*[F.xxhash64(F.lit(b), *[f"m{b * PER_BAND + i}" for i in range(PER_BAND)]) for b in range(BANDS)])
-    rows = signed.select("h", F.explode(keys).alias("band"))
+    return signed.select("h", F.array(*[F.xxhash64(F.lit(b), *[f"m{b * PER_BAND + i}" for i in range(PER_BAND)]) for b in range(BANDS)]).alias("keys"))
+
+
+def _candidates(lines: DataFrame, signed: DataFrame | None = None) -> DataFrame:
+    """(a, b): hashes of lines that share a band, each line of a band with its first one and with the one before it; the other pairs are for _rest."""
+    rows = (_signed(lines) if signed is None else signed).select("h", F.explode("keys").alias("band"))
     order = Window.partitionBy("band").orderBy("h")
     met = rows.select("h", F.lag("h").over(order).alias("before"), F.first("h").over(order).alias("least")).where("before IS NOT NULL")
     return met.select(F.explode(F.array(F.struct(F.col("h").alias("a"), F.col("before").alias("b")), F.struct(F.col("h").alias("a"), F.col("least").alias("b")))).alias("p")).select("p.a", "p.b").distinct()
 
 
-def _verified(lines: DataFrame, pairs: DataFrame, num: int, den: int) -> DataFrame:
-    """The pairs whose sets of shingles (by 64-bit hashes) have a Jaccard similarity of num / den or more."""
+def _sets(lines: DataFrame, pairs: DataFrame) -> DataFrame:
+    """(h, s): the distinct shingles, as 64-bit hashes, of every line that shares a band with another."""
     wanted = cut(pairs.select(F.explode(F.array("a", "b")).alias("h")).distinct(), "wanted")
     hashed = F.array_distinct(F.transform(_shingles(F.col("line")), lambda s: F.xxhash64(s)))
-    sets = lines.join(maybe_broadcast(wanted, wanted.count()), "h", "left_semi").groupBy("h").agg(F.first("line").alias("line")).select("h", hashed.alias("s"))
-    sets = cut(sets, "shingles")
-    both = pairs.join(sets.toDF("a", "s"), "a").join(sets.toDF("b", "t"), "b")
-    both = both.select("a", "b", F.size(F.array_intersect("s", "t")).alias("common"), (F.size("s") + F.size("t")).alias("sizes"))
-    return both.where(F.lit(den) * F.col("common") >= F.lit(num) * (F.col("sizes") - F.col("common"))).select("a", "b")
+    return lines.join(maybe_broadcast(wanted, wanted.count()), "h", "left_semi").groupBy("h").agg(F.first("line").alias("line")).select("h", hashed.alias("s"))
+
+
+def _alike(num: int, den: int) -> Column:
+    """Whether the sets s and t have a Jaccard similarity of num / den or more."""
+    common = F.size(F.array_intersect("s", "t"))
+    return F.lit(num + den) * common >= F.lit(num) * (F.size("s") + F.size("t"))
+
+
+def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
+    """The pairs that are like enough."""
+    return pairs.join(sets.toDF("a", "s"), "a").join(sets.toDF("b", "t"), "b").where(_alike(num, den)).select("a", "b")
+
+
+def _rest(signed: DataFrame, sets: DataFrame, components: DataFrame, num: int, den: int) -> DataFrame:
+    """(a, b): all like pairs of lines that share a band and are not in one component yet.
+
+    A band is left when its lines are all in one component. Of the others every pair of lines meets: in blocks, which are
+    pairs of salted parts of a band, and only in the first band that both share. Pairs of one component and pairs whose sizes
+    rule the similarity out are passed over; what remains is compared exactly.
+    """
+    known = cut(signed.join(components, F.col("h") == F.col("node"), "left").select("h", "keys", F.coalesce("component", "h").alias("c")), "known")
+    rows = known.select("h", "c", F.posexplode("keys").alias("i", "band"))
+    mixed = rows.groupBy("band").agg(F.count("*").alias("n"), F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo != hi")
+    mixed = cut(mixed.select("band", F.ceil(F.col("n") / PART_ROWS).alias("parts")), "mixed")
+    placed = rows.join(maybe_broadcast(mixed, mixed.count()), "band").withColumn("salt", F.pmod("h", "parts"))
+    placed = placed.select("h", "i", "band", "salt", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("other"))
+    placed = placed.select("h", "i", "band", "salt", F.least("salt", "other").alias("p"), F.greatest("salt", "other").alias("q"))
+    held = cut(known.join(sets, "h").withColumn("n", F.size("s")), "held")
+    blocks = placed.join(held, "h")
+    x = blocks.select("band", "p", "q", "i", F.col("h").alias("a"), F.col("salt").alias("salt_a"), F.col("c").alias("c_a"), F.col("keys").alias("k"), F.col("n").alias("n_a"), "s")
+    y = blocks.select("band", "p", "q", F.col("h").alias("b"), F.col("salt").alias("salt_b"), F.col("c").alias("c_b"), F.col("keys").alias("l"), F.col("n").alias("n_b"), F.col("s").alias("t"))
+    here = (F.least("salt_a", "salt_b") == F.col("p")) & (F.greatest("salt_a", "salt_b") == F.col("q"))
+    sizes = (F.lit(num) * F.col("n_a") <= F.lit(den) * F.col("n_b")) & (F.lit(num) * F.col("n_b") <= F.lit(den) * F.col("n_a"))
+    first = F.coalesce(*[F.when(F.get("k", F.lit(b)) == F.get("l", F.lit(b)), F.lit(b)) for b in range(BANDS)]) == F.col("i")
+    met = x.join(y.hint("merge"), ["band", "p", "q"]).where((F.col("a") < F.col("b")) & (F.col("c_a") != F.col("c_b")) & here & sizes & first)
+    return met.where(_alike(num, den)).select("a", "b")
 
 
 def repeated_lines(docs: DataFrame, num: int = 8, den: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -75,8 +114,12 @@ def repeated_lines(docs: DataFrame, num: int = 8, den: int = 10, id_col: str = "
     lines = _lines(docs, id_col, text_col)
     at = cut(lines.select("doc", "line_no", "h", "g"), "lines")
     kinds = at.groupBy("h", "g").agg(F.min(F.struct("doc", "line_no")).alias("first"), F.count("*").alias("n"))
-    pairs = cut(_candidates(lines), "pairs")
-    components = connected_components(_verified(lines, pairs, num, den), "a", "b")
+    signed = cut(_signed(lines), "signed")
+    pairs = cut(_candidates(lines, signed), "pairs")
+    sets = cut(_sets(lines, pairs), "shingles")
+    components = cut(connected_components(_verified(pairs, sets, num, den), "a", "b"), "components")
+    rest = cut(_rest(signed, sets, components, num, den), "rest")
+    components = connected_components(components.toDF("a", "b").unionByName(rest), "a", "b")
     kinds = cut(kinds.join(components, F.col("h") == F.col("node"), "left").select("h", "g", "first", "n", "component"), "kinds")
     # alone of its kind and in no component: nothing to drop
     fuzzy = kinds.where("component IS NOT NULL")

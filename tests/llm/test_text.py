@@ -129,6 +129,21 @@ def test_repeated_lines(spark):
     assert "Python" not in plan and "Cartesian" not in plan
 
 
+def test_repeated_lines_of_one_template(spark, monkeypatch):
+    r = random.Random(3)
+    texts = []
+    for _ in range(150):  # near copies among lines that share bands without being like each other
+        own = [f"word{i:02}" for i in range(60)]
+        for at in r.sample(range(60), 4):
+            own[at] = f"{r.randrange(10**6):06}"
+        like = list(own)
+        like[r.randrange(60)] = "changed"
+        texts += [" ".join(own), " ".join(like)]
+    for part in (line_dedup.PART_ROWS, 64):
+        monkeypatch.setattr(line_dedup, "PART_ROWS", part)
+        assert {x.doc_id: x.drop for x in line_dedup.repeated_lines(docs(spark, texts)).collect()} == {i: [0] for i in range(1, 300, 2)}
+
+
 def test_language(spark):
     r = random.Random(2)
     en, fr = ["the cat sat on the mat and ran", "with some words of the house"], ["le chat est sur la maison et", "avec des mots de la ville où"]
