@@ -1,7 +1,6 @@
 """Fuzzy line dedup in DataFrame operations alone: MinHash bands, exact Jaccard, distributed union-find.
 
-A line is the set of its character shingles: the SHINGLE characters (fewer at the end) from the start of every word; in lines
-of very long words, or none, the SHINGLE characters from every position. Every shingle has one hash; xor with a seed orders the hashes anew, and
+A line is the set of its runs of SHINGLE characters, from every position. Every shingle has one hash; xor with a seed orders the hashes anew, and
 the least of each order is a minimum hash. Lines that agree in all hashes of a band are candidates: each is compared exactly with
 the band's first line and its own predecessor, and then, where that leaves a band in several components, with every other
 line of the band. Of each component of like lines the first occurrence stays.
@@ -19,9 +18,7 @@ from streamtruss.llm.components import connected_components
 
 #: Lines of fewer characters stay as they are.
 LEAST_CHARS = 20
-SHINGLE = 12
-#: Characters to a word, on average, beyond which shingles begin everywhere.
-LONG_WORD = 16
+SHINGLE = 10
 #: A pair at the threshold of 0.8 meets in one of 7 bands of 3 hashes with a probability of 0.993, at 0.9 of 0.9999.
 BANDS, PER_BAND = 7, 3
 #: Lines to a part of a band whose pairs are all compared.
@@ -31,9 +28,7 @@ PIECE = 1 << 15
 
 
 def _shingles(line: Column) -> Column:
-    blanks = F.length(line) - F.length(F.replace(line, F.lit(" "), F.lit("")))
-    at_words, everywhere = rf"(?s)(?<![^ ])(?=([^ ].{{0,{SHINGLE - 1}}}))", rf"(?s)(?=(.{{{SHINGLE}}}))"
-    return F.when((blanks + 1) * LONG_WORD < F.length(line), F.regexp_extract_all(line, F.lit(everywhere), F.lit(1))).otherwise(F.regexp_extract_all(line, F.lit(at_words), F.lit(1)))
+    return F.regexp_extract_all(line, F.lit(rf"(?s)(?=(.{{{SHINGLE}}}))"), F.lit(1))
 
 
 def _lines(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:

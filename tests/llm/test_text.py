@@ -144,6 +144,12 @@ def test_repeated_lines_of_one_template(spark, monkeypatch):
         assert {x.doc_id: x.drop for x in line_dedup.repeated_lines(docs(spark, texts)).collect()} == {i: [0] for i in range(1, 300, 2)}
 
 
+def test_repeated_lines_look_at_all_of_a_word(spark):
+    start = "full story with photos at https://news.example.com/"
+    texts = [start + "2021/05/council-votes-on-harbour-bridge", start + "1998/11/zoo-welcomes-twin-penguin-chicks"]
+    assert line_dedup.repeated_lines(docs(spark, texts)).count() == 0
+
+
 def test_language(spark):
     r = random.Random(2)
     en, fr = ["the cat sat on the mat and ran", "with some words of the house"], ["le chat est sur la maison et", "avec des mots de la ville où"]
