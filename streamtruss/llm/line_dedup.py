@@ -23,6 +23,8 @@ SHINGLE = 10
 BANDS, PER_BAND = 7, 3
 #: Lines to a part of a band whose pairs are all compared.
 PART_ROWS = 2_048
+#: Words of 64 bits to the bitmap of a set.
+MARKS = 8
 #: Characters of a line whose shingles are made at once.
 PIECE = 1 << 15
 
@@ -73,29 +75,44 @@ def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFram
     return pairs.join(sets.toDF("a", "s"), "a").join(sets.toDF("b", "t"), "b").where(_alike(num, den)).select("a", "b")
 
 
+def _marks(word: int) -> Column:
+    """64 bits that tell of which bits' shingles the set s has an odd number; a shingle has one bit in one of MARKS words."""
+    mine = F.filter("s", lambda x: F.pmod(x, F.lit(MARKS)) == word)
+    return F.aggregate(mine, F.lit(0).cast("long"), lambda m, x: m.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.shiftright(x, 8).bitwiseAND(63).cast("int"))))
+
+
 def _rest(signed: DataFrame, sets: DataFrame, components: DataFrame, num: int, den: int) -> DataFrame:
-    """(a, b): all like pairs of lines that share a band and are not in one component yet.
+    """(a, b): all pairs of lines that share a band, are not in one component yet and may be like.
 
     A band is left when its lines are all in one component. Of the others every pair of lines meets: in blocks, which are
-    pairs of salted parts of a band, and only in the first band that both share. Pairs of one component and pairs whose sizes
-    rule the similarity out are passed over; what remains is compared exactly.
+    pairs of salted parts of a band, and only in the first band that both share. Pairs of one component are passed over, and
+    pairs that sizes or bitmaps rule out: bits that differ are at most as many as the shingles that one set alone has.
     """
-    known = cut(signed.join(components, F.col("h") == F.col("node"), "left").select("h", "keys", F.coalesce("component", "h").alias("c")), "known")
-    rows = known.select("h", "c", F.posexplode("keys").alias("i", "band"))
-    mixed = rows.groupBy("band").agg(F.count("*").alias("n"), F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo != hi")
-    mixed = cut(mixed.select("band", F.ceil(F.col("n") / PART_ROWS).alias("parts")), "mixed")
+    marks = {"n": F.size("s"), "marks": F.array(*[_marks(w) for w in range(MARKS)])}
+    held = signed.join(sets.withColumns(marks).drop("s"), "h").join(components, F.col("h") == F.col("node"), "left")
+    held = cut(held.select("h", "keys", "n", "marks", F.coalesce("component", "h").alias("c")), "held")
+    rows = held.select("h", "c", "n", "marks", "keys", F.posexplode("keys").alias("i", "band"))
+    mixed = rows.groupBy("band").agg(F.count("*").alias("all"), F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo != hi")
+    mixed = cut(mixed.select("band", F.ceil(F.col("all") / PART_ROWS).alias("parts")), "mixed")
     placed = rows.join(maybe_broadcast(mixed, mixed.count()), "band").withColumn("salt", F.pmod("h", "parts"))
-    placed = placed.select("h", "i", "band", "salt", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("other"))
-    placed = placed.select("h", "i", "band", "salt", F.least("salt", "other").alias("p"), F.greatest("salt", "other").alias("q"))
-    held = cut(known.join(sets, "h").withColumn("n", F.size("s")), "held")
-    blocks = placed.join(held, "h")
-    x = blocks.select("band", "p", "q", "i", F.col("h").alias("a"), F.col("salt").alias("salt_a"), F.col("c").alias("c_a"), F.col("keys").alias("k"), F.col("n").alias("n_a"), "s")
-    y = blocks.select("band", "p", "q", F.col("h").alias("b"), F.col("salt").alias("salt_b"), F.col("c").alias("c_b"), F.col("keys").alias("l"), F.col("n").alias("n_b"), F.col("s").alias("t"))
+    placed = placed.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)))
+    placed = placed.select("band", F.least("salt", "other").alias("p"), F.greatest("salt", "other").alias("q"), "i", "h", "salt", "c", "n", "marks", "keys")
+    x = placed.toDF("band", "p", "q", "i", "a", "salt_a", "c_a", "n_a", "m_a", "k")
+    y = placed.drop("i").toDF("band", "p", "q", "b", "salt_b", "c_b", "n_b", "m_b", "l")
     here = (F.least("salt_a", "salt_b") == F.col("p")) & (F.greatest("salt_a", "salt_b") == F.col("q"))
     sizes = (F.lit(num) * F.col("n_a") <= F.lit(den) * F.col("n_b")) & (F.lit(num) * F.col("n_b") <= F.lit(den) * F.col("n_a"))
+    apart = sum((F.bit_count(F.get("m_a", F.lit(w)).bitwiseXOR(F.get("m_b", F.lit(w)))) for w in range(MARKS)), F.lit(0))
+    near = F.lit(num + den) * apart <= F.lit(den - num) * (F.col("n_a") + F.col("n_b"))
     first = F.coalesce(*[F.when(F.get("k", F.lit(b)) == F.get("l", F.lit(b)), F.lit(b)) for b in range(BANDS)]) == F.col("i")
-    met = x.join(y.hint("merge"), ["band", "p", "q"]).where((F.col("a") < F.col("b")) & (F.col("c_a") != F.col("c_b")) & here & sizes & first)
-    return met.where(_alike(num, den)).select("a", "b")
+    met = x.join(y.hint("merge"), ["band", "p", "q"])
+    return met.where((F.col("a") < F.col("b")) & (F.col("c_a") != F.col("c_b")) & here & sizes & first & near).select("a", "b")
+
+
+def _apart(pairs: DataFrame, components: DataFrame) -> DataFrame:
+    """(a, b, u, v): the pairs whose lines are in different components, and these, the lesser first."""
+    of = components.toDF("a", "u")
+    both = pairs.join(of, "a", "left").join(of.toDF("b", "v"), "b", "left").withColumns({"u": F.coalesce("u", "a"), "v": F.coalesce("v", "b")}).where("u != v")
+    return both.select("a", "b", F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
 
 
 def repeated_lines(docs: DataFrame, num: int = 8, den: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -114,7 +131,12 @@ def repeated_lines(docs: DataFrame, num: int = 8, den: int = 10, id_col: str = "
     sets = cut(_sets(lines, pairs), "shingles")
     components = cut(connected_components(_verified(pairs, sets, num, den), "a", "b"), "components")
     rest = cut(_rest(signed, sets, components, num, den), "rest")
-    components = connected_components(components.toDF("a", "b").unionByName(rest), "a", "b")
+    # one pair of every two components first; what that joins needs no further comparison
+    one = _apart(rest, components).groupBy("u", "v").agg(F.min(F.struct("a", "b")).alias("p")).select("p.a", "p.b")
+    like = cut(_verified(one, sets, num, den), "like")
+    components = cut(connected_components(components.toDF("a", "b").unionByName(like), "a", "b"), "components")
+    like = _verified(_apart(rest, components).select("a", "b"), sets, num, den)
+    components = connected_components(components.toDF("a", "b").unionByName(like), "a", "b")
     kinds = cut(kinds.join(components, F.col("h") == F.col("node"), "left").select("h", "g", "first", "n", "component"), "kinds")
     # alone of its kind and in no component: nothing to drop
     fuzzy = kinds.where("component IS NOT NULL")
