@@ -79,6 +79,12 @@ def table() -> dict:
         "top_per_type": (lambda s, d: _t(s, d, "events").groupBy("event_type", "user_id").agg(F.count("*").alias("n")).withColumn("r", F.row_number().over(Window.partitionBy("event_type").orderBy(F.desc("n"), "user_id"))).where("r <= 3"), f"SELECT event_type, user_id, n, r::INTEGER AS r FROM (SELECT *, row_number() OVER (PARTITION BY event_type ORDER BY n DESC, user_id) AS r FROM (SELECT event_type, user_id, count(*) AS n FROM {ev} GROUP BY ALL)) WHERE r <= 3"),
         "edges_kept": (lambda s, d: _half(s, d, 1).intersect(_half(s, d, 2)), f"SELECT src, dst FROM ({r}) WHERE ord <= 2000 INTERSECT SELECT src, dst FROM ({r}) WHERE ord > 2000 AND ord <= 4000"),
         "edges_lost": (lambda s, d: _half(s, d, 1).subtract(_half(s, d, 2)), f"SELECT src, dst FROM ({r}) WHERE ord <= 2000 EXCEPT SELECT src, dst FROM ({r}) WHERE ord > 2000 AND ord <= 4000"),
+        # the same over the whole stream; the SQL of the queries above is that of their first arrivals
+        "reciprocation_lag_whole": (lambda s, d: as_of_reverse(streams.relay(s, d)), f"SELECT src, dst, ord, CASE WHEN src < dst THEN max(CASE WHEN src > dst THEN ord END) OVER w ELSE max(CASE WHEN src < dst THEN ord END) OVER w END AS before FROM ({r}) WINDOW w AS (PARTITION BY least(src, dst), greatest(src, dst) ORDER BY ord ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING)"),
+        "arrivals_in_slides_whole": (_in_slides, f"WITH b AS (SELECT greatest(1, ({O.N_EVENTS} + 1) // 20) AS beta) SELECT i AS slide_id, count(*) AS n FROM b, (SELECT unnest(range(1, ({O.N_EVENTS} + beta - 1) // beta + 1)) AS i FROM b) JOIN ({r}) ON true WHERE ord > (i - 2) * beta AND ord <= i * beta GROUP BY i"),
+        "edges_kept_whole": (lambda s, d: _whole_half(s, d, True).intersect(_whole_half(s, d, False)), f"SELECT src, dst FROM ({r}) WHERE ord <= {O.N_EVENTS} // 2 INTERSECT SELECT src, dst FROM ({r}) WHERE ord > {O.N_EVENTS} // 2"),
+        "edges_lost_whole": (lambda s, d: _whole_half(s, d, True).subtract(_whole_half(s, d, False)), f"SELECT src, dst FROM ({r}) WHERE ord <= {O.N_EVENTS} // 2 EXCEPT SELECT src, dst FROM ({r}) WHERE ord > {O.N_EVENTS} // 2"),
+        "edge_refresh_whole": (lambda s, d: streams.trade(s, d).groupBy("src", "dst").agg(F.count("*").alias("arrivals"), F.max("t").alias("t_last")).where("arrivals > 1"), f"SELECT src, dst, count(*) AS arrivals, max(ord) AS t_last FROM ({O.TRADE}) GROUP BY src, dst HAVING count(*) > 1"),
         "edge_sample": (lambda s, d: streams.relay(s, d).where("(src * 31 + dst * 17 + ord) % 10 = 0").select("src", "dst", "ord"), f"SELECT src, dst, ord FROM ({r}) WHERE (src * 31 + dst * 17 + ord) % 10 = 0"),
         "quiet_customers": (lambda s, d: _t(s, d, "customer").join(_t(s, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), "left_anti").select("c_custkey"), "SELECT c_custkey FROM customer ANTI JOIN orders ON o_custkey = c_custkey"),
     }
@@ -86,3 +92,21 @@ def table() -> dict:
 
 def _half(spark: SparkSession, sf: str, i: int) -> DataFrame:
     return streams.relay(spark, sf).where((F.col("ord") > (i - 1) * 2000) & (F.col("ord") <= i * 2000)).select("src", "dst")
+
+
+def _last(spark: SparkSession, sf: str) -> int:
+    return _t(spark, sf, "events").agg(F.max("event_id")).first()[0] or 0
+
+
+def _whole_half(spark: SparkSession, sf: str, early: bool) -> DataFrame:
+    middle = _last(spark, sf) // 2
+    return streams.relay(spark, sf).where(F.col("ord") <= middle if early else F.col("ord") > middle).select("src", "dst")
+
+
+def _in_slides(spark: SparkSession, sf: str) -> DataFrame:
+    """Arrivals in every slide of the whole stream; slides are a twentieth of it, windows two slides: an arrival is in two."""
+    n = _last(spark, sf)
+    beta = max(1, (n + 1) // 20)
+    own = F.expr(f"(ord + {beta - 1}) div {beta}")
+    each = streams.relay(spark, sf).select(F.explode(F.array(own, own + 1)).alias("slide_id"))
+    return each.where((F.col("slide_id") >= 1) & (F.col("slide_id") <= (n + beta - 1) // beta)).groupBy("slide_id").agg(F.count("*").alias("n"))

@@ -20,3 +20,19 @@ def test_query_equals_sql(spark, name):
     assert columns == sorted(con.sql(sql).columns)
     order = lambda rows: sorted(map(repr, map(tuple, rows)))
     assert order(df.select(*columns).collect()) == order(con.sql(f"SELECT {', '.join(columns)} FROM ({sql})").fetchall())
+
+
+@pytest.mark.parametrize("name", ["reciprocation_lag_whole", "arrivals_in_slides_whole", "edges_kept_whole", "edges_lost_whole", "edge_refresh_whole"])
+def test_whole_stream(spark, name):
+    test_query_equals_sql(spark, name)
+
+
+def test_every_arrival_is_answered(spark):
+    from streamtruss.sources import streams
+
+    arrivals = streams.relay(spark, SF).count()
+    table = queries.table()
+    assert table["reciprocation_lag_whole"][0](spark, SF).count() == arrivals
+    slides = {r.slide_id: r.n for r in table["arrivals_in_slides_whole"][0](spark, SF).collect()}
+    own = streams.relay(spark, SF).agg({"ord": "max"}).first()[0]
+    assert max(slides) * max(1, (own + 1) // 20) >= own and sum(slides.values()) > arrivals
