@@ -19,7 +19,7 @@ from streamtruss.llm.components import connected_components
 #: Lines of fewer characters stay as they are.
 LEAST_CHARS = 20
 SHINGLE = 10
-#: A pair at the threshold of 0.8 meets in one of 7 bands of 3 hashes with a probability of 0.993, at 0.9 of 0.9999.
+#: By independent orders a pair at the threshold of 0.8 would meet in one of 7 bands of 3 hashes with a probability of 0.993; the README has simulated figures.
 BANDS, PER_BAND = 7, 3
 #: Lines to a part of a band whose pairs are all compared.
 PART_ROWS = 2_048
