@@ -53,7 +53,7 @@ def _in_one_task(edges: DataFrame, by: tuple, multi: str, rounds: int) -> DataFr
     return edges.groupBy(*by).applyInPandas(run, schema)
 
 
-def h_bounds(edges: DataFrame, by: tuple = (), multi: str = "max", rounds: int = 1) -> DataFrame:
+def h_bounds(edges: DataFrame, by: tuple = (), multi: str = "max", rounds: int = 1, endgame: int | None = None) -> DataFrame:
     """(by, src, dst, c_h, f_h): h-indexes over witnesses of the lesser support of the pattern's two edges.
 
     rounds = 0 gives the supports, more rounds apply the rule to its own results and tighten the bounds.
@@ -61,7 +61,8 @@ def h_bounds(edges: DataFrame, by: tuple = (), multi: str = "max", rounds: int =
     if multi not in ("max", "min"):
         raise ValueError("multi is max or min")
     keys = [*by, "src", "dst"]
-    if largest_group(edges, by) <= ENDGAME:
+    endgame = ENDGAME if endgame is None else endgame
+    if endgame and largest_group(edges, by) <= endgame:
         return _in_one_task(edges.select(*keys), by, multi, rounds)
     out = supports(edges, by).select(*keys, F.col("csup").alias("c_h"), F.col("fsup").alias("f_h"))
     for _ in range(rounds):
@@ -72,11 +73,11 @@ def h_bounds(edges: DataFrame, by: tuple = (), multi: str = "max", rounds: int =
     return out
 
 
-def prune(edges: DataFrame, kc: int, kf: int, by: tuple = (), rounds: int = 1) -> DataFrame:
+def prune(edges: DataFrame, kc: int, kf: int, by: tuple = (), rounds: int = 1, endgame: int | None = None) -> DataFrame:
     """Edges whose bounds meet both thresholds; loses no edge of the truss."""
     check_thresholds(kc, kf)
     keys = [*by, "src", "dst"]
-    return edges.join(h_bounds(edges, by, rounds=rounds).where((F.col("c_h") >= kc) & (F.col("f_h") >= kf)).select(*keys), keys, "left_semi")
+    return edges.join(h_bounds(edges, by, rounds=rounds, endgame=endgame).where((F.col("c_h") >= kc) & (F.col("f_h") >= kf)).select(*keys), keys, "left_semi")
 
 
 def exact_bounds(edges: DataFrame, by: tuple = (), endgame: int | None = None) -> DataFrame:

@@ -18,12 +18,13 @@ from pyspark.sql import functions as F
 
 from streamtruss.functions.order_statistics import h_index, kth_largest
 from streamtruss.operators.adjacency import pairs
-from streamtruss.operators.triangles import raw_triples, witness_values
+from streamtruss.operators.triangles import FEW, SIX, around, edges_of, raw_triples, witness_values
 from streamtruss.plans.durable import cut, forget
 from streamtruss.schema import ABSENT, FOREVER
 
-#: Edges of a graph up to which one task finishes it.
-ENDGAME = 100_000
+#: Edges of a graph up to which one task finishes it. So many edges have at most 1.9 million triangles (a graph of m edges
+#: has fewer than 0.48 * m ** 1.5), whose witness rows take some 400 MB.
+ENDGAME = 25_000
 RULES = ("layers", "cycle", "flow", "trussness")
 
 
@@ -66,35 +67,46 @@ def in_one_task(edges: DataFrame, by: tuple, rule: str) -> DataFrame:
     return edges.groupBy(*by).applyInPandas(run, edges.schema)
 
 
-def relax(edges: DataFrame, rule: str, by: tuple = (), endgame: int | None = None, max_rounds: int | None = None) -> DataFrame:
+def relax(edges: DataFrame, rule: str, by: tuple = (), endgame: int | None = None, max_rounds: int | None = None, triples: DataFrame | None = None, frontier: DataFrame | None = None) -> DataFrame:
     """(by, src, dst, kc, kf, val) with val at the greatest fixpoint below the given one. Runs jobs when called.
 
     Graphs of at most endgame edges each are finished in one task each; else rounds of joins and aggregates, one
-    durable cut a round, until no value changes. max_rounds raises if that isn't enough.
+    durable cut a round, until no value changes. A round looks only at edges that share a triangle with one that the round
+    before changed; the first at those of frontier (by, src, dst) where given, then no one task is tried. triples
+    (by, x, y, z, six) are the graph's triangles where known. max_rounds raises if that isn't enough.
     """
     if rule not in RULES:
         raise ValueError(f"no rule {rule}")
-    edges = edges.select(*by, "src", "dst", *[F.col(c).cast("long").alias(c) for c in ("kc", "kf", "val")])
+    keys = [*by, "src", "dst"]
+    edges = edges.select(*keys, *[F.col(c).cast("long").alias(c) for c in ("kc", "kf", "val")])
     endgame = ENDGAME if endgame is None else endgame
     state = cut(edges, "state")
-    if endgame and largest_group(state, by) <= endgame:
+    if frontier is None and endgame and largest_group(state, by) <= endgame:
         return in_one_task(state, by, rule)
-    triples = cut(raw_triples(state, by).select(*by, "x", "y", "z"), "triples")
-    rounds = 0
+    own = triples is None
+    triples = cut(raw_triples(state, by) if own else triples.select(*by, "x", "y", "z", *SIX), "triples")
+    rounds, todo, n = 0, frontier, None
+    none = F.array().cast("array<long>")
     while True:
-        found = witness_values(with_six(triples, state, by), by)
-        lists = [F.collect_list(F.when(F.col(c) > ABSENT, F.col(c))).alias(n) for c, n in (("cyc", "_c"), ("flow", "_f"))]
-        joined = state.join(found.groupBy(*by, "src", "dst").agg(*lists), [*by, "src", "dst"], "left")
-        none = F.array().cast("array<long>")
+        near = triples if todo is None else around(triples, todo, by, n)
+        found = witness_values(with_six(near.select(*by, "x", "y", "z"), state, by), by)
+        lists = [F.collect_list(F.when(F.col(c) > ABSENT, F.col(c))).alias(x) for c, x in (("cyc", "_c"), ("flow", "_f"))]
+        asked = state if todo is None else state.join(todo.select(*keys), keys, "left_semi")
+        joined = asked.join(found.groupBy(*keys).agg(*lists), keys, "left")
         value = F.least(F.col("val"), _new_value(rule, F.coalesce("_c", none), F.coalesce("_f", none)))
-        new = cut(joined.withColumn("new", value).select(*by, "src", "dst", "kc", "kf", "val", "new"), "state")
-        changed = new.where("val != new").limit(1).count()
-        forget(state)
-        state = new.select(*by, "src", "dst", "kc", "kf", F.col("new").alias("val"))
-        state.cut_path = new.cut_path
+        sunk = cut(joined.withColumn("new", value).where("new < val").select(*keys, "kc", "kf", F.col("new").alias("val")), "sunk")
+        n_sunk = sunk.count()
         rounds += 1
-        if not changed:
-            forget(triples)
+        if not n_sunk:
+            forget(sunk, triples)
             return state
         if max_rounds and rounds >= max_rounds:
             raise RuntimeError(f"not at the fixpoint after {rounds} rounds")
+        few = F.broadcast(sunk.select(*keys)) if n_sunk <= FEW else sunk.select(*keys)
+        old = state
+        state = cut(state.join(few, keys, "left_anti").unionByName(sunk), "state")
+        if todo is not None and todo is not frontier:
+            forget(todo)
+        todo = cut(edges_of(around(triples, sunk, by, n_sunk), by), "frontier")
+        n = todo.count()
+        forget(old, sunk)

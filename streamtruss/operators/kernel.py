@@ -9,6 +9,9 @@ import numpy as np
 
 from streamtruss.schema import ABSENT, FOREVER
 
+#: Wedges that one step of the triangle listing looks at.
+WEDGES = 2_000_000
+
 
 class Graph:
     """Witnesses of a simple digraph: rows of (edge, cycle pattern, three flow patterns) as indices of edges.
@@ -33,17 +36,25 @@ class Graph:
         p, q = p[order], q[order]
         closes = np.sort(p * n + q)
         more = np.searchsorted(p, p, side="right") - np.arange(len(p)) - 1  # later neighbours of the same p
-        i = np.repeat(np.arange(len(p)), more)
-        j = i + 1 + np.arange(len(i)) - np.repeat(np.cumsum(more) - more, more)
-        want = q[i] * n + q[j]
-        at = np.searchsorted(closes, want)
-        ok = (at < len(closes)) & (closes[np.minimum(at, max(0, len(closes) - 1))] == want) if len(closes) else np.zeros(0, dtype=bool)
-        x, y, z = p[i[ok]], q[i[ok]], q[j[ok]]
+        found = [np.zeros((3, 0), dtype=np.int64)]
+        upto = np.concatenate(([0], np.cumsum(more)))
+        lo = 0
+        while lo < len(p):  # wedges in blocks: only those that close are held
+            hi = max(lo + 1, int(np.searchsorted(upto, upto[lo] + WEDGES, side="right")) - 1)
+            n_more = more[lo:hi]
+            i = np.repeat(np.arange(lo, hi), n_more)
+            j = i + 1 + np.arange(len(i)) - np.repeat(np.cumsum(n_more) - n_more, n_more)
+            want = q[i] * n + q[j]
+            at = np.minimum(np.searchsorted(closes, want), len(closes) - 1)
+            ok = closes[at] == want
+            found.append(np.stack((p[i[ok]], q[i[ok]], q[j[ok]])))
+            lo = hi
+        x, y, z = np.concatenate(found, axis=1)
         self.triples = np.stack([self._edge(s, t) for s, t in ((x, y), (y, x), (x, z), (z, x), (y, z), (z, y))])
         rows = []
         for s, t, w in ((x, y, z), (y, x, z), (x, z, y), (z, x, y), (y, z, x), (z, y, x)):
             e, sw, ws, tw, wt = self._edge(s, t), self._edge(s, w), self._edge(w, s), self._edge(t, w), self._edge(w, t)
-            rows.append(np.stack([e, tw, ws, sw, wt, sw, tw, ws, wt])[:, e < m])
+            rows.append(np.stack([e, tw, ws, sw, wt, sw, tw, ws, wt])[:, e < m].astype(np.int32))
         self.rows = np.concatenate(rows, axis=1)
         self.rows = self.rows[:, np.argsort(self.rows[0], kind="stable")]
         self.count = np.bincount(self.rows[0], minlength=m)
@@ -73,6 +84,18 @@ class Graph:
         cycle, flow = self.patterns(np.ones(self.m, dtype=np.int64))
         return tuple(np.bincount(self.rows[0], weights=x > 0, minlength=self.m).astype(np.int64) for x in (cycle, flow))
 
+    def truss(self, kc: int, kf: int, live: np.ndarray | None = None) -> np.ndarray:
+        """Which edges the maximal truss has, by rounds of counting among the live ones."""
+        live = np.ones(self.m, dtype=bool) if live is None else live
+        while True:
+            on = np.append(live, False)[self.rows[1:]]
+            cycle, flow = on[0] & on[1], on[2] & on[3] | on[4] & on[5] | on[6] & on[7]
+            c, f = (np.bincount(self.rows[0], weights=x, minlength=self.m) for x in (cycle, flow))
+            new = live & (c >= kc) & (f >= kf)
+            if (new == live).all():
+                return live
+            live = new
+
     def _down(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Values by edge, greatest first, and the number of each edge's values that aren't ABSENT."""
         order = np.lexsort((np.negative(x.astype(np.float64)), self.rows[0]))

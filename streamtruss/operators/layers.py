@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from streamtruss.operators.fixpoint import relax
 from streamtruss.operators.peel import check_thresholds
 from streamtruss.operators.region import closure, qualified
+from streamtruss.plans.durable import cut
 from streamtruss.schema import FOREVER
 
 
@@ -27,22 +28,32 @@ def _named(state: DataFrame, by: tuple) -> DataFrame:
     return state.select(*by, "src", "dst", F.when(F.col("val") < FOREVER, F.col("val")).alias("layer"))
 
 
-def relax_from(upper: DataFrame, kc: int, kf: int, by: tuple = (), endgame: int | None = None) -> DataFrame:
-    """Layers from any upper bound of them (by, src, dst, layer; null is no bound)."""
+def relax_from(upper: DataFrame, kc: int, kf: int, by: tuple = (), endgame: int | None = None, triples: DataFrame | None = None, frontier: DataFrame | None = None) -> DataFrame:
+    """Layers from any upper bound of them (by, src, dst, layer; null is no bound); only edges near frontier can be too high."""
     start = upper.select(*by, "src", "dst", F.lit(kc).alias("kc"), F.lit(kf).alias("kf"), F.coalesce("layer", F.lit(FOREVER)).alias("val"))
-    return _named(relax(start, "layers", by, endgame), by)
+    return _named(relax(start, "layers", by, endgame, triples=triples, frontier=frontier), by)
+
 
+def slide(state: DataFrame, expired: DataFrame, entered: DataFrame, kc: int, kf: int, endgame: int | None = None, triples: DataFrame | None = None, hurt: DataFrame | None = None) -> DataFrame:
+    """Layers after edges expired and others entered, in one pass. state is (src, dst, layer).
 
-def slide(state: DataFrame, expired: DataFrame, entered: DataFrame, kc: int, kf: int, endgame: int | None = None) -> DataFrame:
-    """Layers after edges expired and others entered, in one pass. state is (src, dst, layer)."""
-    kept = state.join(expired.select("src", "dst"), ["src", "dst"], "left_anti")
-    fresh = entered.select("src", "dst").join(kept.select("src", "dst"), ["src", "dst"], "left_anti")
-    snapshot = kept.select("src", "dst").unionByName(fresh)
-    raised = closure(snapshot, fresh, kc, kf, mode="layers").withColumn("up", F.lit(True))
-    good = qualified(snapshot, kc, kf).withColumn("good", F.lit(True))
-    bound = F.when(F.col("good").isNull(), F.lit(1)).when(F.col("up").isNull(), F.col("layer"))
-    upper = snapshot.join(kept, ["src", "dst"], "left").join(raised, ["src", "dst"], "left").join(good, ["src", "dst"], "left")
-    return relax_from(upper.select("src", "dst", bound.alias("layer")), kc, kf, endgame=endgame)
+    A caller that keeps the new snapshot's triangles gives them (triples) and the edges that lost one (hurt): then only edges
+    that a change reaches are looked at.
+    """
+    keys = ["src", "dst"]
+    kept = state.join(expired.select(*keys), keys, "left_anti")
+    fresh = entered.select(*keys).join(kept.select(*keys), keys, "left_anti")
+    snapshot = kept.select(*keys).unionByName(fresh)
+    if triples is None:
+        raised = closure(snapshot, fresh, kc, kf, mode="layers", endgame=endgame).withColumn("up", F.lit(True))
+        good = qualified(snapshot, kc, kf).withColumn("good", F.lit(True))
+        bound = F.when(F.col("good").isNull(), F.lit(1)).when(F.col("up").isNull(), F.col("layer"))
+        upper = snapshot.join(kept, keys, "left").join(raised, keys, "left").join(good, keys, "left")
+        return relax_from(upper.select(*keys, bound.alias("layer")), kc, kf, endgame=endgame)
+    raised = cut(closure(snapshot, fresh, kc, kf, mode="layers", endgame=0, triples=triples), "raised")
+    moved = cut(raised.unionByName(fresh).unionByName(hurt.select(*keys)).distinct(), "moved")
+    upper = kept.join(raised.unionByName(fresh), keys, "left_anti").unionByName(raised.unionByName(fresh).distinct().withColumn("layer", F.lit(None).cast("long")))
+    return relax_from(upper, kc, kf, triples=triples, frontier=moved)
 
 
 def delete(state: DataFrame, expired: DataFrame, kc: int, kf: int, endgame: int | None = None) -> DataFrame:

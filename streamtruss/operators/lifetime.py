@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from streamtruss.operators.triangles import raw_triples, witness_values
+from streamtruss.operators.triangles import FEW, around, delta_triples, edges_of, raw_triples, witness_values
 from streamtruss.operators.windowing import check_window, last_slide
 from streamtruss.plans.durable import cut
 from streamtruss.schema import ABSENT
@@ -21,10 +21,10 @@ def span(snapshot: DataFrame, at: int, tau: int, beta: int) -> DataFrame:
     return snapshot.select("src", "dst", "t_last", F.lit(-(-at // beta)).cast("long").alias("now"), last_slide(F.col("t_last"), tau, beta).alias("last"))
 
 
-def witness_until(snapshot: DataFrame, tau: int, beta: int) -> DataFrame:
+def witness_until(snapshot: DataFrame, tau: int, beta: int, triples: DataFrame | None = None) -> DataFrame:
     """(src, dst, w, last_c, last_f): last slide of each witness as a cycle and as a flow witness, null where it is none."""
     check_window(tau, beta)
-    rows = witness_values(raw_triples(snapshot, carry="t_last"))
+    rows = witness_values(raw_triples(snapshot, carry="t_last") if triples is None else triples)
 
     def last(pattern: str):
         return F.when(F.col(pattern) > ABSENT, last_slide(F.least("own", pattern), tau, beta))
@@ -32,49 +32,41 @@ def witness_until(snapshot: DataFrame, tau: int, beta: int) -> DataFrame:
     return rows.select("src", "dst", "w", last("cyc").alias("last_c"), last("flow").alias("last_f"))
 
 
-def predict(snapshot: DataFrame, at: int, tau: int, beta: int, form: str = "array") -> DataFrame:
+def predict(snapshot: DataFrame, at: int, tau: int, beta: int, form: str = "array", triples: DataFrame | None = None) -> DataFrame:
     """Supports at the position's slide and all later ones of each edge.
 
     form "long" gives (src, dst, slide_id, csup, fsup); "array" one row an edge with slots, sorted by slide. Histograms of
-    last slides, summed from the end, one running sum an edge. Runs a job when called.
+    last slides, summed from the end, one running sum an edge. triples, where known, are the triangles of these edges with
+    arrivals. Runs a job when called.
     """
     if form not in ("array", "long"):
         raise ValueError("form is array or long")
     life = span(snapshot, at, tau, beta).where("now <= last")
     zero = life.select("src", "dst", F.explode(F.sequence("now", "last")).alias("slide_id"), F.lit(0).alias("c"), F.lit(0).alias("f"))
-    ends = cut(witness_until(snapshot, tau, beta), "until")
+    ends = cut(witness_until(snapshot, tau, beta, triples), "until")
     both = [ends.where(f"{col} IS NOT NULL").select("src", "dst", F.col(col).alias("slide_id"), F.lit(c).alias("c"), F.lit(f).alias("f")) for col, c, f in (("last_c", 1, 0), ("last_f", 0, 1))]
+    if triples is not None:
+        both = [b.join(life, ["src", "dst"], "left_semi") for b in both]
     hist = zero.unionByName(both[0]).unionByName(both[1]).groupBy("src", "dst", "slide_id").agg(F.sum("c").alias("c"), F.sum("f").alias("f"))
     later = Window.partitionBy("src", "dst").orderBy(F.desc("slide_id")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
     long = hist.select("src", "dst", "slide_id", F.sum("c").over(later).alias("csup"), F.sum("f").over(later).alias("fsup")).where(F.col("slide_id") >= -(-at // beta))
     return long if form == "long" else long.groupBy("src", "dst").agg(F.array_sort(F.collect_list(F.struct("slide_id", "csup", "fsup"))).alias("slots"))
 
 
-def delta_triples(snapshot: DataFrame, entered: DataFrame) -> DataFrame:
-    """Triangles of the snapshot, with arrivals, that have an edge between the ends of an entered one; each once.
-
-    Of the graph only what lies around entered edges is looked at: the neighbours that both ends share.
-    """
-    ends = entered.select(F.least("src", "dst").alias("lo"), F.greatest("src", "dst").alias("hi")).distinct()
-    near = ends.select(F.explode(F.array("lo", "hi")).alias("v")).distinct()
-    around = snapshot.join(near.withColumnRenamed("v", "src"), "src", "left_semi").unionByName(snapshot.join(near.withColumnRenamed("v", "dst"), "dst", "left_semi")).distinct()
-    found = cut(raw_triples(cut(around, "around"), carry="t_last"), "triples")
-    sides = F.array(*[F.struct(F.least(a, b).alias("lo"), F.greatest(a, b).alias("hi")) for a, b in ("xy", "xz", "yz")])
-    hit = found.select("x", "y", "z", F.explode(sides).alias("s")).join(ends, (F.col("s.lo") == F.col("lo")) & (F.col("s.hi") == F.col("hi")), "left_semi").select("x", "y", "z").distinct()
-    return found.join(hit, ["x", "y", "z"], "left_semi")
-
-
-def update(slots: DataFrame, snapshot: DataFrame, entered: DataFrame, at: int, tau: int, beta: int) -> DataFrame:
+def update(slots: DataFrame, snapshot: DataFrame, entered: DataFrame, at: int, tau: int, beta: int, triples: DataFrame | None = None, delta: DataFrame | None = None) -> DataFrame:
     """Long slots after edges entered (or were refreshed): only edges of triangles with such an edge are counted again.
 
-    snapshot is the new one, slots the old long form; dead slots are left out on the way.
+    snapshot is the new one, slots the old long form; dead slots are left out on the way. delta are the triangles with a
+    new arrival, triples all of the new snapshot, both with arrivals; a caller that keeps them saves their listing.
     """
-    touched = witness_values(delta_triples(snapshot, entered)).select("src", "dst").unionByName(entered.select("src", "dst")).distinct()
-    touched = cut(touched, "touched")
-    ends = touched.select(F.explode(F.array("src", "dst")).alias("v")).distinct()
-    around = snapshot.join(ends.withColumnRenamed("v", "src"), "src", "left_semi").unionByName(snapshot.join(ends.withColumnRenamed("v", "dst"), "dst", "left_semi")).distinct()
-    fresh = predict(cut(around, "around"), at, tau, beta, "long").join(touched, ["src", "dst"], "left_semi")
-    old = slots.where(F.col("slide_id") >= -(-at // beta)).join(touched, ["src", "dst"], "left_anti").select(*fresh.columns)
+    keys = ["src", "dst"]
+    delta = cut(delta_triples(snapshot, entered, "t_last"), "delta") if delta is None else delta
+    touched = cut(edges_of(delta).unionByName(entered.select(*keys)).distinct(), "touched")
+    n = touched.count()
+    near = delta_triples(snapshot, touched, "t_last") if triples is None else around(triples, touched, rows=n)
+    few = F.broadcast(touched) if n <= FEW else touched
+    fresh = predict(snapshot.join(few, keys, "left_semi"), at, tau, beta, "long", triples=near)
+    old = slots.where(F.col("slide_id") >= -(-at // beta)).join(few, keys, "left_anti").select(*fresh.columns)
     return old.unionByName(fresh)
 
 

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from streamtruss.operators.fixpoint import ENDGAME, in_one_task, largest_group, relax
-from streamtruss.operators.triangles import SIX, raw_triples, supports, witness_values
+from streamtruss.operators.triangles import FEW, SIX, around, edges_of, raw_triples, supports, witness_values
 from streamtruss.plans.durable import cut, forget
 from streamtruss.schema import ABSENT, FOREVER
 
@@ -41,38 +41,45 @@ def truss(edges: DataFrame, kc: int | None = None, kf: int | None = None, by: tu
         if kc == kf == 0:
             return edges.select(*by, "src", "dst")
     endgame = ENDGAME if endgame is None else endgame
-    live = cut(edges.select(*by, "src", "dst", F.col("kc").cast("long"), F.col("kf").cast("long")), "live")
+    keys = [*by, "src", "dst"]
+    live = cut(edges.select(*keys, F.col("kc").cast("long"), F.col("kf").cast("long")), "live")
     if kc is not None and kf is not None and largest_group(live, by) > endgame:
-        live = cut(core(live, max(kc, kf) + 1, by), "live")
-    triples = None
+        thin = cut(core(live, max(kc, kf) + 1, by), "live")
+        forget(live)
+        live = thin
+    triples = todo = None
     rounds = 0
     while True:
         if endgame and largest_group(live, by) <= endgame:
             done = in_one_task(live.withColumn("val", F.lit(FOREVER)), by, "layers")
-            return done.where(F.col("val") == FOREVER).select(*by, "src", "dst")
+            return done.where(F.col("val") == FOREVER).select(*keys)
         if triples is None:
             triples = cut(raw_triples(live, by), "triples")
-        found = witness_values(triples, by).groupBy(*by, "src", "dst").agg(F.count_if(F.col("cyc") > ABSENT).alias("c"), F.count_if(F.col("flow") > ABSENT).alias("f"))
+        # only edges that lost a triangle in the round before can fail now
+        near, asked = (triples, live) if todo is None else (around(triples, todo, by, n_todo), live.join(todo, keys, "left_semi"))
+        found = witness_values(near, by).groupBy(*keys).agg(F.count_if(F.col("cyc") > ABSENT).alias("c"), F.count_if(F.col("flow") > ABSENT).alias("f"))
         fails = (F.coalesce("c", F.lit(0)) < F.col("kc")) | (F.coalesce("f", F.lit(0)) < F.col("kf"))
-        judged = cut(live.join(found, [*by, "src", "dst"], "left").select(*live.columns, fails.alias("fails")), "judged")
-        failed = judged.where("fails").select(*by, "src", "dst")
+        failed = cut(asked.join(found, keys, "left").where(fails).select(*keys), "failed")
         n_failed = failed.count()
         if not n_failed:
-            return live.select(*by, "src", "dst")
+            forget(triples, failed)
+            return live.select(*keys)
         rounds += 1
         if max_rounds and rounds >= max_rounds:
             raise RuntimeError(f"edges still fail after {rounds} rounds")
-        old = triples
-        triples = cut(_cleared(triples, failed, n_failed, by), "triples")
-        forget(old)
-        live = judged.where("NOT fails").drop("fails")
+        few = F.broadcast(failed) if n_failed <= FEW else failed
+        hurt = cut(edges_of(around(triples, failed, by, n_failed), by).join(few, keys, "left_anti"), "hurt")
+        left = cut(_cleared(triples, failed, n_failed, by), "triples")
+        kept = cut(live.join(few, keys, "left_anti"), "live")
+        forget(triples, live, failed, *([todo] if todo is not None else []))
+        triples, live, todo, n_todo = left, kept, hurt, hurt.count()
 
 
 def _cleared(triples: DataFrame, failed: DataFrame, n_failed: int, by: tuple) -> DataFrame:
     """Triples without the failed edges, and without those of which a side has no edge left."""
     for a, b in ("xy", "xz", "yz"):
         gone = failed.groupBy(*by, F.least("src", "dst").alias("_lo"), F.greatest("src", "dst").alias("_hi")).agg(F.bool_or(F.col("src") < F.col("dst")).alias("_up"), F.bool_or(F.col("src") > F.col("dst")).alias("_down"))
-        gone = F.broadcast(gone) if n_failed <= 500_000 else gone
+        gone = F.broadcast(gone) if n_failed <= FEW else gone
         up = F.col(a) < F.col(b)
         there, back = F.when(up, F.col("_up")).otherwise(F.col("_down")), F.when(up, F.col("_down")).otherwise(F.col("_up"))
         keyed = triples.withColumns({"_lo": F.least(a, b), "_hi": F.greatest(a, b)}).join(gone, [*by, "_lo", "_hi"], "left")

@@ -7,14 +7,13 @@ from pyspark.sql import functions as F
 
 from streamtruss.operators.fixpoint import ENDGAME, largest_group
 from streamtruss.operators.peel import check_thresholds, truss
-from streamtruss.operators.triangles import SIX, raw_triples, supports
+from streamtruss.operators.triangles import around, edges_of, raw_triples, supports
 from streamtruss.plans.durable import cut
-from streamtruss.schema import ABSENT
 
 
-def qualified(edges: DataFrame, kc: int, kf: int) -> DataFrame:
+def qualified(edges: DataFrame, kc: int, kf: int, triples: DataFrame | None = None) -> DataFrame:
     """Edges whose supports in the whole graph meet both thresholds."""
-    return supports(edges).where((F.col("csup") >= kc) & (F.col("fsup") >= kf)).select("src", "dst")
+    return supports(edges, triples=triples).where((F.col("csup") >= kc) & (F.col("fsup") >= kf)).select("src", "dst")
 
 
 def seeds(snapshot: DataFrame, entered: DataFrame, kc: int, kf: int) -> DataFrame:
@@ -22,35 +21,44 @@ def seeds(snapshot: DataFrame, entered: DataFrame, kc: int, kf: int) -> DataFram
     return entered.select("src", "dst").join(qualified(snapshot, kc, kf), ["src", "dst"], "left_semi")
 
 
-def _sides(triples: DataFrame) -> DataFrame:
-    """(tid, src, dst): the edges of every undirected triangle."""
-    edges = F.array(*[F.struct(F.col(n[0]).alias("src"), F.col(n[1]).alias("dst"), F.col(n).alias("v")) for n in SIX])
-    return triples.select(F.struct("x", "y", "z").alias("tid"), F.explode(F.filter(edges, lambda e: e["v"] > ABSENT)).alias("e")).select("tid", "e.src", "e.dst")
-
-
-def closure(snapshot: DataFrame, start: DataFrame, kc: int, kf: int, mode: str = "truss") -> DataFrame:
+def closure(snapshot: DataFrame, start: DataFrame, kc: int, kf: int, mode: str = "truss", endgame: int | None = None, triples: DataFrame | None = None, good: DataFrame | None = None) -> DataFrame:
     """(src, dst): what the start edges reach over shared triangles through edges that meet both thresholds. Runs jobs when called.
 
     mode "truss" begins with the start edges that meet them; "layers" also with all triangle neighbours of all start
-    edges, as even an edge that fails lifts its neighbours' layers.
+    edges, as even an edge that fails lifts its neighbours' layers. A caller that keeps the graph's triangles, or the edges
+    that meet the thresholds, gives them (triples with their six columns, good): then only what lies around the frontier
+    is looked at.
     """
     check_thresholds(kc, kf)
     if mode not in ("truss", "layers"):
         raise ValueError("mode is truss or layers")
-    snapshot = snapshot.select("src", "dst")
-    if largest_group(snapshot) <= ENDGAME:
+    snapshot, keys = snapshot.select("src", "dst"), ["src", "dst"]
+    endgame = ENDGAME if endgame is None else endgame
+    if triples is None and endgame and largest_group(snapshot) <= endgame:
         return _in_one_task(snapshot, start, kc, kf, mode)
-    sides = cut(_sides(raw_triples(snapshot)), "sides")
-    good = cut(qualified(snapshot, kc, kf), "good")
-    begin = start.select("src", "dst").join(snapshot, ["src", "dst"], "left_semi")
+    triples = cut(raw_triples(snapshot), "triples") if triples is None else triples
+    good = cut(qualified(snapshot, kc, kf, triples) if good is None else good, "good")
+    begin = start.select(*keys).join(snapshot, keys, "left_semi")
     if mode == "layers":
-        begin = begin.unionByName(sides.join(sides.join(begin, ["src", "dst"], "left_semi").select("tid").distinct(), "tid", "left_semi").select("src", "dst")).distinct()
-    frontier = seen = cut(begin.join(good, ["src", "dst"], "left_semi").distinct(), "frontier")
-    while frontier.limit(1).count():
-        near = sides.join(sides.join(frontier, ["src", "dst"], "left_semi").select("tid").distinct(), "tid", "left_semi").select("src", "dst").distinct()
-        frontier = cut(near.join(good, ["src", "dst"], "left_semi").join(seen, ["src", "dst"], "left_anti"), "frontier")
-        seen = cut(seen.unionByName(frontier), "seen")
-    return seen
+        begin = begin.unionByName(edges_of(around(triples, begin))).distinct()
+    frontier = cut(begin.join(good, keys, "left_semi").distinct(), "frontier")
+    reached = [frontier]
+    while n := frontier.count():
+        near = edges_of(around(triples, frontier, rows=n)).join(good, keys, "left_semi")
+        for some in reached:
+            near = near.join(some, keys, "left_anti")
+        frontier = cut(near, "frontier")
+        reached.append(frontier)
+        if len(reached) > 8:
+            reached = [cut(_all(reached), "reached")]
+    return _all(reached)
+
+
+def _all(parts: list[DataFrame]) -> DataFrame:
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
 
 
 def _in_one_task(snapshot: DataFrame, start: DataFrame, kc: int, kf: int, mode: str) -> DataFrame:
@@ -90,10 +98,10 @@ def after_delete(old_truss: DataFrame, expired: DataFrame, kc: int, kf: int, end
     return truss(old_truss.join(expired.select("src", "dst"), ["src", "dst"], "left_anti").select("src", "dst"), kc, kf, endgame=endgame)
 
 
-def update(old_truss: DataFrame, snapshot: DataFrame, expired: DataFrame, entered: DataFrame, kc: int, kf: int, endgame: int | None = None) -> DataFrame:
+def update(old_truss: DataFrame, snapshot: DataFrame, expired: DataFrame, entered: DataFrame, kc: int, kf: int, endgame: int | None = None, triples: DataFrame | None = None) -> DataFrame:
     """(src, dst) of the new snapshot's maximal truss, from the old one and what the slide changed. Runs jobs when called."""
     left = after_delete(old_truss, expired, kc, kf, endgame)
-    if entered.limit(1).count() == 0:
+    if entered.isEmpty():
         return left
-    region = closure(snapshot, entered, kc, kf)
+    region = closure(snapshot, entered, kc, kf, endgame=endgame, triples=triples)
     return left.unionByName(truss(region, kc, kf, endgame=endgame)).distinct()

@@ -2,25 +2,32 @@
 
 from __future__ import annotations
 
-import atexit
-import shutil
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, or a folder of our own where it is unset (tests)."""
+    """The folder named by spark.checkpoint.dir, or else by the Spark context's checkpoint folder.
+
+    Where neither is set, a session on one machine (master local) gets a folder below its warehouse; on a cluster that is an
+    error, as executors would each write to a disk of their own.
+    """
     place = spark.conf.get("spark.checkpoint.dir", None)
     if not place:
-        folder = tempfile.mkdtemp(prefix="streamtruss-")
-        atexit.register(shutil.rmtree, folder, True)
-        place = f"file://{folder}"
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        place = f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/_cuts"
+        _delete_at_exit(spark, place)
         spark.conf.set("spark.checkpoint.dir", place)
     return place.rstrip("/")
 
 
+def _delete_at_exit(spark: SparkSession, place: str) -> None:
+    path = spark._jvm.org.apache.hadoop.fs.Path(place)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).deleteOnExit(path)
+
+
 def cut(df: DataFrame, name: str) -> DataFrame:
     """Write df to the shared folder and read it back."""
     path = f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
@@ -30,7 +37,8 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     return back
 
 
-def forget(df: DataFrame) -> None:
-    """Delete the files of a cut that nothing will read again."""
-    path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df.cut_path)
-    path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
+def forget(*cuts: DataFrame) -> None:
+    """Delete the files of cuts that nothing will read again."""
+    for df in cuts:
+        path = df.sparkSession._jvm.org.apache.hadoop.fs.Path(df.cut_path)
+        path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)
