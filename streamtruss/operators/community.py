@@ -84,6 +84,7 @@ class Monitor:
         self.edges = self.triples = self.sup = self.layers = self.index = self.slots = self.community = None
         self.work: dict[int, dict[str, int]] = {}
         self.slide_id: int | None = None
+        self.late: DataFrame | None = None  # arrivals of strides gone by that the next slide still takes in
 
     def tables(self) -> dict[str, DataFrame]:
         return {n: t for n in self.KEPT if (t := getattr(self, n)) is not None}
@@ -112,9 +113,13 @@ class Monitor:
                 self.work[slide_id] = {"triples": self.triples.count(), "touched": self.edges.count()}
         else:
             strip = self.arrivals.where((F.col("t") > F.greatest(F.lit(at - self.beta), F.lit(after))) & (F.col("t") <= at))
+            old = self.edges
+            if self.late is not None:
+                late = self.late.where(F.col("t") > after).select(*keys, "t")
+                strip = strip.select(*keys, "t").unionByName(late).unionByName(old.join(late, keys, "left_semi").select(*keys, F.col("t_last").alias("t")))
+                self.late = None
             refreshed = cut(strip.groupBy(*keys).agg(F.max("t").alias("t_last")), "strip")
             few = _few(refreshed.select(*keys))
-            old = self.edges
             entered = cut(refreshed.join(old, keys, "left_anti").select(*keys), "entered")
             expired = cut(old.where(F.col("t_last") <= after).join(few, keys, "left_anti").select(*keys), "expired")
             self.edges = cut(old.where(F.col("t_last") > after).join(few, keys, "left_anti").unionByName(refreshed), "edges")
@@ -189,10 +194,10 @@ def monitor(arrivals: DataFrame, tau: int, beta: int, kc: int, kf: int, lo: int,
     Beyond that, or with endgame=0, the state is kept in tables from slide to slide.
     """
     found = monitor_many(arrivals, tau, beta, [(0, kc, kf)], lo, hi, method, opts, endgame).drop("qid")
-    return found if not q else _covering(found, q)
+    return found if not q else covering(found, q)
 
 
-def _covering(found: DataFrame, q: list[int]) -> DataFrame:
+def covering(found: DataFrame, q: list[int]) -> DataFrame:
     """The slides whose community has all query vertices."""
     ends = found.select("slide_id", F.explode(F.array("src", "dst")).alias("v")).where(F.col("v").isin(list(set(q))))
     good = ends.groupBy("slide_id").agg(F.count_distinct("v").alias("n")).where(F.col("n") == len(set(q))).select("slide_id")

@@ -388,17 +388,22 @@ def _method(window: Window, kc: int, kf: int, method: str, opts: tuple):
     return Peeled(window, kc, kf, opts) if method == "full" else (Layered if method == "layered" else Index)(window, kc, kf)
 
 
-def walk(src: np.ndarray, dst: np.ndarray, t: np.ndarray, tau: int, beta: int, queries: list[tuple[int, int, int]], lo: int, hi: int, method: str, opts: tuple = ()):
+def walk(src: np.ndarray, dst: np.ndarray, t: np.ndarray, tau: int, beta: int, queries: list[tuple[int, int, int]], lo: int, hi: int, method: str, opts: tuple = (), limit_s: float | None = None):
     """For every slide from lo to hi and every (qid, kc, kf): slide, qid, community, counters, seconds of the slide.
 
-    Arrivals are sorted by time. The graph is kept once for all queries; slide lo builds the state.
+    Arrivals are sorted by time. The graph is kept once for all queries; slide lo builds the state. Past limit_s the walk
+    ends with a slide of infinite time.
     """
+    start = time.perf_counter()
     window = Window(src, dst, t, tau, beta)
     window.head = window.tail = bisect_right(window.times, lo * beta - tau)
     states = [(qid, _method(window, kc, kf, method, opts)) for qid, kc, kf in queries]
     index = [s for _, s in states] if method != "index" else [states[0][1]] if states else []
     for slide in range(lo, hi + 1):
         began = time.perf_counter()
+        if limit_s is not None and began - start > limit_s:
+            yield slide, -1, set(), dict.fromkeys(COUNTERS, 0), float("inf")
+            return
         n, fresh, gone = window.advance(slide * beta)
         for s in index:
             s.begin(slide)
@@ -442,7 +447,7 @@ def fits(rows: DataFrame, by: tuple = (), most: int = SEGMENT_ROWS) -> bool:
     return (rows.groupBy(*by, "segment").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0) <= most
 
 
-def over_slides(rows: DataFrame, tau: int, beta: int, queries: list[tuple[int, int, int]], lo: int, hi: int, method: str, opts: tuple = (), by: tuple = (), slides: int | None = None, what: str = "community") -> DataFrame:
+def over_slides(rows: DataFrame, tau: int, beta: int, queries: list[tuple[int, int, int]], lo: int, hi: int, method: str, opts: tuple = (), by: tuple = (), slides: int | None = None, what: str = "community", limit_s: float | None = None) -> DataFrame:
     """(by, slide_id, qid, src, dst) of segmented arrivals, or, as "work", (by, slide_id, qid, seconds, counters)."""
     import pandas as pd
 
@@ -455,7 +460,7 @@ def over_slides(rows: DataFrame, tau: int, beta: int, queries: list[tuple[int, i
         g = g.sort_values("t", kind="stable")
         start = lo + int(key[-1]) * slides
         out = []
-        for slide, qid, found, counts, seconds in walk(g["src"].to_numpy(), g["dst"].to_numpy(), g["t"].to_numpy(), tau, beta, queries, start, min(hi, start + slides - 1), method, opts):
+        for slide, qid, found, counts, seconds in walk(g["src"].to_numpy(), g["dst"].to_numpy(), g["t"].to_numpy(), tau, beta, queries, start, min(hi, start + slides - 1), method, opts, limit_s):
             if what == "community":
                 if found:
                     pairs = np.array(list(found), dtype=np.int64)

@@ -93,3 +93,11 @@ def closure(edges: str, seeds: str, kc: int, kf: int, layers: bool = False) -> s
  near AS ({near} UNION {same}), seeds AS ({seeds}),
  reach AS (SELECT s, d FROM ({first}) JOIN good ON src = s AND dst = d UNION SELECT n.s2, n.d2 FROM reach r JOIN near n ON n.s = r.s AND n.d = r.d JOIN good ON src = n.s2 AND dst = n.d2)
 SELECT s AS src, d AS dst FROM reach"""
+
+
+def h_twice(edges: str) -> str:
+    """(src, dst, h): the cycle h-index over the cycle h-indexes."""
+    once = h_bound(edges, "cycle")
+    rows = _cycle_rows("one", "least(p.h, q.h)")
+    ranked = f"SELECT src, dst, count(*) AS h FROM (SELECT *, row_number() OVER (PARTITION BY src, dst ORDER BY v DESC) AS r FROM ({rows})) WHERE v >= r GROUP BY src, dst"
+    return f"WITH one AS (SELECT 0 AS g, * FROM ({once})) SELECT s.src, s.dst, coalesce(k.h, 0)::BIGINT AS h FROM one s LEFT JOIN ({ranked}) k USING (src, dst)"

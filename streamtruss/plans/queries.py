@@ -7,7 +7,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from streamtruss.operators import adjacency, bounds, community, layers, lifetime, peel, region, relops, triangles, trussness, windowing
+from streamtruss.operators import adjacency, bounds, community, layers, lifetime, live, peel, region, relops, triangles, trussness, windowing
+from streamtruss.plans import metrics, workloads
 from streamtruss.plans import oracles as O
 from streamtruss.plans.durable import cut
 from streamtruss.sources import streams
@@ -40,35 +41,29 @@ def handoff_window(spark: SparkSession, sf: str, tau: int = 2000) -> DataFrame:
 
 
 def relay_slides(spark: SparkSession, sf: str, tau_share: int = 5, beta_share: int = 20) -> dict:
+    """Every slide of the whole stream; window and stride are shares of it."""
     n = _events(spark, sf) + 1
-    return {"tau": n // tau_share, "beta": n // beta_share, "lo": beta_share - 5, "hi": beta_share - 1}
+    beta = max(1, n // beta_share)
+    return {"tau": max(1, n // tau_share), "beta": beta, "lo": 1, "hi": (n - 1) // beta}
 
 
 _N = f"({O.N_EVENTS} + 1)"
 RELAY_SQL = O.window(O.RELAY, O.N_EVENTS, f"({_N} // 5)")
 TRADE_SQL = O.window(O.TRADE, O.N_LINES, "200")
 TRADE6_SQL = O.window(O.TRADE, O.N_LINES, "600")
-SLIDES_SQL = O.slides(O.RELAY, f"({_N} // 5)", f"({_N} // 20)", "15", "19", 1, 1)
-
-#: The trade slides of the methods that carry state: windows of 200 arrivals, 20 a step, the last three.
-_TRADE_STEP = {"tau": 200, "beta": 20}
-
-
-def _trade_slides(spark: SparkSession, sf: str) -> dict:
-    last = _lines(spark, sf) // _TRADE_STEP["beta"]
-    return _TRADE_STEP | {"lo": last - 2, "hi": last}
-
-
-TRADE_SLIDES_SQL = O.slides(O.TRADE, "200", "20", f"({O.N_LINES} // 20 - 2)", f"({O.N_LINES} // 20)", 1, 1)
-#: The snapshots before and after the last trade slide.
-OLD_SQL, NEW_SQL = (O.window(O.TRADE, f"(({O.N_LINES} // 20 - {i}) * 20)", "200") for i in (1, 0))
+BETA = f"({_N} // 20)"
+LAST = f"({O.N_EVENTS} // {BETA})"
+SLIDES_SQL = O.slides(O.RELAY, f"({_N} // 5)", BETA, "1", LAST, 1, 1)
+#: The snapshots before and after the last slide.
+OLD_SQL, NEW_SQL = (O.window(O.RELAY, f"(({LAST} - {i}) * {BETA})", f"({_N} // 5)") for i in (1, 0))
 
 
 def _step(spark: SparkSession, sf: str) -> dict:
-    at = _lines(spark, sf) // 20 * 20
-    arrivals = cut(streams.trade(spark, sf).where(F.col("t") > at - 220), "arrivals")
-    d = windowing.delta(arrivals, at, 200, 20)
-    return {"old": windowing.snapshot(arrivals, at - 20, 200), "new": windowing.snapshot(arrivals, at, 200), "entered": d.where("side = 'entered'"), "expired": d.where("side = 'expired'")}
+    w = relay_slides(spark, sf)
+    at, tau, beta = w["hi"] * w["beta"], w["tau"], w["beta"]
+    arrivals = cut(streams.relay(spark, sf).where(F.col("t") > at - tau - beta), "arrivals")
+    d = windowing.delta(arrivals, at, tau, beta)
+    return {"old": windowing.snapshot(arrivals, at - beta, tau), "new": windowing.snapshot(arrivals, at, tau), "entered": d.where("side = 'entered'"), "expired": d.where("side = 'expired'")}
 
 
 def _region_update(spark: SparkSession, sf: str) -> DataFrame:
@@ -81,28 +76,182 @@ def _layers_after(spark: SparkSession, sf: str) -> DataFrame:
     return layers.slide(layers.build(s["old"], 1, 1), s["expired"], s["entered"], 1, 1)
 
 
+def _layers_by_steps(spark: SparkSession, sf: str) -> DataFrame:
+    """Deletions and insertions as two passes of their own."""
+    s = _step(spark, sf)
+    return layers.insert(layers.delete(layers.build(s["old"], 1, 1), s["expired"], 1, 1), s["entered"], 1, 1)
+
+
 def _index_after(spark: SparkSession, sf: str) -> DataFrame:
     s = _step(spark, sf)
     return trussness.update(trussness.build(s["old"].select("src", "dst")), s["new"].select("src", "dst"), s["entered"])
 
 
 def _monitor(method: str, *opts: str) -> Query:
-    def query(spark: SparkSession, sf: str) -> DataFrame:
-        slides = _trade_slides(spark, sf)
-        arrivals = cut(streams.trade(spark, sf).where(F.col("t") > slides["lo"] * slides["beta"] - slides["tau"]), "arrivals")
-        return community.monitor(arrivals, kc=1, kf=1, method=method, opts=opts, **slides)
+    return lambda spark, sf: community.monitor(streams.relay(spark, sf), kc=1, kf=1, method=method, opts=opts, **relay_slides(spark, sf))
+
+
+#: Thresholds of the concurrent queries.
+GRID = [(100 * c + f, c, f) for c in range(3) for f in range(3)]
+
+
+def _monitor_many(method: str, *opts: str) -> Query:
+    return lambda spark, sf: community.monitor_many(streams.relay(spark, sf), queries=GRID, method=method, opts=opts, **relay_slides(spark, sf))
+
+
+def _slide_measures(spark: SparkSession, sf: str) -> DataFrame:
+    """What every slide takes in, drops and holds, and the size of its community, by the layered method."""
+    return _work(spark, sf, ("layered", ())).select("slide_id", "arrivals", "snapshot", "entered", "expired", "community")
+
+
+def _work(spark: SparkSession, sf: str, how: tuple) -> DataFrame:
+    w = relay_slides(spark, sf)
+    rows = live.segmented(streams.relay(spark, sf), w["tau"], w["beta"], w["lo"], w["hi"], slides=w["hi"])
+    return live.over_slides(rows, w["tau"], w["beta"], [(0, 1, 1)], w["lo"], w["hi"], *how, slides=w["hi"], what="work")
+
+
+def _work_per_slide(spark: SparkSession, sf: str) -> DataFrame:
+    """Deterministic counters of every method and slide: edges looked at, edges that enter a peel, layers moved, rows of state."""
+    out = None
+    for name, how in workloads.METHODS.items():
+        one = _work(spark, sf, how).drop("seconds", "qid").withColumn("method", F.lit(name))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _swept(spark: SparkSession, sf: str, settings: list[tuple[int, int, int, int, int]], method: str = "layered", opts: tuple = ()) -> DataFrame:
+    """(setting, slide_id, edges) of the relay stream under (setting, tau share, stride as a percentage of tau, kc, kf), all slides."""
+    n, arrivals, out = _events(spark, sf) + 1, cut(streams.relay(spark, sf), "arrivals"), None
+    for code, share, percent, kc, kf in settings:
+        tau = max(1, n // share)
+        beta = max(1, tau * percent // 100)
+        found = community.monitor(arrivals, tau, beta, kc, kf, 1, (n - 1) // beta, method=method, opts=opts)
+        one = found.groupBy("slide_id").agg(F.count("*").alias("edges")).select(F.lit(code).cast("long").alias("setting"), "slide_id", "edges")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _swept_sql(settings: list[tuple[int, int, int, int, int]]) -> str:
+    parts = []
+    for code, share, percent, kc, kf in settings:
+        tau = f"({_N} // {share})"
+        beta = f"({tau} * {percent} // 100)"
+        parts.append(f"SELECT {code} * 100000 + g AS g, src, dst, kc, kf FROM ({O.slides(O.RELAY, tau, beta, '1', f'({O.N_EVENTS} // {beta})', kc, kf)})")
+    return O.with_peel(" UNION ALL ".join(parts), "SELECT (g // 100000)::BIGINT AS setting, (g % 100000)::BIGINT AS slide_id, count(*) AS edges FROM layers WHERE layer IS NULL GROUP BY ALL")
+
+
+#: (setting, window as 1 / share of the stream, stride as a percentage of it, kc, kf)
+SWEEPS = {
+    "exp_window_sizes": [(i, share, 50, 1, 1) for i, share in enumerate((10, 5, 2))],
+    "exp_strides": [(p, 5, p, 1, 1) for p in (20, 35, 50, 80, 100)],
+    "exp_thresholds": [(100 * c + f, 3, 50, c, f) for c, f in ((0, 1), (1, 1), (2, 1), (1, 0), (1, 2), (1, 3))],
+}
+BY = {"index": ("index", ()), "optimized": ("full", ("bounds", "region", "lifetime")), "layered": ("layered", ())}
+
+
+def _query_vertices(spark: SparkSession, sf: str) -> DataFrame:
+    """(vertices, slide_id, edges): communities that cover the first 1 to 8 vertices of the last slide's, and one that is absent (9)."""
+    w = relay_slides(spark, sf)
+    found = cut(community.monitor(streams.relay(spark, sf), kc=1, kf=1, method="layered", **w), "found")
+    inside = [r.v for r in community.members(found.where(F.col("slide_id") == w["hi"])).select("v").orderBy("v").limit(8).collect()]
+    out = None
+    for j in range(1, 10):
+        q = inside[:j] if j < 9 else [*inside, -1]
+        one = community.covering(found, q).groupBy("slide_id").agg(F.count("*").alias("edges")).select(F.lit(j).cast("long").alias("vertices"), "slide_id", "edges")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+QUERY_VERTICES_SQL = O.with_peel(
+    SLIDES_SQL,
+    f", c AS (SELECT g, src, dst FROM layers WHERE layer IS NULL), m AS (SELECT DISTINCT g, unnest([src, dst]) AS v FROM c), first AS (SELECT v, row_number() OVER (ORDER BY v) AS r FROM m WHERE g = {LAST} QUALIFY row_number() OVER (ORDER BY v) <= 8), n AS (SELECT g, count(*) AS edges FROM c GROUP BY g), j AS (SELECT unnest(range(1, 9)) AS j) SELECT j::BIGINT AS vertices, n.g::BIGINT AS slide_id, edges FROM n, j WHERE (SELECT count(*) FROM first JOIN m ON m.v = first.v AND m.g = n.g WHERE r <= j) = (SELECT count(*) FROM first WHERE r <= j)",
+)
+
+
+def _undirected_windows(spark: SparkSession, sf: str) -> DataFrame:
+    """(share, k, edges) of undirected trusses over windows of the hash-clocked neighbour graph."""
+    knn, out = cut(streams.knn(spark, sf), "knn"), None
+    for share in (4, 2, 1):
+        window = knn.where(F.col("t") > 2_147_483_647 - 2_147_483_647 // share)
+        for k in (1, 2):
+            one = community.ktruss_undirected(window, k).agg(F.count("*").alias("edges")).select(F.lit(share).cast("long").alias("share"), F.lit(k).cast("long").alias("k"), "edges")
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _clocked_sql(share: int) -> str:
+    """Both directions of the edges of a window of the hash clock, keyed for peeling with kc = kf = k."""
+    t = "(src * 1000003 + dst * 998244353 + 777767777) % 2147483647"
+    window = f"SELECT src, dst FROM ({O.KNN}) WHERE {t} > 2147483647 - 2147483647 // {share}"
+    return f"SELECT DISTINCT {share} * 10 + k AS g, a AS src, b AS dst, k AS kc, k AS kf FROM (SELECT src AS a, dst AS b FROM ({window}) UNION SELECT dst, src FROM ({window})), (SELECT unnest([1, 2]) AS k)"
+
+
+UNDIRECTED_SQL = O.with_peel(" UNION ALL ".join(_clocked_sql(s) for s in (4, 2, 1)), "SELECT (a.g // 10)::BIGINT AS share, (a.g % 10)::BIGINT AS k, (SELECT count(*) FROM layers l WHERE l.g = a.g AND l.layer IS NULL AND l.src < l.dst) AS edges FROM (SELECT unnest([41, 42, 21, 22, 11, 12]) AS g) a")
+
+
+def _cost_terms(spark: SparkSession, sf: str) -> DataFrame:
+    terms = metrics.cost_terms(relay_window(spark, sf).select("src", "dst"), 1, 1)
+    return spark.createDataFrame([(k, v) for k, v in terms.items() if k != "wedges"], "term string, value long")
+
+
+COST_SQL = O.with_peel(
+    O.keyed(RELAY_SQL, 1, 1),
+    f", s AS ({O.supports('e0')}), p AS (SELECT DISTINCT least(src, dst) AS a, greatest(src, dst) AS b FROM e0) SELECT 'edges' AS term, count(*) AS value FROM e0 UNION ALL SELECT 'max_support', max(greatest(csup, fsup)) FROM s UNION ALL SELECT 'rounds', coalesce(max(layer), 0) FROM layers UNION ALL SELECT 'triangles', (SELECT count(*) FROM p x JOIN p y ON y.a = x.a AND y.b > x.b JOIN p z ON z.a = x.b AND z.b = y.b)",
+)
+
+
+def _layer_changes(spark: SparkSession, sf: str) -> DataFrame:
+    s = _step(spark, sf)
+    old = cut(layers.build(s["old"], 1, 1), "layers")
+    return metrics.layer_changes(old, layers.slide(old, s["expired"], s["entered"], 1, 1))
+
+
+LAYER_CHANGES_SQL = O.with_peel(
+    f"SELECT 0 AS g, src, dst, 1 AS kc, 1 AS kf FROM ({OLD_SQL}) UNION ALL SELECT 1, src, dst, 1, 1 FROM ({NEW_SQL})",
+    ", o AS (SELECT * FROM layers WHERE g = 0), n AS (SELECT * FROM layers WHERE g = 1) SELECT CASE WHEN o.src IS NULL THEN 'came' WHEN n.src IS NULL THEN 'went' WHEN coalesce(n.layer, 1000000) > coalesce(o.layer, 1000000) THEN 'rose' WHEN coalesce(n.layer, 1000000) < coalesce(o.layer, 1000000) THEN 'sank' ELSE 'stayed' END AS kind, count(*) AS edges FROM o FULL JOIN n ON n.src = o.src AND n.dst = o.dst GROUP BY ALL",
+)
+
+
+def _kmax_streams(spark: SparkSession, sf: str) -> DataFrame:
+    """Largest thresholds of pure trusses in a fifth of the relay stream and 600 arrivals of trade."""
+    out = None
+    for name, edges in (("relay", relay_window(spark, sf)), ("trade", trade_window(spark, sf, 600))):
+        one = bounds.kmax(edges).select(F.lit(name).alias("dataset"), "kc_max", "kf_max")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def _kmax_sql(edges: str, kc: int, kf: int) -> str:
+    c, f = (O.with_peel(O.grid(edges, *r), "SELECT g FROM layers WHERE layer IS NULL") for r in ((range(kc), range(1)), (range(1), range(kf))))
+    return f"(SELECT max(g // 100) FROM ({c}))::BIGINT AS kc_max, (SELECT max(g) FROM ({f}))::BIGINT AS kf_max"
 
-    return query
 
+def _replayed_bad(spark: SparkSession, sf: str) -> DataFrame:
+    """Arrivals with a null, kept apart from the stream: lines that came back have no time here."""
+    lines = spark.read.parquet(f"{sf}/lineitem.parquet")
+    t = F.when(F.col("l_returnflag") != "R", F.datediff("l_shipdate", F.lit("1970-01-01")))
+    good, bad = streams.to_arrivals(lines.withColumn("t_", t), "l_partkey", "l_suppkey", "t_")
+    return good.agg(F.count("*").alias("n")).withColumn("kind", F.lit("good")).unionByName(bad.agg(F.count("*").alias("n")).withColumn("kind", F.lit("bad")))
 
-def _life(spark: SparkSession, sf: str) -> tuple[DataFrame, int]:
-    at = _lines(spark, sf) // 20 * 20
-    return cut(windowing.snapshot(streams.trade(spark, sf), at, 200), "snapshot"), at
+
+def _life(spark: SparkSession, sf: str) -> tuple[DataFrame, dict]:
+    w = relay_slides(spark, sf)
+    return cut(windowing.snapshot(streams.relay(spark, sf), w["hi"] * w["beta"], w["tau"]), "snapshot"), w
+
+
+def _life_supports(spark: SparkSession, sf: str) -> DataFrame:
+    snapshot, w = _life(spark, sf)
+    return lifetime.predict(snapshot, w["hi"] * w["beta"], w["tau"], w["beta"], "long")
 
 
 def _life_candidates(spark: SparkSession, sf: str) -> DataFrame:
-    snapshot, at = _life(spark, sf)
-    return lifetime.candidates(lifetime.predict(snapshot, at, 200, 20, "long"), at // 20 + 3, 1, 1)
+    snapshot, w = _life(spark, sf)
+    return lifetime.candidates(lifetime.predict(snapshot, w["hi"] * w["beta"], w["tau"], w["beta"], "long"), w["hi"] + 2, 1, 1)
+
+
+def _life_read(spark: SparkSession, sf: str) -> DataFrame:
+    snapshot, w = _life(spark, sf)
+    return lifetime.at(lifetime.predict(snapshot, w["hi"] * w["beta"], w["tau"], w["beta"]), w["hi"] + 2)
 
 
 def _dataset_stats(spark: SparkSession, sf: str) -> DataFrame:
@@ -126,12 +275,12 @@ def _multi(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def _evolution(spark: SparkSession, sf: str) -> DataFrame:
-    return community.evolution(community.monitor(streams.relay(spark, sf), kc=1, kf=1, **relay_slides(spark, sf)))
+    return community.evolution(cut(community.monitor(streams.relay(spark, sf), kc=1, kf=1, method="layered", **relay_slides(spark, sf)), "found"))
 
 
 EVOLUTION_SQL = O.with_peel(
     SLIDES_SQL,
-    ", m AS (SELECT DISTINCT g, unnest([src, dst]) AS v FROM layers WHERE layer IS NULL) SELECT coalesce(a.g, b.g + 1)::BIGINT AS slide_id, coalesce(a.v, b.v) AS vertex, CASE WHEN b.v IS NULL THEN 'join' WHEN a.v IS NULL THEN 'leave' ELSE 'stay' END AS change FROM m a FULL JOIN m b ON b.g + 1 = a.g AND b.v = a.v WHERE coalesce(a.g, b.g + 1) <= 19",
+    ", m AS (SELECT DISTINCT g, unnest([src, dst]) AS v FROM layers WHERE layer IS NULL) SELECT coalesce(a.g, b.g + 1)::BIGINT AS slide_id, coalesce(a.v, b.v) AS vertex, CASE WHEN b.v IS NULL THEN 'join' WHEN a.v IS NULL THEN 'leave' ELSE 'stay' END AS change FROM m a FULL JOIN m b ON b.g + 1 = a.g AND b.v = a.v WHERE coalesce(a.g, b.g + 1) <= (SELECT max(g) FROM m)",
 )
 
 STATS_SQL = " UNION ALL ".join(
@@ -152,9 +301,11 @@ def table() -> dict[str, tuple[Query, str]]:
         "snapshot_ordinal": (relay_window, RELAY_SQL),
         "snapshot_time": (lambda s, d: windowing.snapshot(streams.relay(s, d, "time"), 1_706_400_000_000_000, 86_400_000_000), O.window("SELECT a.user_id AS src, b.user_id AS dst, epoch_us(b.ts) AS ord FROM events a JOIN events b ON b.event_id = a.event_id + 1 WHERE a.user_id != b.user_id", "1706400000000000", "86400000000")),
         "slides_assigned": (lambda s, d: windowing.assign(streams.relay(s, d), **relay_slides(s, d)), f"SELECT g AS slide_id, src, dst, t_last FROM ({SLIDES_SQL})"),
-        "slide_delta": (lambda s, d: windowing.delta(streams.trade(s, d), _lines(s, d) // 20 * 20, 200, 20), f"WITH o AS ({OLD_SQL}), n AS ({NEW_SQL}) SELECT 'entered' AS side, * FROM n ANTI JOIN o USING (src, dst) UNION ALL SELECT 'expired', * FROM o ANTI JOIN n USING (src, dst)"),
-        "tumbling_snapshot": (lambda s, d: windowing.assign(streams.trade(s, d), 500, 500, 3, 5), f"SELECT g AS slide_id, src, dst, t_last FROM ({O.slides(O.TRADE, '500', '500', '3', '5')})"),
-        "edge_refresh": (lambda s, d: streams.trade(s, d).where(F.col("ord") <= 1000).groupBy("src", "dst").agg(F.count("*").alias("arrivals"), F.max("t").alias("t_last")).where("arrivals > 1"), f"SELECT src, dst, count(*) AS arrivals, max(ord) AS t_last FROM ({O.TRADE}) WHERE ord <= 1000 GROUP BY src, dst HAVING count(*) > 1"),
+        "slide_delta": (lambda s, d: (lambda w: windowing.delta(streams.relay(s, d), w["hi"] * w["beta"], w["tau"], w["beta"]))(relay_slides(s, d)), f"WITH o AS ({OLD_SQL}), n AS ({NEW_SQL}) SELECT 'entered' AS side, * FROM n ANTI JOIN o USING (src, dst) UNION ALL SELECT 'expired', * FROM o ANTI JOIN n USING (src, dst)"),
+        "tumbling_snapshot": (lambda s, d: windowing.assign(streams.trade(s, d), 500, 500), f"SELECT (ord + 499) // 500 AS slide_id, src, dst, max(ord) AS t_last FROM ({O.TRADE}) GROUP BY ALL"),
+        "gapped_snapshot": (lambda s, d: windowing.assign(streams.trade(s, d), 300, 500), f"SELECT (ord + 499) // 500 AS slide_id, src, dst, max(ord) AS t_last FROM ({O.TRADE}) WHERE (ord + 499) // 500 * 500 - 300 < ord GROUP BY ALL"),
+        "slide_grid": (lambda s, d: (lambda w: windowing.slides(s, 1, w["hi"] * w["beta"], w["beta"]).withColumnRenamed("at", "position"))(relay_slides(s, d)), f"SELECT i AS slide_id, i * {BETA} AS position FROM (SELECT unnest(range(1, {LAST} + 1)) AS i)"),
+        "bad_arrivals": (_replayed_bad, "SELECT 'bad' AS kind, count(*) FILTER (l_returnflag = 'R' OR l_returnflag IS NULL) AS n FROM lineitem UNION ALL SELECT 'good', count(*) FILTER (l_returnflag != 'R' AND l_partkey != l_suppkey) FROM lineitem"),
         # graphs
         "neighbors_in_out": (lambda s, d: adjacency.neighbors(trade_window(s, d)).select("v", F.concat_ws(",", "in_n").alias("in_n"), F.concat_ws(",", "out_n").alias("out_n")), f"WITH e AS ({TRADE_SQL}) SELECT v, coalesce((SELECT string_agg(src::VARCHAR, ',' ORDER BY src) FROM e WHERE dst = v), '') AS in_n, coalesce((SELECT string_agg(dst::VARCHAR, ',' ORDER BY dst) FROM e WHERE src = v), '') AS out_n FROM (SELECT DISTINCT unnest([src, dst]) AS v FROM e)"),
         "degree_stats": (lambda s, d: adjacency.stats(relay_window(s, d)), f"WITH e AS ({RELAY_SQL}) SELECT n, m, round(2.0 * m / n, 6)::DOUBLE AS avg_degree FROM (SELECT count(*) AS m FROM e), (SELECT count(DISTINCT v) AS n FROM (SELECT unnest([src, dst]) AS v FROM e))"),
@@ -174,7 +325,7 @@ def table() -> dict[str, tuple[Query, str]]:
         "truss_relay_2_1": (lambda s, d: peel.truss(relay_window(s, d, 2), 2, 1), O.truss(O.keyed(O.window(O.RELAY, O.N_EVENTS, f"({_N} // 2)"), 2, 1))),
         "truss_cycle_only": (lambda s, d: peel.truss(relay_window(s, d), 1, 0), O.truss(O.keyed(RELAY_SQL, 1, 0))),
         "truss_flow_only": (lambda s, d: peel.truss(relay_window(s, d), 0, 1), O.truss(O.keyed(RELAY_SQL, 0, 1))),
-        "truss_all_slides": (lambda s, d: community.monitor(streams.relay(s, d), kc=1, kf=1, **relay_slides(s, d)), O.with_peel(SLIDES_SQL, "SELECT g AS slide_id, src, dst FROM layers WHERE layer IS NULL")),
+        "truss_all_slides": (lambda s, d: community.all_slides(streams.relay(s, d), kc=1, kf=1, **relay_slides(s, d)), O.with_peel(SLIDES_SQL, "SELECT g AS slide_id, src, dst FROM layers WHERE layer IS NULL")),
         "truss_multi_query": (_multi, O.with_peel(O.grid(TRADE6_SQL, range(4), range(4)), "SELECT g::BIGINT AS qid, src, dst FROM layers WHERE layer IS NULL")),
         "truss_handoff_2_1": (lambda s, d: peel.truss(handoff_window(s, d), 2, 1), O.truss(O.keyed(O.window(O.HANDOFF, f"(SELECT max(ord) FROM ({O.HANDOFF}))", "2000"), 2, 1))),
         "truss_knn_1_1": (lambda s, d: peel.truss(streams.knn(s, d), 1, 1), O.truss(O.keyed(O.KNN, 1, 1))),
@@ -196,13 +347,17 @@ def table() -> dict[str, tuple[Query, str]]:
         "region_closure": (lambda s, d: (lambda x: region.closure(x["new"], x["entered"], 1, 1))(_step(s, d)), O.closure(O.keyed(NEW_SQL), f"SELECT src, dst FROM ({NEW_SQL}) ANTI JOIN ({OLD_SQL}) o USING (src, dst)", 1, 1)),
         "region_update": (_region_update, O.truss(O.keyed(NEW_SQL, 1, 1))),
         # lifetimes
-        "lifetime_supports": (lambda s, d: lifetime.predict(*_life(s, d), 200, 20, "long"), O.with_supports(f"SELECT i AS g, src, dst, 0 AS kc, 0 AS kf FROM ({NEW_SQL}) JOIN (SELECT unnest(range({O.N_LINES} // 20, {O.N_LINES} // 20 + 10)) AS i) ON t_last > i * 20 - 200", "SELECT src, dst, g AS slide_id, csup, fsup FROM sup")),
-        "lifetime_candidates": (_life_candidates, O.with_supports(f"SELECT 0 AS g, src, dst, 0 AS kc, 0 AS kf FROM ({NEW_SQL}) WHERE t_last > ({O.N_LINES} // 20 + 3) * 20 - 200", "SELECT src, dst FROM sup WHERE csup >= 1 AND fsup >= 1")),
-        "lifetime_truss": (lambda s, d: peel.truss(_life_candidates(s, d), 1, 1), O.truss(f"SELECT 0 AS g, src, dst, 1 AS kc, 1 AS kf FROM ({NEW_SQL}) WHERE t_last > ({O.N_LINES} // 20 + 3) * 20 - 200")),
+        "lifetime_supports": (_life_supports, O.with_supports(f"SELECT i AS g, src, dst, 0 AS kc, 0 AS kf FROM ({NEW_SQL}) JOIN (SELECT unnest(range({LAST}, {LAST} + 8)) AS i) ON t_last > i * {BETA} - ({_N} // 5)", "SELECT src, dst, g AS slide_id, csup, fsup FROM sup")),
+        "lifetime_candidates": (_life_candidates, O.with_supports(f"SELECT 0 AS g, src, dst, 0 AS kc, 0 AS kf FROM ({NEW_SQL}) WHERE t_last > ({LAST} + 2) * {BETA} - ({_N} // 5)", "SELECT src, dst FROM sup WHERE csup >= 1 AND fsup >= 1")),
+        "lifetime_truss": (lambda s, d: peel.truss(_life_candidates(s, d), 1, 1), O.truss(f"SELECT 0 AS g, src, dst, 1 AS kc, 1 AS kf FROM ({NEW_SQL}) WHERE t_last > ({LAST} + 2) * {BETA} - ({_N} // 5)")),
+        "lifetime_read": (_life_read, O.with_supports(f"SELECT 0 AS g, src, dst, 0 AS kc, 0 AS kf FROM ({NEW_SQL}) WHERE t_last > ({LAST} + 2) * {BETA} - ({_N} // 5)", "SELECT src, dst, csup, fsup FROM sup")),
         # layers
         "layers_trade": (lambda s, d: layers.build(trade_window(s, d), 1, 1), O.with_peel(O.keyed(TRADE_SQL, 1, 1), _LAYERED)),
         "layers_relay": (lambda s, d: layers.build(relay_window(s, d), 1, 1), O.with_peel(O.keyed(RELAY_SQL, 1, 1), _LAYERED)),
         "layers_after_slide": (_layers_after, O.with_peel(O.keyed(NEW_SQL, 1, 1), _LAYERED)),
+        "layers_by_steps": (_layers_by_steps, O.with_peel(O.keyed(NEW_SQL, 1, 1), _LAYERED)),
+        "layers_remaining": (lambda s, d: layers.remaining(layers.build(relay_window(s, d), 1, 1), 3), O.with_peel(O.keyed(RELAY_SQL, 1, 1), "SELECT src, dst FROM layers WHERE layer IS NULL OR layer >= 3")),
+        "layer_changes": (_layer_changes, LAYER_CHANGES_SQL),
         "layer_histogram": (lambda s, d: layers.build(relay_window(s, d), 1, 1).groupBy("layer").agg(F.count("*").alias("edges")), O.with_peel(O.keyed(RELAY_SQL, 1, 1), "SELECT layer, count(*) AS edges FROM layers GROUP BY layer")),
         "layered_community": (lambda s, d: layers.community(_layers_after(s, d)), O.truss(O.keyed(NEW_SQL, 1, 1))),
         # baselines
@@ -215,21 +370,47 @@ def table() -> dict[str, tuple[Query, str]]:
  SELECT (SELECT max(k) FROM c) + 1, lo, hi FROM n WHERE t >= 2 AND (SELECT count(*) FROM n WHERE t < 2) > 0)), f AS (SELECT lo, hi FROM p WHERE k = (SELECT max(k) FROM p)), g AS (SELECT lo AS a, hi AS z FROM f UNION ALL SELECT hi, lo FROM f)
 SELECT lo, hi FROM f WHERE (SELECT count(*) FROM g x JOIN g y ON y.z = x.z WHERE x.a = f.lo AND y.a = f.hi) >= 2"""),
         # all methods, slide by slide
-        **{f"monitor_{name}": (_monitor(*how), O.with_peel(TRADE_SLIDES_SQL, "SELECT g AS slide_id, src, dst FROM layers WHERE layer IS NULL")) for name, how in (("full", ("full",)), ("bounds", ("full", "bounds")), ("region", ("full", "region")), ("lifetime", ("full", "lifetime")), ("all_options", ("full", "bounds", "region", "lifetime")), ("layered", ("layered",)), ("index", ("index",)))},
+        **{f"monitor_{name}": (_monitor(*how), O.with_peel(SLIDES_SQL, "SELECT g AS slide_id, src, dst FROM layers WHERE layer IS NULL")) for name, how in (("full", ("full",)), ("bounds", ("full", "bounds")), ("region", ("full", "region")), ("lifetime", ("full", "lifetime")), ("all_options", ("full", "bounds", "region", "lifetime")), ("layered", ("layered",)), ("index", ("index",)))},
+        **{f"monitor_multi_{name}": (_monitor_many(*how), O.with_peel(" UNION ALL ".join(f"SELECT {q} * 100000 + g AS g, src, dst, {c} AS kc, {f} AS kf FROM ({SLIDES_SQL})" for q, c, f in GRID), "SELECT (g % 100000)::BIGINT AS slide_id, (g // 100000)::BIGINT AS qid, src, dst FROM layers WHERE layer IS NULL")) for name, how in (("layered", ("layered",)), ("index", ("index",)), ("all_options", ("full", "bounds", "region", "lifetime")))},
+        # measures and experiments
+        "slide_measures": (_slide_measures, O.with_peel(SLIDES_SQL, f", b AS (SELECT unnest(range(1, {LAST} + 1)) AS i), h AS (SELECT g, src, dst FROM e0) SELECT i AS slide_id, (SELECT count(*) FROM ({O.RELAY}) WHERE ord > (i - 1) * {BETA} AND ord <= i * {BETA}) AS arrivals, (SELECT count(*) FROM h WHERE g = i) AS snapshot, (SELECT count(*) FROM h a ANTI JOIN (SELECT g + 1 AS g, src, dst FROM h) c USING (g, src, dst) WHERE g = i) AS entered, (SELECT count(*) FROM (SELECT g + 1 AS g, src, dst FROM h) a ANTI JOIN h c USING (g, src, dst) WHERE g = i) AS expired, (SELECT count(*) FROM layers l WHERE l.g = i AND layer IS NULL) AS community FROM b")),
+        "work_per_slide": (_work_per_slide, None),
+        "cost_terms": (_cost_terms, COST_SQL),
+        "dataset_limits": (_kmax_streams, f"SELECT 'relay' AS dataset, {_kmax_sql(RELAY_SQL, 6, 8)} UNION ALL SELECT 'trade', {_kmax_sql(TRADE6_SQL, 9, 15)}"),
+        **{f"{name}_{by}": (lambda s, d, n=name, h=how: _swept(s, d, SWEEPS[n], *h), _swept_sql(SWEEPS[name])) for name in SWEEPS for by, how in BY.items()},
+        "exp_query_vertices": (_query_vertices, QUERY_VERTICES_SQL),
+        "exp_undirected_windows": (_undirected_windows, UNDIRECTED_SQL),
+        "h_index_twice": (lambda s, d: bounds.h_bounds(trade_window(s, d), rounds=2).select("src", "dst", F.col("c_h").alias("h")), O.h_twice(O.keyed(TRADE_SQL))),
+        "truss_validity": (lambda s, d: _validity(s, d), "SELECT 'truss' AS what, true AS holds UNION ALL SELECT 'maximal', true UNION ALL SELECT 'smaller', false"),
         # the case study
         "community_evolution": (lambda s, d: _evolution(s, d), EVOLUTION_SQL),
+        "static_members": (lambda s, d: community.search(streams.relay(s, d).select("src", "dst").distinct(), [1], 2, 1), O.with_peel(O.keyed(f"SELECT DISTINCT src, dst FROM ({O.RELAY})", 2, 1), ", c AS (SELECT src, dst FROM layers WHERE layer IS NULL) SELECT * FROM c WHERE (SELECT count(*) FROM c WHERE src = 1 OR dst = 1) > 0")),
+        "evolution_2_1": (lambda s, d: _case_study(s, d), O.with_peel(O.slides(O.RELAY, f"({_N} // 3)", BETA, "1", LAST, 2, 1), "SELECT g AS slide_id, count(DISTINCT src) AS senders, count(*) AS edges FROM layers WHERE layer IS NULL GROUP BY g")),
         "community_joins_leaves": (lambda s, d: _evolution(s, d).groupBy("slide_id", "change").agg(F.count("*").alias("vertices")), f"SELECT slide_id, change, count(*) AS vertices FROM ({EVOLUTION_SQL}) GROUP BY ALL"),
         "role_profile": (lambda s, d: community.roles(peel.truss(trade_window(s, d), 0, 2)), O.with_peel(O.keyed(TRADE_SQL, 0, 2), ", c AS (SELECT src, dst FROM layers WHERE layer IS NULL) SELECT v, o AS out_deg, i AS in_deg, CASE WHEN o > i THEN 'hub' WHEN o < i THEN 'authority' ELSE 'balanced' END AS role FROM (SELECT v, sum(o)::BIGINT AS o, sum(i)::BIGINT AS i FROM (SELECT src AS v, 1 AS o, 0 AS i FROM c UNION ALL SELECT dst, 0, 1 FROM c) GROUP BY v)")),
-        # streaming replays
-        "stream_truss_replay": (lambda s, d: replay.truss_replay(s, d), O.with_peel(O.slides(O.RELAY, f"({_N} // 5)", f"({_N} // 4)", "1", "3", 1, 1), "SELECT g AS slide_id, src, dst FROM layers WHERE layer IS NULL")),
-        "stream_layers_replay": (lambda s, d: replay.truss_replay(s, d, method="layered"), O.with_peel(O.slides(O.RELAY, f"({_N} // 5)", f"({_N} // 4)", "1", "3", 1, 1), "SELECT g AS slide_id, src, dst FROM layers WHERE layer IS NULL")),
+        # streaming replays: every slide that a later arrival has completed
+        **{f"stream_{name}_replay": (lambda s, d, h=how: replay.truss_replay(s, d, *h), O.with_peel(O.slides(O.RELAY, f"({_N} // 5)", BETA, "1", f"(({O.N_EVENTS} - 1) // {BETA})", 1, 1), "SELECT g AS slide_id, src, dst FROM layers WHERE layer IS NULL")) for name, how in (("truss", ("full",)), ("layers", ("layered",)), ("options", ("full", ("region", "lifetime"))))},
     }
     return out | relops.table()
 
 
+def _validity(spark: SparkSession, sf: str) -> DataFrame:
+    snapshot = cut(relay_window(spark, sf).select("src", "dst"), "snapshot")
+    found = cut(peel.truss(snapshot, 1, 1), "truss")
+    one = found.orderBy("src", "dst").limit(1)
+    rows = [("truss", peel.is_truss(found, 1, 1)), ("maximal", peel.is_maximal(found, snapshot, 1, 1)), ("smaller", peel.is_maximal(found.exceptAll(one), snapshot, 1, 1) if not found.isEmpty() else False)]
+    return spark.createDataFrame(rows, "what string, holds boolean")
+
+
+def _case_study(spark: SparkSession, sf: str) -> DataFrame:
+    w = relay_slides(spark, sf, tau_share=3)
+    found = community.monitor(streams.relay(spark, sf), kc=2, kf=1, method="full", opts=("bounds", "region", "lifetime"), **w)
+    return found.groupBy("slide_id").agg(F.count_distinct("src").alias("senders"), F.count("*").alias("edges"))
+
+
 def queries() -> dict[str, Query]:
     return {name: q for name, (q, _) in table().items()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {name: sql for name, (_, sql) in table().items()}
+    return {name: sql for name, (_, sql) in table().items() if sql}

@@ -22,15 +22,15 @@ def as_files(arrivals: DataFrame, path: str, cuts: list[int]) -> DataFrame:
     return arrivals.sparkSession.readStream.schema(SCHEMA).option("maxFilesPerTrigger", 1).parquet(path)
 
 
-def truss_replay(spark: SparkSession, sf_dir: str, method: str = "full") -> DataFrame:
-    """(slide_id, src, dst) of slides 1 to 3 of the relay stream, a quarter of it a step, windows of a fifth, by a stream.
+def truss_replay(spark: SparkSession, sf_dir: str, method: str = "full", opts: tuple = ()) -> DataFrame:
+    """(slide_id, src, dst) of the whole relay stream, sent in four files: windows of a fifth, a twentieth a step.
 
-    A slide fires once an arrival has reached it, the third at the latest with the fourth file.
+    A slide fires once a later arrival has come, so that the last is the one before the newest arrival.
     """
     base = f"{shared_dir(spark)}/replay-{uuid.uuid4().hex}"
     n = spark.read.parquet(f"{sf_dir}/events.parquet").agg(F.max("event_id")).first()[0] + 1
-    stream = as_files(streams.relay(spark, sf_dir), f"{base}/in", [0, n // 4, n // 4 * 2, n // 4 * 3, n // 4 * 3 + n // 8])
-    query = start(stream, Config(tau=n // 5, beta=n // 4, kc=1, kf=1, method=method), f"{base}/state", f"{base}/out")
+    stream = as_files(streams.relay(spark, sf_dir), f"{base}/in", [0, n // 4, n // 2, n // 4 * 3, n])
+    query = start(stream, Config(tau=n // 5, beta=n // 20, kc=1, kf=1, method=method, opts=opts), f"{base}/state", f"{base}/out")
     query.awaitTermination()
     out = T.StructType([*SCHEMA.fields[:2], T.StructField("slide_id", T.LongType())])
-    return spark.read.schema(out).parquet(f"{base}/out/community").where("slide_id BETWEEN 1 AND 3").select("slide_id", "src", "dst")
+    return spark.read.schema(out).parquet(f"{base}/out/community").select("slide_id", "src", "dst")
