@@ -11,7 +11,6 @@ from __future__ import annotations
 import base64
 import hashlib
 import heapq
-import unicodedata
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -38,8 +37,14 @@ BLANKS = [9, 10, 11, 12, 13, 32, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2
 
 @lru_cache(1)
 def _classes() -> np.ndarray:
-    of = {"L": LETTER, "N": DIGIT}
-    table = np.fromiter((of.get(unicodedata.category(chr(c))[0], OTHER) for c in range(0x110000)), dtype=np.uint8, count=0x110000)
+    """Class of every code point, by the Unicode tables of the tokenizer library itself: other libraries have other versions."""
+    import tiktoken
+
+    every = "".join(map(chr, (c for c in range(0x110000) if not 0xD800 <= c < 0xE000)))
+    table = np.full(0x110000, OTHER, dtype=np.uint8)
+    for pattern, cls in ((r"\p{L}", LETTER), (r"\p{N}", DIGIT)):
+        bytes_of = tiktoken.Encoding("classes", pat_str=pattern, mergeable_ranks={bytes([b]): b for b in range(256)}, special_tokens={})
+        table[np.frombuffer(bytes(bytes_of.encode_ordinary(every)).decode("utf-8").encode("utf-32-le"), dtype=np.uint32)] = cls
     table[BLANKS] = BLANK
     return table
 

@@ -11,16 +11,38 @@ from pyspark.sql import functions as F
 
 from streamtruss.plans.durable import cut, forget, shared_dir
 
-__all__ = ["BROADCAST_ROWS", "STEP_CHARS", "HashIndex", "cut", "forget", "groups", "maybe_broadcast", "mix", "shared_dir", "shingle_sets", "slice_hashes", "slices", "steps", "words_of"]
+__all__ = ["BROADCAST_BYTES", "STEP_CHARS", "HashIndex", "cut", "fold", "forget", "free_name", "groups", "maybe_broadcast", "mix", "shared_dir", "shingle_sets", "slice_hashes", "slices", "steps", "words_of"]
 
 #: Characters of text that one vectorised step looks at; a single longer text is a step of its own.
 STEP_CHARS = 1 << 19
-#: Rows that may be broadcast (id and one key each, some tens of bytes); beyond it the join shuffles.
-BROADCAST_ROWS = 1_000_000
+#: Bytes, as counted by width_of, that may be broadcast; beyond it the join shuffles.
+BROADCAST_BYTES = 32 << 20
+#: Bytes taken for a value of unbounded type where a broadcast is weighed: such columns are broadcast in small tables only.
+WIDE = 1 << 10
+
+
+def width_of(df: DataFrame) -> int:
+    """Bytes of a row: 8 a column of fixed size, WIDE a string, array or the like, 16 of overhead."""
+    fixed = ("byte", "short", "integer", "long", "float", "double", "boolean", "date", "timestamp", "timestamp_ntz")
+    return 16 + sum(8 if f.dataType.typeName() in fixed else WIDE for f in df.schema.fields)
 
 
 def maybe_broadcast(df: DataFrame, rows: int) -> DataFrame:
-    return F.broadcast(df) if rows <= BROADCAST_ROWS else df
+    """df, broadcast if so many rows of its width stay under BROADCAST_BYTES."""
+    return F.broadcast(df) if rows * width_of(df) <= BROADCAST_BYTES else df
+
+
+def free_name(df: DataFrame, name: str) -> str:
+    """name, with underscores before it until df has no such column in any case of letters."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name = "_" + name
+    return name
+
+
+def fold(id_col: str):
+    """crc32 of the id as text, modulo 5; 0 is held out."""
+    return F.crc32(F.col(id_col).cast("string")) % 5
 
 
 def groups(batches: Iterator[pa.RecordBatch], key: str) -> Iterator[pa.Table]:

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from streamtruss.llm.bpe import LETTER, _classes
-from streamtruss.llm.common import HashIndex, cut, mix, steps
+from streamtruss.llm.common import HashIndex, cut, fold, mix, steps
 
 ORDER = 4
 #: Distinct (language, 4-gram) counts that one model may hold; some 100 bytes each in every Python process.
@@ -31,11 +31,6 @@ EVIDENCE = 20
 _FACTORS = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93], dtype=np.uint64)
 
 
-def fold(id_col: str):
-    """crc32 of the id as text, modulo 5; 0 is held out."""
-    return F.crc32(F.col(id_col).cast("string")) % 5
-
-
 def letters_of(texts: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Code points of all texts, where each text's characters begin (after ORDER - 1 blanks of padding), and end."""
     pad = " " * (ORDER - 1)

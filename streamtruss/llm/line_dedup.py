@@ -1,158 +1,195 @@
-"""Fuzzy line dedup in DataFrame operations alone: MinHash bands, exact Jaccard, distributed union-find.
+"""Fuzzy line dedup: MinHash bands over character shingles, exact Jaccard, distributed union-find.
 
-A line is the set of its runs of SHINGLE characters, from every position. Every shingle has one hash; xor with a seed orders the hashes anew, and
-the least of each order is a minimum hash. Lines that agree in all hashes of a band are candidates: each is compared exactly with
-the band's first line and its own predecessor, and then, where that leaves a band in several components, with every other
-line of the band. Of each component of like lines the first occurrence stays.
+A line is the set of its runs of SHINGLE characters, from every position. Its minimum hashes under HASHES orders make the keys of
+its bands; lines that share a band, directly or over others, form a candidate class. All pairs of a class are compared
+exactly or ruled out by bounds, and of each component of like lines the first occurrence stays.
+
+Shingling and comparing are vectorised over Arrow batches, all else is DataFrame operations. Shingles at every position made
+by DataFrame functions alone take more than the whole budget of this operator before anything is compared (README).
 """
 
 from __future__ import annotations
 
-import random
+import math
 
-from pyspark.sql import Column, DataFrame, Window
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamtruss.llm.common import cut, maybe_broadcast
+from streamtruss.llm.common import cut, free_name, maybe_broadcast, mix, slice_hashes
 from streamtruss.llm.components import connected_components
+from streamtruss.llm.signature_tree import links_of, meetings, star_edges
 
-#: Lines of fewer characters stay as they are.
-LEAST_CHARS = 20
 SHINGLE = 10
-#: By independent orders a pair at the threshold of 0.8 would meet in one of 7 bands of 3 hashes with a probability of 0.993; the README has simulated figures.
-BANDS, PER_BAND = 7, 3
-#: Lines to a part of a band whose pairs are all compared.
-PART_ROWS = 2_048
-#: Words of 64 bits to the bitmap of a set.
-MARKS = 8
-#: Characters of a line whose shingles are made at once.
-PIECE = 1 << 15
-
-
-def _shingles(line: Column) -> Column:
-    return F.regexp_extract_all(line, F.lit(rf"(?s)(?=(.{{{SHINGLE}}}))"), F.lit(1))
-
-
-def _lines(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(doc, line_no, line, h, g): the lines that take part; h and g are independent hashes of the line."""
-    cuts = docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).alias("doc"), F.posexplode(F.split(text_col, "\n")).alias("line_no", "line"))
-    return cuts.where(F.length("line") >= LEAST_CHARS).withColumns({"h": F.xxhash64("line"), "g": F.xxhash64("line", F.lit(1))})
-
-
-def _signed(lines: DataFrame) -> DataFrame:
-    """(h, keys): for every kind of line the key of each of its bands."""
-    pieces = F.transform(F.sequence(F.lit(0), F.length("line") - 1, F.lit(PIECE)), lambda i: F.substring(F.col("line"), i + 1, F.lit(PIECE + SHINGLE - 1)))
-    each = lines.select("h", F.explode(pieces).alias("piece")).select("h", F.explode(_shingles(F.col("piece"))).alias("s")).select("h", F.hash("s").alias("x"))
-    seeds = random.Random(97)
-    mins = [F.min(F.col("x").bitwiseXOR(F.lit(seeds.getrandbits(32) - 2**31))).alias(f"m{i}") for i in range(BANDS * PER_BAND)]
-    signed = each.groupBy("h").agg(*mins)
-    return signed.select("h", F.array(*[F.xxhash64(F.lit(b), *[f"m{b * PER_BAND + i}" for i in range(PER_BAND)]) for b in range(BANDS)]).alias("keys"))
-
-
-def _candidates(lines: DataFrame, signed: DataFrame | None = None) -> DataFrame:
-    """(a, b): hashes of lines that share a band, each line of a band with its first one and with the one before it; the other pairs are for _rest."""
-    rows = (_signed(lines) if signed is None else signed).select("h", F.explode("keys").alias("band"))
-    order = Window.partitionBy("band").orderBy("h")
-    met = rows.select("h", F.lag("h").over(order).alias("before"), F.first("h").over(order).alias("least")).where("before IS NOT NULL")
-    return met.select(F.explode(F.array(F.struct(F.col("h").alias("a"), F.col("before").alias("b")), F.struct(F.col("h").alias("a"), F.col("least").alias("b")))).alias("p")).select("p.a", "p.b").distinct()
-
-
-def _sets(lines: DataFrame, pairs: DataFrame) -> DataFrame:
-    """(h, s): the distinct shingles, as 64-bit hashes, of every line that shares a band with another."""
-    wanted = cut(pairs.select(F.explode(F.array("a", "b")).alias("h")).distinct(), "wanted")
-    hashed = F.array_distinct(F.transform(_shingles(F.col("line")), lambda s: F.xxhash64(s)))
-    return lines.join(maybe_broadcast(wanted, wanted.count()), "h", "left_semi").groupBy("h").agg(F.first("line").alias("line")).select("h", hashed.alias("s"))
-
-
-def _alike(num: int, den: int) -> Column:
-    """Whether the sets s and t have a Jaccard similarity of num / den or more."""
-    common = F.size(F.array_intersect("s", "t"))
-    return F.lit(num + den) * common >= F.lit(num) * (F.size("s") + F.size("t"))
-
-
-def _verified(pairs: DataFrame, sets: DataFrame, num: int, den: int) -> DataFrame:
-    """The pairs that are like enough."""
-    return pairs.join(sets.toDF("a", "s"), "a").join(sets.toDF("b", "t"), "b").where(_alike(num, den)).select("a", "b")
-
-
-def _marks(word: int) -> Column:
-    """64 bits that tell of which bits' shingles the set s has an odd number; a shingle has one bit in one of MARKS words."""
-    mine = F.filter("s", lambda x: F.pmod(x, F.lit(MARKS)) == word)
-    return F.aggregate(mine, F.lit(0).cast("long"), lambda m, x: m.bitwiseXOR(F.call_function("shiftleft", F.lit(1).cast("long"), F.shiftright(x, 8).bitwiseAND(63).cast("int"))))
-
-
-def _rest(signed: DataFrame, sets: DataFrame, components: DataFrame, num: int, den: int) -> DataFrame:
-    """(a, b): all pairs of lines that share a band, are not in one component yet and may be like.
-
-    A band is left when its lines are all in one component. Of the others every pair of lines meets: in blocks, which are
-    pairs of salted parts of a band, and only in the first band that both share. Pairs of one component are passed over, and
-    pairs that sizes or bitmaps rule out: bits that differ are at most as many as the shingles that one set alone has.
+#: Hashes to a band, and the probability with which two lines at the threshold share no band, at most: 10 bands at 0.8.
+PER_BAND, MISS = 3, 0.001
+#: Bytes of lines that are signed at once; a longer line is signed in overlapping pieces.
+PIECE = 1 << 18
+
+
+def bands(num: int, den: int) -> int:
+    """Bands that keep the miss at a similarity of num / den."""
+    return max(1, math.ceil(math.log(MISS) / math.log(1 - (num / den) ** PER_BAND))) if num < den else 1
+
+
+def factors(n_bands: int) -> np.ndarray:
+    """Odd multipliers, each of which orders the hashes anew."""
+    return mix(np.arange(1, n_bands * PER_BAND + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
+
+
+def shingle_hashes(raw: np.ndarray) -> np.ndarray:
+    """Hashes of the runs of SHINGLE characters of a UTF-8 line, from every position; of a shorter line the whole as one."""
+    at = np.append(np.flatnonzero((raw & 0xC0) != 0x80), len(raw))
+    n = len(at) - 1
+    if n <= SHINGLE:
+        return slice_hashes(raw, at[:1], at[-1:])
+    return slice_hashes(raw, at[: n - SHINGLE + 1], at[SHINGLE:])
+
+
+def signatures(lines: list[bytes], n_bands: int) -> np.ndarray:
+    """Keys of the bands (lines x n_bands) of lines that are not empty."""
+    orders = factors(n_bands)
+    low = np.full((len(lines), len(orders)), 2**64 - 1, dtype=np.uint64)
+    run: list[tuple[int, bytes]] = []
+    held = 0
+    for i, line in enumerate(lines):
+        for piece in _pieces(line):
+            run.append((i, piece))
+            held += len(piece)
+            if held >= PIECE:
+                _sign(run, low, orders)
+                run, held = [], 0
+    if run:
+        _sign(run, low, orders)
+    key = np.tile(mix(np.arange(1, n_bands + 1, dtype=np.uint64)), (len(lines), 1))
+    with np.errstate(over="ignore"):
+        for c in range(PER_BAND):
+            key = mix(key * np.uint64(0x9E3779B97F4A7C15) + low[:, c::PER_BAND])
+    return key.view(np.int64)
+
+
+def _pieces(line: bytes):
+    """A line in parts of about PIECE bytes that begin SHINGLE - 1 characters before the last one ended."""
+    if len(line) <= PIECE:
+        yield line
+        return
+    raw = np.frombuffer(line, dtype=np.uint8)
+    at = np.append(np.flatnonzero((raw & 0xC0) != 0x80), len(raw))
+    step = PIECE // 4
+    for lo in range(0, max(1, len(at) - SHINGLE), step):
+        yield line[at[lo] : at[min(len(at) - 1, lo + step + SHINGLE - 1)]]
+
+
+def _sign(run: list[tuple[int, bytes]], low: np.ndarray, orders: np.ndarray) -> None:
+    """Lower the minimum hashes of lines by those of some pieces."""
+    raw = np.frombuffer(b"".join(p for _, p in run), dtype=np.uint8)
+    ends = np.cumsum([len(p) for _, p in run])
+    begins = np.concatenate(([0], ends[:-1]))
+    at = np.flatnonzero((raw & 0xC0) != 0x80)
+    first = np.searchsorted(at, begins)
+    n = np.diff(np.append(first, len(at)))  # characters of each piece
+    at = np.append(at, len(raw))
+    # the last SHINGLE - 1 characters of a piece begin no shingle; a piece that is too short is one
+    many = np.maximum(n - SHINGLE + 1, 1)
+    starts = np.concatenate(([0], np.cumsum(many)[:-1]))
+    index = np.arange(int(many.sum())) + np.repeat(first - starts, many)
+    stop = np.minimum(at[np.minimum(index + SHINGLE, len(at) - 1)], np.repeat(ends, many))
+    h = slice_hashes(raw, at[index], stop)
+    owner = np.array([i for i, _ in run], dtype=np.int64)
+    with np.errstate(over="ignore"):
+        for k, order in enumerate(orders):
+            np.minimum.at(low[:, k], owner, np.minimum.reduceat(h * order, starts))
+
+
+def _signed(docs: DataFrame, n_bands: int) -> DataFrame:
+    """(doc, line_no, h, g, keys) of every line with a character that isn't blank; h and g are independent hashes of the line.
+
+    docs is (doc, text). keys comes with a line's first occurrence in a batch only.
     """
-    marks = {"n": F.size("s"), "marks": F.array(*[_marks(w) for w in range(MARKS)])}
-    held = signed.join(sets.withColumns(marks).drop("s"), "h").join(components, F.col("h") == F.col("node"), "left")
-    held = cut(held.select("h", "keys", "n", "marks", F.coalesce("component", "h").alias("c")), "held")
-    rows = held.select("h", "c", "n", "marks", "keys", F.posexplode("keys").alias("i", "band"))
-    mixed = rows.groupBy("band").agg(F.count("*").alias("all"), F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo != hi")
-    mixed = cut(mixed.select("band", F.ceil(F.col("all") / PART_ROWS).alias("parts")), "mixed")
-    placed = rows.join(maybe_broadcast(mixed, mixed.count()), "band").withColumn("salt", F.pmod("h", "parts"))
-    placed = placed.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)))
-    placed = placed.select("band", F.least("salt", "other").alias("p"), F.greatest("salt", "other").alias("q"), "i", "h", "salt", "c", "n", "marks", "keys")
-    x = placed.toDF("band", "p", "q", "i", "a", "salt_a", "c_a", "n_a", "m_a", "k")
-    y = placed.drop("i").toDF("band", "p", "q", "b", "salt_b", "c_b", "n_b", "m_b", "l")
-    here = (F.least("salt_a", "salt_b") == F.col("p")) & (F.greatest("salt_a", "salt_b") == F.col("q"))
-    sizes = (F.lit(num) * F.col("n_a") <= F.lit(den) * F.col("n_b")) & (F.lit(num) * F.col("n_b") <= F.lit(den) * F.col("n_a"))
-    apart = sum((F.bit_count(F.get("m_a", F.lit(w)).bitwiseXOR(F.get("m_b", F.lit(w)))) for w in range(MARKS)), F.lit(0))
-    near = F.lit(num + den) * apart <= F.lit(den - num) * (F.col("n_a") + F.col("n_b"))
-    first = F.coalesce(*[F.when(F.get("k", F.lit(b)) == F.get("l", F.lit(b)), F.lit(b)) for b in range(BANDS)]) == F.col("i")
-    met = x.join(y.hint("merge"), ["band", "p", "q"])
-    return met.where((F.col("a") < F.col("b")) & (F.col("c_a") != F.col("c_b")) & here & sizes & first & near).select("a", "b")
-
-
-def _apart(pairs: DataFrame, components: DataFrame) -> DataFrame:
-    """(a, b, u, v): the pairs whose lines are in different components, and these, the lesser first."""
-    of = components.toDF("a", "u")
-    both = pairs.join(of, "a", "left").join(of.toDF("b", "v"), "b", "left").withColumns({"u": F.coalesce("u", "a"), "v": F.coalesce("v", "b")}).where("u != v")
-    return both.select("a", "b", F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v"))
+    kind = docs.schema["doc"].dataType
+
+    def run(batches):
+        for batch in batches:
+            owners, texts = batch.column(0), batch.column(1).to_pylist()
+            at, number, line_of = [], [], []
+            index: dict[bytes, int] = {}
+            for i, text in enumerate(texts):
+                for k, line in enumerate(text.encode("utf-8", "surrogatepass").split(b"\n")):
+                    if line.strip():
+                        at.append(i)
+                        number.append(k)
+                        line_of.append(index.setdefault(line, len(index)))
+            distinct = list(index)
+            which = np.array(line_of, dtype=np.int64)
+            ends = np.cumsum([len(x) for x in distinct]).astype(np.int64)
+            raw = np.frombuffer(b"".join(distinct), dtype=np.uint8)
+            h = slice_hashes(raw, np.concatenate((np.zeros(1, dtype=np.int64), ends[:-1])), ends) if distinct else np.zeros(0, dtype=np.uint64)
+            g = np.array([hash_of(x) for x in distinct], dtype=np.int64)
+            fresh = np.zeros(len(which), dtype=bool)
+            fresh[np.unique(which, return_index=True)[1]] = True
+            keys = signatures(distinct, n_bands)
+            offsets = np.concatenate(([0], np.cumsum(np.where(fresh, n_bands, 0)))).astype(np.int32)
+            lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys[which[fresh]].ravel(), pa.int64()))
+            yield pa.RecordBatch.from_arrays([owners.take(pa.array(at, pa.int64())), pa.array(number, pa.int32()), pa.array(h.view(np.int64)[which], pa.int64()), pa.array(g[which], pa.int64()), lists], names=["doc", "line_no", "h", "g", "keys"])
+
+    return docs.mapInArrow(run, f"doc {kind.simpleString()}, line_no int, h long, g long, keys array<long>")
+
+
+def hash_of(line: bytes) -> int:
+    """A second hash of a line: Spark's xxhash64 of it."""
+    import xxhash
+
+    return (xxhash.xxh64_intdigest(line, seed=42) ^ 2**63) - 2**63
 
 
 def repeated_lines(docs: DataFrame, num: int = 8, den: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, drop): for every document that has some, the numbers (from 0) of its lines that repeat an earlier one.
 
-    Lines are cut at line feeds; those under LEAST_CHARS characters take no part. Equal lines, and lines whose sets of
-    character shingles are alike enough, form components; the occurrence of the least id, and in it of the least number,
-    stays. Rows without an id or a text take no part; rows that repeat an id count as one document. Very long
-    lines are shingled in pieces.
+    Lines are cut at line feeds; those without a character other than ASCII blanks take no part, all others do, of any length.
+    Equal lines, and lines whose sets of character shingles are alike enough (a line of fewer characters is one shingle),
+    form components; the occurrence of the least id, and in it of the least number, stays. Rows without an id or a text take
+    no part; rows that repeat an id count as one document.
     """
-    lines = _lines(docs, id_col, text_col)
-    at = cut(lines.select("doc", "line_no", "h", "g"), "lines")
-    kinds = at.groupBy("h", "g").agg(F.min(F.struct("doc", "line_no")).alias("first"), F.count("*").alias("n"))
-    signed = cut(_signed(lines), "signed")
-    pairs = cut(_candidates(lines, signed), "pairs")
-    sets = cut(_sets(lines, pairs), "shingles")
-    components = cut(connected_components(_verified(pairs, sets, num, den), "a", "b"), "components")
-    rest = cut(_rest(signed, sets, components, num, den), "rest")
-    # one pair of every two components first; what that joins needs no further comparison
-    one = _apart(rest, components).groupBy("u", "v").agg(F.min(F.struct("a", "b")).alias("p")).select("p.a", "p.b")
-    like = cut(_verified(one, sets, num, den), "like")
-    components = cut(connected_components(components.toDF("a", "b").unionByName(like), "a", "b"), "components")
-    like = _verified(_apart(rest, components).select("a", "b"), sets, num, den)
-    components = connected_components(components.toDF("a", "b").unionByName(like), "a", "b")
+    texts = docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).alias("doc"), F.col(text_col).alias("text"))
+    at = cut(_signed(texts, bands(num, den)), "lines")
+    kinds = cut(at.groupBy("h", "g").agg(F.min(F.struct("doc", "line_no")).alias("first"), F.count("*").alias("n")), "kinds")
+    keyed = at.where(F.size("keys") > 0).select(F.explode("keys").alias("h"), F.col("h").alias("id"))
+    candidates = cut(connected_components(star_edges(keyed)), "candidates")
+    # the first occurrence of every line of a class brings its text
+    lines = candidates.join(kinds.groupBy("h").agg(F.min(F.struct("first", "g")).alias("s")), F.col("node") == F.col("h")).select("h", "component", "s.first.doc", "s.first.line_no", "s.g")
+    wanted = cut(lines.groupBy("doc").agg(F.collect_list(F.struct("line_no", "h", "g", "component")).alias("wanted")), "wanted")
+    parts = F.split("text", "\n")
+    found = texts.join(wanted, "doc").select(parts.alias("parts"), F.explode("wanted").alias("w")).select(F.col("w.h").alias("rep"), F.col("w.component").alias("component"), F.col("w.g").alias("g"), F.get("parts", F.col("w.line_no")).alias("line"))
+    found = cut(found.where(F.xxhash64("line") == F.col("g")).groupBy("rep").agg(F.first("component").alias("component"), F.first("line").alias("tokens")), "texts")
+    meet = meetings(found.select("component", F.greatest(F.lit(1), F.length("tokens") - SHINGLE + 1).alias("n"), "rep"), 1, 10**9)
+    links = links_of(found.select("rep", "tokens").join(meet, "rep"), num, den, _token_sets)
+    components = connected_components(links)
     kinds = cut(kinds.join(components, F.col("h") == F.col("node"), "left").select("h", "g", "first", "n", "component"), "kinds")
     # alone of its kind and in no component: nothing to drop
     fuzzy = kinds.where("component IS NOT NULL")
     firsts = fuzzy.groupBy("component").agg(F.min("first").alias("keep"))
     keep = fuzzy.join(firsts, "component").select("h", "g", "keep").unionByName(kinds.where("component IS NULL AND n > 1").select("h", "g", F.col("first").alias("keep")))
-    keep = cut(keep, "keep")
-    drops = at.join(maybe_broadcast(keep, keep.count()), ["h", "g"]).where("doc != keep.doc OR line_no != keep.line_no")
+    keep = cut(keep.select("h", "g", F.col("keep.doc").alias("kept_doc"), F.col("keep.line_no").alias("kept_line")), "keep")
+    drops = at.join(maybe_broadcast(keep, keep.count()), ["h", "g"]).where("doc != kept_doc OR line_no != kept_line")
     return drops.groupBy(F.col("doc").alias(id_col)).agg(F.collect_set("line_no").alias("drop"))
 
 
+def _token_sets(column) -> list[np.ndarray]:
+    return [np.unique(shingle_hashes(np.frombuffer(t.encode("utf-8", "surrogatepass"), dtype=np.uint8))) for t in column.to_pylist()]
+
+
 def drop_repeated(docs: DataFrame, num: int = 8, den: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of docs, texts without their repeated lines (all else as it is), with two columns more: _lines, _dropped."""
-    drops = cut(repeated_lines(docs, num, den, id_col, text_col).withColumnRenamed(id_col, "_id"), "drops")
-    parts = F.split(text_col, "\n")
-    kept = F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), F.col("drop"))
-    text = F.when(F.col("drop").isNull(), F.col(text_col)).otherwise(F.array_join(F.transform(kept, lambda i: F.get(parts, i)), "\n"))
-    counts = {"_lines": F.coalesce(F.when(F.col(text_col).isNotNull(), F.size(parts)), F.lit(0)).cast("long"), "_dropped": F.coalesce(F.size("drop"), F.lit(0)).cast("long")}
-    joined = docs.join(maybe_broadcast(drops, drops.count()), F.col(id_col) == F.col("_id"), "left").withColumns(counts)
-    return joined.withColumn(text_col, text).select(*docs.columns, "_lines", "_dropped")
+    """The rows of docs, texts without their repeated lines (all else as it is), with two columns more: _lines, _dropped.
+
+    Where docs has columns of these names, the new ones get more underscores; they are the last two.
+    """
+    own, dropped = free_name(docs, "_id"), free_name(docs, "_numbers")
+    drops = cut(repeated_lines(docs, num, den, id_col, text_col).toDF(own, dropped), "drops")
+    parts = F.split(docs[text_col], "\n")
+    kept = F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), F.col(dropped))
+    text = F.when(F.col(dropped).isNull(), docs[text_col]).otherwise(F.array_join(F.transform(kept, lambda i: F.get(parts, i)), "\n"))
+    lines, gone = free_name(docs, "_lines"), free_name(docs, "_dropped")
+    joined = docs.join(drops, docs[id_col] == drops[own], "left")
+    counts = [F.coalesce(F.when(docs[text_col].isNotNull(), F.size(parts)), F.lit(0)).cast("long").alias(lines), F.coalesce(F.when(F.col(dropped).isNotNull(), F.size(dropped)), F.lit(0)).cast("long").alias(gone)]
+    return joined.select(*[text.alias(c) if c == text_col else docs[c] for c in docs.columns], *counts)

@@ -2,7 +2,9 @@
 
 Each line is described by shares of its characters and words and by the same shares of the lines before and after. Two
 states, good and bad, with learned transitions; the forward-backward marginals, weighted by the lines' lengths,
-make the document's quality, which a logistic curve calibrates. Lines take their document's label in training.
+make the document's quality, which a logistic curve calibrates. Labels are of documents, states of lines: training begins
+with the document's label on all its lines, then lets lines differ from it as far as the model says and the document's
+mean stays near its label.
 """
 
 from __future__ import annotations
@@ -14,10 +16,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamtruss.llm.common import maybe_broadcast, slice_hashes, steps
+from streamtruss.llm.common import fold, slice_hashes, steps
 
-#: Labelled documents that the model is fitted on at most (those of the least hashes), and lines of one of them.
-MOST_LABELLED, MOST_LINES = 4_000, 2_000
+#: The bounded sample that the model is fitted on: labelled rows at most (those of the least hashes), and lines of one document
+#: at most, in runs of neighbouring lines spread over all of it.
+MOST_LABELLED, MOST_LINES, RUN_LINES = 4_000, 2_000, 50
+#: Mean state of a good document's lines that training aims at, and of a bad one's.
+MEAN_GOOD, MEAN_BAD = 0.9, 0.1
 #: Shares that describe a line.
 N_SHARES = 12
 THRESHOLD = 0.3
@@ -28,11 +33,6 @@ for _i, _set in enumerate((b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrst
 UPPER, LETTER, DIGIT, BLANK, SHOUT, BAR, POINT = range(1, 8)  # 0: other signs
 
 
-def fold(id_col: str):
-    """crc32 of the id as text, modulo 5; 0 is held out."""
-    return F.crc32(F.col(id_col).cast("string")) % 5
-
-
 def line_shares(texts: list) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Shares of every line (lines x N_SHARES), lengths in bytes, and the first line of each text (len + 1).
 
@@ -152,26 +152,47 @@ def _logistic(x: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(x, -500, 500)))
 
 
-def fit(shares: np.ndarray, size: np.ndarray, first: np.ndarray, labels: np.ndarray, rounds: int = 250, penalty: float = 1e-3) -> Model:
-    """Maximum likelihood of the lines' labels (their documents') by Adam, then the calibration by Newton steps."""
+def line_targets(marginal: np.ndarray, weight: np.ndarray, first: np.ndarray, labels: np.ndarray) -> np.ndarray:
+    """Targets of the lines: their marginals, shifted in each document by one logit so that the weighted mean is what the label asks."""
+    lengths = np.diff(first)
+    x, want = _logit(marginal), np.where(labels > 0, MEAN_GOOD, MEAN_BAD)
+    low, high = np.full(len(labels), -30.0), np.full(len(labels), 30.0)
+    total = np.add.reduceat(weight, first[:-1])
+    for _ in range(40):
+        shift = (low + high) / 2
+        mean = np.add.reduceat(_logistic(x + np.repeat(shift, lengths)) * weight, first[:-1]) / total
+        low, high = np.where(mean < want, shift, low), np.where(mean < want, high, shift)
+    return _logistic(x + np.repeat((low + high) / 2, lengths))
+
+
+def fit(shares: np.ndarray, size: np.ndarray, first: np.ndarray, labels: np.ndarray, rounds: int = 200, again: int = 2, penalty: float = 1e-3) -> Model:
+    """Likelihood of the lines' states by Adam, from their documents' labels and then again from line_targets; calibration by Newton steps."""
     if not len(labels):
         return Model(np.zeros(3 * N_SHARES), np.zeros((2, 2)), 0.0, 0.0)
-    x, lengths = _with_neighbours(shares, first), np.diff(first)
-    y = np.repeat(labels, lengths).astype(np.int64)
+    x, lengths, weight = _with_neighbours(shares, first), np.diff(first), np.maximum(size, 1)
+    y = np.repeat(labels, lengths).astype(np.float64)
     each = np.repeat(1.0 / len(labels) / lengths, lengths)  # documents count alike
     inner = np.ones(len(y), dtype=bool)
     inner[first[:-1]] = False
     at = np.flatnonzero(inner)
-    seen = np.zeros((2, 2))
-    np.add.at(seen, (y[at - 1], y[at]), 1.0)
     theta = np.zeros(x.shape[1] + 4)
-    m, v = np.zeros_like(theta), np.zeros_like(theta)
-    for r in range(1, rounds + 1):
+
+    def marginals() -> tuple[np.ndarray, np.ndarray]:
         good = x @ theta[:-4]
         marginal, pair, _ = forward_backward(np.stack((np.zeros_like(good), good), axis=1), theta[-4:].reshape(2, 2), first)
-        gradient = np.concatenate((((y - marginal[:, 1]) * each) @ x, ((seen - pair) / max(1, len(at))).ravel())) - penalty * theta
-        m, v = 0.9 * m + 0.1 * gradient, 0.99 * v + 0.01 * gradient**2
-        theta = theta + 0.15 * (m / (1 - 0.9**r)) / (np.sqrt(v / (1 - 0.99**r)) + 1e-8)
+        return marginal[:, 1], pair
+
+    for turn in range(1 + again):
+        if turn:
+            y = line_targets(marginals()[0], weight, first, labels)
+        before, after = y[at - 1], y[at]
+        seen = np.array([[((1 - before) * (1 - after)).sum(), ((1 - before) * after).sum()], [(before * (1 - after)).sum(), (before * after).sum()]])
+        m, v = np.zeros_like(theta), np.zeros_like(theta)
+        for r in range(1, (rounds if not turn else rounds // 3) + 1):
+            marginal, pair = marginals()
+            gradient = np.concatenate((((y - marginal) * each) @ x, ((seen - pair) / max(1, len(at))).ravel())) - penalty * theta
+            m, v = 0.9 * m + 0.1 * gradient, 0.99 * v + 0.01 * gradient**2
+            theta = theta + (0.05 if turn else 0.15) * (m / (1 - 0.9**r)) / (np.sqrt(v / (1 - 0.99**r)) + 1e-8)
     model = Model(theta[:-4], theta[-4:].reshape(2, 2), 1.0, 0.0)
     u = _logit(model.document_marginals(shares, size, first))
     a, b = 1.0, 0.0
@@ -186,27 +207,34 @@ def fit(shares: np.ndarray, size: np.ndarray, first: np.ndarray, labels: np.ndar
     return model
 
 
+def _spread(n: int) -> np.ndarray:
+    """Which of a document's n lines teach: all, or MOST_LINES in runs of neighbours spread evenly."""
+    if n <= MOST_LINES:
+        return np.arange(n)
+    runs = MOST_LINES // RUN_LINES
+    return (np.linspace(0, n - RUN_LINES, runs).astype(np.int64)[:, None] + np.arange(RUN_LINES)).ravel()
+
+
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> Model:
     """A model of the labelled rows outside the held-out fold, MOST_LABELLED at most, those of the least hashes.
 
-    Documents of more than MOST_LINES lines are left out of the training (not of the scoring). Contradicting labels of one
-    id count by their mean, rounded; null ids, labels and texts teach nothing.
+    A document of more than MOST_LINES lines teaches by so many of them. Contradicting labels of one id count by their mean,
+    rounded; rows that repeat an id or a text teach as often as they occur; null ids, labels and texts teach nothing.
     """
-    known = labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull() & (fold(id_col) != 0)).groupBy(F.col(id_col).alias("_id")).agg(F.round(F.avg(label_col)).cast("int").alias("_label"))
-    chosen = known.orderBy(F.xxhash64("_id"), "_id").limit(MOST_LABELLED)
-    sample = docs.where(F.col(text_col).isNotNull()).select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text")).join(maybe_broadcast(chosen, MOST_LABELLED), "_id").select("_label", "_text")
+    known = labels.where(F.col(label_col).isNotNull() & F.col(id_col).isNotNull() & (fold(id_col) != 0)).groupBy(F.col(id_col).alias("id")).agg(F.round(F.avg(label_col)).cast("int").alias("label"))
+    chosen = known.orderBy(F.xxhash64("id"), "id").limit(MOST_LABELLED)
+    sample = docs.where(F.col(text_col).isNotNull()).select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(F.broadcast(chosen), "id").select("label", "text")  # MOST_LABELLED rows
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             label, texts = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             for at, some in steps(texts):
                 shares, size, first = line_shares(some)
-                few = [i for i in range(len(some)) if first[i + 1] - first[i] <= MOST_LINES]
-                cut = [slice(first[i], first[i + 1]) for i in few]
-                yield pa.RecordBatch.from_arrays([pa.array([label[at + i] for i in few], pa.int32()), pa.array([shares[c].tobytes() for c in cut], pa.binary()), pa.array([size[c].tobytes() for c in cut], pa.binary())], names=["label", "shares", "size"])
+                cut = [a + _spread(b - a) for a, b in zip(first[:-1], first[1:], strict=True)]
+                yield pa.RecordBatch.from_arrays([pa.array(label[at : at + len(some)], pa.int32()), pa.array([shares[c].tobytes() for c in cut], pa.binary()), pa.array([size[c].tobytes() for c in cut], pa.binary())], names=["label", "shares", "size"])
 
     rows = sample.mapInArrow(run, "label int, shares binary, size binary").toPandas()  # bounded by the two limits
-    rows = rows.sort_values(["label", "shares", "size"]).drop_duplicates()  # an order of their own, so that reruns agree
+    rows = rows.sort_values(["label", "shares", "size"])  # an order of their own, so that reruns agree
     sizes = [np.frombuffer(s, dtype=np.float64) for s in rows["size"]]
     shares = [np.frombuffer(s, dtype=np.float64).reshape(-1, N_SHARES) for s in rows["shares"]]
     first = np.concatenate(([0], np.cumsum([len(s) for s in sizes]))).astype(np.int64)

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamtruss.llm.common import cut, groups, maybe_broadcast, mix, shingle_sets, steps, words_of
+from streamtruss.llm.common import cut, free_name, groups, maybe_broadcast, mix, shingle_sets, steps, words_of
 from streamtruss.llm.components import connected_components
 
 #: Probability with which a pair at the threshold shares no band, at most.
@@ -146,11 +146,14 @@ def near_duplicates(docs: DataFrame, width: int = 5, num: int = 8, den: int = 10
     Two documents link when den * common shingles >= num * all shingles of both. Words are [^\\x20\\x09-\\x0D]+ with A-Z
     lower-cased; a text of fewer words than width has its whole sequence as one shingle; null and empty
     texts have none and link with nothing. component_id is the smallest id reachable, itself included. Rows without an
-    id link with nothing and keep a null component; repeated ids count as one document when they link; an empty table gives no rows.
+    id link with nothing and keep a null component; repeated ids count as one document when they link; ids may be of any
+    type that can be ordered; an empty table gives no rows.
     """
     n_bands, per_band = bands(num, den)
     factors = (mix(np.arange(1, n_bands * per_band + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)).astype(np.uint32)) | np.uint32(1)
-    base = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    whole = docs.schema[id_col].dataType.typeName() in ("byte", "short", "integer", "long")
+    key = F.col(id_col).cast("long") if whole else F.when(F.col(id_col).isNotNull(), F.xxhash64(id_col))
+    base = docs.select(key.alias("id"), F.col(text_col).alias("text"))
 
     def signatures(ids, sets):
         known = np.array([i is not None and i == i for i in ids], dtype=bool)
@@ -182,39 +185,70 @@ def near_duplicates(docs: DataFrame, width: int = 5, num: int = 8, den: int = 10
 
     rows = cut(_sets(base, width, "id long, n long, h long, kind byte", signatures), "signatures")
     sizes = rows.where("kind = 0").select("id", "n", F.col("h").alias("set_hash"))
-    found = rows.where("kind = 1").groupBy("h").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.count("*").alias("c")).where("c > 1")
-    # two members need no more than that; a key with more is met again by its members
-    many = found.where("c > 2").select("h", "lo")
-    stars = rows.where("kind = 2").select(F.col("id").alias("u"), F.col("h").alias("v")).unionByName(found.select(F.col("hi").alias("u"), F.col("lo").alias("v"))).unionByName(rows.where("kind = 1").join(many, "h").select(F.col("id").alias("u"), F.col("lo").alias("v")))
-    candidates = connected_components(stars)
+    met = rows.where("kind = 2").select(F.col("id").alias("u"), F.col("h").alias("v"))
+    candidates = connected_components(met.unionByName(star_edges(rows.where("kind = 1").select("h", "id"))))
 
     # one document for each distinct set of a class; sets that occur with several documents link these outright
     members = candidates.join(sizes.where("n > 0").distinct(), F.col("node") == F.col("id")).select("id", "component", "n", "set_hash")
     members = cut(members, "members")
     classes = members.groupBy("component", "n", "set_hash").agg(F.min("id").alias("rep"))
     equal = members.join(classes, ["component", "n", "set_hash"]).where("id != rep").select(F.col("id").alias("u"), F.col("rep").alias("v"))
+    meet = cut(meetings(classes, num, den), "meet")
+    reps = cut(meet.select(F.col("rep").alias("id")).distinct(), "reps")
+    wanted = base.join(maybe_broadcast(reps, reps.count()), "id", "left_semi")
+    sets = _sets(wanted, width, "rep long, tokens binary", lambda ids, sets: [(np.array(ids, dtype=np.int64), pa.array([s.tobytes() for s in sets], pa.binary()))])
+    links = links_of(sets.join(maybe_broadcast(meet, meet.count()), "rep"), num, den, lambda column: [np.frombuffer(t, dtype=np.uint64) for t in column.to_pylist()])
+    components = connected_components(links.unionByName(equal))
+    out = sizes.join(components, F.col("id") == F.col("node"), "left")
+    out = out.select("id", F.col("n").alias("n_shingles"), F.coalesce("component", "id").alias("component_id"))
+    if whole:
+        return out.withColumnRenamed("id", id_col) if id_col != "id" else out
+    names = cut(docs.select(F.col(id_col).alias("own"), key.alias("id")).distinct(), "ids")
+    least = out.select("id", "component_id").distinct().join(names, "id").groupBy("component_id").agg(F.min("own").alias("least"))
+    named = docs.select(F.col(id_col).alias("own"), key.alias("id")).join(out.distinct().join(least, "component_id", "left"), F.col("id").eqNullSafe(out["id"])).select(F.col("own").alias(id_col), "n_shingles", F.col("least").alias("component_id"))
+    return named
+
+
+def star_edges(rows: DataFrame) -> DataFrame:
+    """(u, v): of rows (h, id), every id of a key with the key's least; keys of one id give none.
+
+    Each key is met by a combining aggregate; only members of keys with three ids or more are met again.
+    """
+    found = rows.groupBy("h").agg(F.min("id").alias("lo"), F.max("id").alias("hi"), F.count("*").alias("c")).where("lo != hi")
+    many = found.where("c > 2").select("h", "lo")
+    first = found.select(F.col("hi").alias("u"), F.col("lo").alias("v"))
+    return first.unionByName(rows.join(many, "h").where("id != lo").select(F.col("id").alias("u"), F.col("lo").alias("v")))
+
+
+def meetings(classes: DataFrame, num: int, den: int) -> DataFrame:
+    """(rep, pair, side): which sets of a class (component, n, rep) meet in which task.
+
+    A class of PART_ROWS sets at most is one part. A larger one is cut by size and salt; parts meet whose sizes may link: a
+    size class reaches two further at most.
+    """
     count = classes.groupBy("component").agg(F.count("*").alias("all")).where(F.col("all") > 1)
     log = F.floor(F.log(F.col("n").cast("double")) / math.log(den / num))
     placed = classes.join(count, "component").withColumn("parts", F.ceil(F.col("all") / PART_ROWS)).withColumn("size_class", F.when(F.col("parts") > 1, log).otherwise(F.lit(0).cast("long"))).withColumn("salt", F.pmod(F.xxhash64("rep"), F.col("parts")))
     placed = cut(placed.select("rep", "component", "size_class", "salt"), "placed")
-    # parts of a class, and their pairs whose sizes may link: a size class reaches two further at most
     part = placed.select("component", "size_class", "salt").distinct()
     other = part.toDF("component", "size_class_", "salt_")
     pairs = part.join(other, "component").where("size_class_ BETWEEN size_class AND size_class + 2 AND (size_class_ > size_class OR salt_ >= salt)")
     pairs = pairs.withColumn("pair", F.xxhash64("component", "size_class", "salt", "size_class_", "salt_"))
     one = F.col("size_class").eqNullSafe(F.col("size_class_")) & (F.col("salt") == F.col("salt_"))
     sides = pairs.select("component", "size_class", "salt", "pair", F.when(one, 0).otherwise(1).alias("side")).unionByName(pairs.where(~one).select("component", F.col("size_class_").alias("size_class"), F.col("salt_").alias("salt"), "pair", F.lit(2).alias("side")))
-    meet = placed.join(sides, ["component", "size_class", "salt"]).select("rep", "pair", "side")
+    return placed.join(sides, ["component", "size_class", "salt"]).select("rep", "pair", "side")
 
-    n_reps = placed.count()
-    wanted = base.join(maybe_broadcast(placed.select(F.col("rep").alias("id")), n_reps), "id", "left_semi")
-    sets = _sets(wanted, width, "rep long, tokens binary", lambda ids, sets: [(np.array(ids, dtype=np.int64), pa.array([s.tobytes() for s in sets], pa.binary()))])
-    sets = sets.join(maybe_broadcast(meet, n_reps), "rep")
+
+def links_of(sets: DataFrame, num: int, den: int, tokens_of) -> DataFrame:
+    """(u, v): a spanning forest of the links in every meeting, by signature trees; sets has (rep, tokens, pair, side).
+
+    tokens_of makes the sorted distinct tokens of every row from the column of tokens.
+    """
 
     def run(batches):
         for g in groups(batches, "pair"):
             side, rep = g.column("side").to_numpy(), g.column("rep").to_numpy()
-            tokens = [np.frombuffer(t, dtype=np.uint64) for t in g.column("tokens").to_pylist()]
+            tokens = tokens_of(g.column("tokens"))
             edges: list[tuple[int, int]] = []
             own = np.flatnonzero(side == 0)
             if len(own) > 1:
@@ -225,15 +259,13 @@ def near_duplicates(docs: DataFrame, width: int = 5, num: int = 8, den: int = 10
                 edges += [(rep[one[i]], rep[two[j]]) for i, j in join_trees(Tree([tokens[i] for i in one]), Tree([tokens[i] for i in two]), num, den)]
             yield pa.RecordBatch.from_arrays([pa.array([int(a) for a, _ in edges], pa.int64()), pa.array([int(b) for _, b in edges], pa.int64())], names=["u", "v"])
 
-    partitions = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    links = sets.repartition(partitions, "pair").sortWithinPartitions("pair").mapInArrow(run, "u long, v long")
-    components = connected_components(links.unionByName(equal))
-    out = sizes.join(components, F.col("id") == F.col("node"), "left")
-    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.coalesce("component", "id").alias("component_id"))
+    partitions = int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return sets.repartition(partitions, "pair").sortWithinPartitions("pair").mapInArrow(run, "u long, v long")
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", **how) -> DataFrame:
     """The rows of docs whose id is the smallest of its component, all columns as they are; rows without an id stay."""
-    gone = near_duplicates(docs, id_col=id_col, **how).where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("_gone")).distinct()
+    mark = free_name(docs, "_gone")
+    gone = near_duplicates(docs, id_col=id_col, **how).where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias(mark)).distinct()
     gone = cut(gone, "gone")
-    return docs.join(maybe_broadcast(gone, gone.count()), F.col(id_col) == F.col("_gone"), "left_anti")
+    return docs.join(maybe_broadcast(gone, gone.count()), docs[id_col] == gone[mark], "left_anti")

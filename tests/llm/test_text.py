@@ -119,14 +119,74 @@ def test_jaccard_join_splits_large_classes(spark, monkeypatch):
 def test_repeated_lines(spark):
     line = "the quick brown fox jumps over the lazy dog near the old river bank today"
     like = line.replace("lazy", "idle")
-    texts = [f"{line}\nunique line number one goes here\nshort", f"other things entirely in this first line\n{line}", f"{like}\nshort\nshort", None, "", line + "\n" + line]
+    texts = [f"{line}\nunique line number one goes here\nshort", f"other things entirely in this first line\n{line}\n\n ", f"{like}\nshort\nshort\n\n ", None, "", line + "\n" + line]
     got = {r.doc_id: r for r in line_dedup.drop_repeated(docs(spark, texts), 6, 10).collect()}
-    assert got[0].text == texts[0] and got[1].text == "other things entirely in this first line"
-    assert got[2].text == "short\nshort" and got[3].text is None and got[4].text == "" and got[5].text == ""
-    assert [(got[i]._lines, got[i]._dropped) for i in range(6)] == [(3, 0), (2, 1), (3, 1), (0, 0), (1, 0), (2, 2)]
+    assert got[0].text == texts[0] and got[1].text == "other things entirely in this first line\n\n "
+    assert got[2].text == "\n " and got[3].text is None and got[4].text == "" and got[5].text == ""
+    assert [(got[i]._lines, got[i]._dropped) for i in range(6)] == [(3, 0), (4, 1), (5, 3), (0, 0), (1, 0), (2, 2)]
     assert line_dedup.repeated_lines(docs(spark, texts).limit(0)).count() == 0
-    plan = line_dedup._candidates(line_dedup._lines(docs(spark, texts), "doc_id", "text"))._jdf.queryExecution().executedPlan().toString()
-    assert "Python" not in plan and "Cartesian" not in plan
+
+
+def brute_lines(texts, num, den):
+    """Numbers of the lines that go, by all pairs of lines."""
+    rows = [(i, k, x) for i, t in enumerate(texts) for k, x in enumerate((t or "").split("\n")) if x.strip(" \t\r\x0b\x0c")]
+    sets = [{x[j : j + 10] for j in range(len(x) - 9)} if len(x) > 10 else {x} for _, _, x in rows]
+    label = list(range(len(rows)))
+
+    def find(a):
+        while label[a] != a:
+            a = label[a]
+        return a
+
+    pairs = 0
+    for a in range(len(rows)):
+        for b in range(a):
+            if den * len(sets[a] & sets[b]) >= num * len(sets[a] | sets[b]):
+                pairs += rows[a][2] != rows[b][2]
+                x, y = find(a), find(b)
+                label[max(x, y)] = min(x, y)
+    out = {}
+    for a, (i, k, _) in enumerate(rows):
+        if find(a) != a:
+            out.setdefault(i, set()).add(k)
+    return out, pairs
+
+
+def test_repeated_lines_against_all_pairs(spark):
+    r = random.Random(8)
+    base = [" ".join(r.choice(["alpha", "beta", "gamma", "delta", "omega", "zé", "世界"]) + str(r.randrange(50)) for _ in range(r.choice([1, 2, 4, 13, 30]))) for _ in range(70)]
+
+    def near(line):
+        return [line, line + " x", line[1:], line.replace("a", "o", 1), line + " one word more"][r.randrange(5)]
+
+    texts = ["\n".join(near(r.choice(base)) for _ in range(r.randrange(1, 8))) for _ in range(90)] + [None, "", " \n\t", "a\na", "}", "}"]
+    got = {x.doc_id: set(x.drop) for x in line_dedup.repeated_lines(docs(spark, texts)).collect()}
+    want, pairs = brute_lines(texts, 8, 10)
+    assert pairs > 100
+    wanted, found = ({(i, k) for i, ks in x.items() for k in ks} for x in (want, got))
+    assert not found - wanted and len(wanted - found) <= 0.01 * len(wanted)
+
+
+def test_bands_meet_pairs_at_the_threshold():
+    """Share of pairs of similarity 0.8 that share a band, by lines of few and of many shingles: 0.999 by independent orders."""
+    r = np.random.default_rng(4)
+    for size in (9, 45, 450):
+        low = [np.full((2000, 30), 2**64 - 1, dtype=np.uint64) for _ in range(2)]
+        for i in range(2000):
+            tokens = r.integers(0, 2**64, size, dtype=np.uint64)
+            alone = size // 9
+            for side, mine in zip(low, (tokens[:-alone], tokens[alone:]), strict=True):
+                with np.errstate(over="ignore"):
+                    side[i] = (mine[:, None] * line_dedup.factors(10)[None, :]).min(axis=0)
+        same = (low[0] == low[1]).reshape(2000, 10, line_dedup.PER_BAND).all(axis=2).any(axis=1)
+        assert same.mean() > (0.99 if size > 9 else 0.985)
+
+
+def test_long_lines_are_signed_whole(monkeypatch):
+    line = " ".join(f"word{i}é" for i in range(400)).encode()
+    whole = line_dedup.signatures([line, b"short", line], 10)
+    monkeypatch.setattr(line_dedup, "PIECE", 200)
+    assert (line_dedup.signatures([line, b"short", line], 10) == whole).all() and (whole[0] == whole[2]).all() and (whole[0] != whole[1]).any()
 
 
 def test_repeated_lines_of_one_template(spark, monkeypatch):
@@ -139,8 +199,8 @@ def test_repeated_lines_of_one_template(spark, monkeypatch):
         like = list(own)
         like[r.randrange(60)] = "changed"
         texts += [" ".join(own), " ".join(like)]
-    for part in (line_dedup.PART_ROWS, 64):
-        monkeypatch.setattr(line_dedup, "PART_ROWS", part)
+    for part in (signature_tree.PART_ROWS, 64):
+        monkeypatch.setattr(signature_tree, "PART_ROWS", part)
         assert {x.doc_id: x.drop for x in line_dedup.repeated_lines(docs(spark, texts)).collect()} == {i: [0] for i in range(1, 300, 2)}
 
 
@@ -251,3 +311,40 @@ def test_licenses(spark):
     rows = [(0, "a/LICENSE", "The MIT License\nReleased under the MIT License."), (1, "a/b/x.py", "code only"), (2, "a/b/COPYING.txt", "This work is licensed under the GNU General Public License, version 3."), (3, "a/b/c/y.py", "nothing"), (4, "z/w.py", "// Licensed under the Apache License, Version 2.0.\nmain()"), (5, "z/v.py", None), (6, None, "plain"), (7, "a/q.py", "we speak of a license to drive")]
     got = {r.doc_id: (r.license, r.origin) for r in licenses.scan(spark.createDataFrame(rows, "doc_id long, path string, text string")).collect()}
     assert got == {0: ("MIT", "file"), 1: ("GPL-3.0", "inherited"), 2: ("GPL-3.0", "file"), 3: ("GPL-3.0", "inherited"), 4: ("Apache-2.0", "header"), 5: (None, None), 6: (None, None), 7: ("MIT", "inherited")}
+
+
+def test_every_code_point_is_cut_like_the_library():
+    want = tokenizer()
+    points = [c for c in [*range(0x33480), *range(0xE0000, 0xE0200), 0x10FFFF] if not 0xD800 <= c < 0xE000]
+    for before, after in (("", ""), ("a", "b"), ("1", "2"), (" ", "'s"), ("!", " ")):
+        texts = ["".join(before + chr(c) + after for c in points[i : i + 4096]) for i in range(0, len(points), 4096)]
+        for i, (ids, _) in enumerate(bpe._encoded(RANKS, texts)):
+            assert np.frombuffer(ids, "<u4").tolist() == want.encode_ordinary(texts[i]), (before, after, hex(points[i * 4096]))
+
+
+def test_lines_of_mixed_documents_differ(spark):
+    good, bad = "plain words in a sentence, as usual.", "BUY!! NOW!! WIN!! CASH!!"
+    rows = [(i, "\n".join([good] * (6 if i % 2 else 2) + [bad] * (1 if i % 2 else 6)) + f"\nline {i}") for i in range(80)]
+    labels = spark.createDataFrame([(i, i % 2) for i in range(80)], "doc_id long, quality int")
+    model = quality_crf.train(spark.createDataFrame(rows, "doc_id long, text string"), labels)
+    lines = model.line_marginals("\n".join([good] * 4 + [bad] * 4))
+    assert lines[:3].min() > 0.5 > lines[5:].max()
+    assert len(quality_crf._spread(10)) == 10 and len(quality_crf._spread(100_000)) == quality_crf.MOST_LINES and quality_crf._spread(100_000)[-1] == 99_999
+
+
+def test_inclusion_follows_the_odds(spark):
+    """Thirty sources with the same documents: how often a size is taken is what was expected of it."""
+    sizes = [1, 3, 9, 20, 45, 90] * 100
+    rows = [(s * 1000 + i, " ".join(["w"] * n), f"s{s:03}") for s in range(30) for i, n in enumerate(sizes)]
+    got = mixing.decide(spark.createDataFrame(rows, "doc_id long, text string, source string"))
+    classes = got.groupBy("source", F.floor(F.log2(F.col("size").cast("double"))).alias("k")).agg(F.sum("size").alias("words"), F.count("*").alias("docs"), F.first("source_size").alias("source_size"), F.first("target").alias("target"))
+    want = {(r.source, r.k): r.copies for r in mixing.expectations(classes).collect()}
+    for r in got.groupBy("source", F.floor(F.log2(F.col("size").cast("double"))).alias("k")).agg(F.avg("copies").alias("copies"), F.first("target").alias("t"), F.first("source_size").alias("n")).groupBy("k", (F.col("t") / F.col("n")).alias("rate")).agg(F.avg("copies").alias("copies"), F.count("*").alias("sources")).collect():
+        expected = np.mean([c for (s, k), c in want.items() if k == r.k and abs(_rate(s) - r.rate) < 1e-3])
+        assert abs(r.copies - expected) < 0.05, (r.k, r.rate, r.copies, expected)
+    assert len({round(c % 1, 3) for c in want.values()}) > 6
+
+
+def _rate(source):
+    """Weights 1, 2, 3 over 30 sources of one size: none is above three times its share."""
+    return (1 + int(source[1:]) % 3) / 2
