@@ -25,8 +25,11 @@ def op1_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op2_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents as files of a tree source/lang/doc_id; a short text that speaks of a licence is its directory's LICENSE."""
     docs = _table(spark, sf_dir, "documents")
-    return licenses.scan(docs.select("doc_id", F.concat_ws("/", "source", F.col("doc_id").cast("string")).alias("path"), "text"))
+    short = (F.length("text") <= 400) & F.lower("text").rlike("licen[sc]e")
+    name = F.when(short, F.concat(F.lit("LICENSE."), F.col("doc_id").cast("string"))).otherwise(F.col("doc_id").cast("string"))
+    return licenses.scan(docs.select("doc_id", F.concat_ws("/", "source", "lang", name).alias("path"), "text"))
 
 
 def op3_language(spark: SparkSession, sf_dir: str) -> DataFrame:

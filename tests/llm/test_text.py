@@ -348,3 +348,44 @@ def test_inclusion_follows_the_odds(spark):
 def _rate(source):
     """Weights 1, 2, 3 over 30 sources of one size: none is above three times its share."""
     return (1 + int(source[1:]) % 3) / 2
+
+
+def brute_best(matcher, text):
+    """The nearest template over all passages, each counted by itself."""
+    words = [licenses._code.get(w, -1) for w in licenses._tokens(text)]
+    best = (0.0, 0, "")
+    for name, length, terms, weight in matcher.templates:
+        by = dict(zip(terms.tolist(), weight.tolist(), strict=True))
+        for s in range(max(0, len(words) - length) + 1):
+            tf = {}
+            for w in words[s : s + length]:
+                tf[w] = tf.get(w, 0) + 1
+            norm = sum((c * matcher.idf[w]) ** 2 if w >= 0 else c * matcher.other**2 for w, c in tf.items()) ** 0.5
+            cosine = round(sum(c * matcher.idf[w] * by.get(w, 0.0) for w, c in tf.items() if w >= 0) / norm, 12) if norm else 0.0
+            if (cosine, length) > best[:2] or (cosine, length) == best[:2] and name < best[2]:
+                best = (cosine, length, name)
+    return (best[2], best[0]) if best[0] >= licenses.THRESHOLD else (None, 0.0)
+
+
+def test_licenses_against_every_passage():
+    import time
+
+    r = random.Random(6)
+    matcher = licenses.Matcher(1000, np.array([r.randrange(900) for _ in licenses._vocabulary], dtype=float))
+    phrases = [p for x in licenses.NOTICES.values() for p in x]
+    texts = [None, "", "license", "?!", "license " * 300]
+    for _ in range(60):
+        words = r.choice(phrases).split()
+        for _ in range(r.randrange(4)):
+            words[r.randrange(len(words))] = r.choice(["authority", "other", "license", "the", "x"])
+        texts.append(" ".join([*(r.choice(licenses._vocabulary + ["foo", "bar"] * 40) for _ in range(r.randrange(60))), *words, *(r.choice(["some", "the", "of"]) for _ in range(r.randrange(30)))]))
+    got = matcher.best_of(texts)
+    for text, (name, cosine) in zip(texts, got, strict=True):
+        want = brute_best(matcher, text)
+        assert name == want[0] and abs(cosine - want[1]) < 1e-9, text
+    assert sum(name is not None for name, _ in got) > 30
+    mit = licenses.NOTICES["MIT"][2].replace("permission", "authority")
+    assert matcher.best(mit)[0] == "MIT"
+    began = time.time()
+    matcher.best("license " * 130_000)
+    assert time.time() - began < 30

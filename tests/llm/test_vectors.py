@@ -34,6 +34,7 @@ def test_cosine_links(spark, monkeypatch):
 
 def test_best_inner_products(spark, monkeypatch):
     monkeypatch.setattr(topk, "BLOCK_ROWS", 25)
+    monkeypatch.setattr(topk, "QUERY_ROWS", 3)
     x, df = vectors(spark)
     q = np.floor(1024 * x)
     want = set()
@@ -47,6 +48,24 @@ def test_best_inner_products(spark, monkeypatch):
     few = topk.top_k(df.where("vec_id < 3"), F.col("vec_id") % 10 == 0).collect()
     assert len(few) == 2
     assert topk.top_k(df.limit(0), F.col("vec_id") % 10 == 0).count() == 0
+    twice = spark.createDataFrame([(0, [1.0, 2.0]), (0, [2.0, 1.0]), (3, [0.0, 0.0]), (4, [1.0]), (5, [])], "vec_id long, embedding array<double>").withColumn("rank", F.lit("clash"))
+    got = topk.top_k(twice, F.col("vec_id") == 0).collect()
+    s = 1024 * 1024
+    assert sorted((r["rank"], r.vec_id, r.score) for r in got) == sorted([(1, 0, 4 * s), (2, 4, s), (3, 3, 0), (4, 5, 0), (1, 0, 4 * s), (2, 4, 2 * s), (3, 3, 0), (4, 5, 0)])
+
+
+def test_postings_stop_on_proof():
+    r = np.random.default_rng(2)
+    x = np.floor(r.normal(size=(4000, 8)) * 40)
+    x[::200] *= 50  # few large impacts
+    block = topk.Block(np.arange(4000), np.arange(4000), x)
+    assert sum(len(s[2]) for s in block.segments) == int((x != 0).sum())
+    found, met = block.best(np.array([0, 200]), x[[0, 200]], 3)
+    for j, (members, score) in zip((0, 200), found, strict=True):
+        want = x @ x[j]
+        order = [i for i in np.lexsort((np.arange(4000), -want)) if i != j][:3]
+        assert members.tolist() == order and score.tolist() == want[order].tolist()
+    assert met < 0.2 * 2 * x.size
 
 
 def test_pipeline_stage_by_stage(spark):
