@@ -19,7 +19,8 @@ def good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 def without_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Texts without the lines that repeat an earlier one; a document all of whose lines do so goes."""
     done = line_dedup.drop_repeated(docs)
-    return done.where("_dropped = 0 OR _dropped < _lines").select(*docs.columns)
+    lines, dropped = (done[c] for c in done.columns[-2:])
+    return done.where((dropped == 0) | (dropped < lines)).select(*docs.columns)
 
 
 def without_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
