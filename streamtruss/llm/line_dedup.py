@@ -17,9 +17,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamtruss.llm.common import cut, free_name, maybe_broadcast, mix, slice_hashes
+from streamtruss.llm.common import BROADCAST_BYTES, cut, free_name, maybe_broadcast, mix, slice_hashes, slices
 from streamtruss.llm.components import connected_components
-from streamtruss.llm.signature_tree import links_of, meetings, star_edges
+from streamtruss.llm.signature_tree import links_of, meetings
 
 SHINGLE = 10
 #: Hashes to a band, and the probability with which two lines at the threshold share no band, at most: 10 bands at 0.8.
@@ -102,38 +102,83 @@ def _sign(run: list[tuple[int, bytes]], low: np.ndarray, orders: np.ndarray) ->
             np.minimum.at(low[:, k], owner, np.minimum.reduceat(h * order, starts))
 
 
-def _signed(docs: DataFrame, n_bands: int) -> DataFrame:
-    """(doc, line_no, h, g, keys) of every line with a character that isn't blank; h and g are independent hashes of the line.
+LINES, KEYS, STARS = range(3)
+_ROWS = "kind byte, bucket int, line_no int, h long, g long, pairs binary"
 
-    docs is (doc, text). keys comes with a line's first occurrence in a batch only.
+
+def _signed(docs: DataFrame, n_bands: int, buckets: int) -> DataFrame:
+    """Rows of three kinds, from docs (doc, text).
+
+    LINES: (doc, line_no, h, g) of every line with a character that isn't blank; h and g are independent hashes of the line.
+    KEYS: (bucket, pairs), packed (key of a band, h) of the distinct lines of a batch, of which one for each key goes on.
+    STARS: (h, g) of a line and the one that goes on for a key that both have.
     """
-    kind = docs.schema["doc"].dataType
+    kind = docs.schema["doc"].dataType.simpleString()
+
+    def rows(what: int, owners: pa.Array, **columns) -> pa.RecordBatch:
+        n = len(next(iter(columns.values())))
+        types = {"bucket": pa.int32(), "line_no": pa.int32(), "h": pa.int64(), "g": pa.int64(), "pairs": pa.binary()}
+        cells = [pa.array(columns[c], t) if c in columns else pa.nulls(n, t) for c, t in types.items()]
+        return pa.RecordBatch.from_arrays([owners if owners is not None else pa.nulls(n, doc_type[0]), pa.array(np.full(n, what, dtype=np.int8)), *cells], names=["doc", "kind", *types])
+
+    doc_type: list[pa.DataType] = [pa.null()]
 
     def run(batches):
         for batch in batches:
-            owners, texts = batch.column(0), batch.column(1).to_pylist()
-            at, number, line_of = [], [], []
-            index: dict[bytes, int] = {}
-            for i, text in enumerate(texts):
-                for k, line in enumerate(text.encode("utf-8", "surrogatepass").split(b"\n")):
-                    if line.strip():
-                        at.append(i)
-                        number.append(k)
-                        line_of.append(index.setdefault(line, len(index)))
-            distinct = list(index)
-            which = np.array(line_of, dtype=np.int64)
-            ends = np.cumsum([len(x) for x in distinct]).astype(np.int64)
-            raw = np.frombuffer(b"".join(distinct), dtype=np.uint8)
-            h = slice_hashes(raw, np.concatenate((np.zeros(1, dtype=np.int64), ends[:-1])), ends) if distinct else np.zeros(0, dtype=np.uint64)
-            g = np.array([hash_of(x) for x in distinct], dtype=np.int64)
-            fresh = np.zeros(len(which), dtype=bool)
-            fresh[np.unique(which, return_index=True)[1]] = True
-            keys = signatures(distinct, n_bands)
-            offsets = np.concatenate(([0], np.cumsum(np.where(fresh, n_bands, 0)))).astype(np.int32)
-            lists = pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys[which[fresh]].ravel(), pa.int64()))
-            yield pa.RecordBatch.from_arrays([owners.take(pa.array(at, pa.int64())), pa.array(number, pa.int32()), pa.array(h.view(np.int64)[which], pa.int64()), pa.array(g[which], pa.int64()), lists], names=["doc", "line_no", "h", "g", "keys"])
-
-    return docs.mapInArrow(run, f"doc {kind.simpleString()}, line_no int, h long, g long, keys array<long>")
+            doc_type[0] = batch.column(0).type
+            ids, keys = [np.zeros(0, dtype=np.int64)], [np.zeros((0, n_bands), dtype=np.int64)]
+            for part in slices(batch):
+                at, number, line_of = [], [], []
+                index: dict[bytes, int] = {}
+                for i, text in enumerate(part.column(1).to_pylist()):
+                    for k, line in enumerate(text.encode("utf-8", "surrogatepass").split(b"\n")):
+                        if line.strip():
+                            at.append(i)
+                            number.append(k)
+                            line_of.append(index.setdefault(line, len(index)))
+                if not index:
+                    continue
+                distinct = list(index)
+                which = np.array(line_of, dtype=np.int64)
+                ends = np.cumsum([len(x) for x in distinct])
+                h = slice_hashes(np.frombuffer(b"".join(distinct), dtype=np.uint8), np.concatenate(([0], ends[:-1])), ends).view(np.int64)
+                g = np.array([hash_of(x) for x in distinct], dtype=np.int64)
+                yield rows(LINES, part.column(0).take(pa.array(at, pa.int64())), line_no=number, h=h[which], g=g[which])
+                ids.append(h)
+                keys.append(signatures(distinct, n_bands))
+            owner, first = np.unique(np.concatenate(ids), return_index=True)
+            key = np.concatenate(keys)[first].ravel()
+            owner = np.repeat(owner, n_bands)
+            order = np.lexsort((owner, key))
+            key, owner = key[order], owner[order]
+            fresh = np.concatenate(([True], key[1:] != key[:-1])) if len(key) else np.zeros(0, dtype=bool)
+            centre = owner[fresh][np.cumsum(fresh) - 1] if len(key) else owner
+            stars = np.unique(np.stack((owner[~fresh], centre[~fresh])), axis=1)
+            yield rows(STARS, None, h=stars[0], g=stars[1])
+            pairs = np.stack((key[fresh], owner[fresh]), axis=1)
+            bucket = (mix(pairs[:, 0].view(np.uint64).copy()) % np.uint64(buckets)).astype(np.int64) if len(pairs) else np.zeros(0, dtype=np.int64)
+            order = np.argsort(bucket, kind="stable")
+            pairs, bucket = pairs[order], bucket[order]
+            cuts = np.flatnonzero(np.diff(bucket)) + 1
+            some = bucket[np.concatenate(([0], cuts))] if len(bucket) else bucket
+            yield rows(KEYS, None, bucket=some, pairs=[p.astype("<i8").tobytes() for p in np.split(pairs, cuts)] if len(bucket) else [])
+
+    return docs.mapInArrow(run, f"doc {kind}, {_ROWS}")
+
+
+def _met(keyed: DataFrame, buckets: int) -> DataFrame:
+    """(u, v): of the pairs of every bucket, every line of a key with the key's least."""
+
+    def run(batches):
+        held = [np.frombuffer(p, dtype="<i8") for batch in batches for p in batch.column(0).to_pylist()]
+        pairs = np.concatenate([np.zeros(0, dtype=np.int64), *held]).reshape(-1, 2)
+        pairs = pairs[np.lexsort((pairs[:, 1], pairs[:, 0]))]
+        fresh = np.concatenate(([True], pairs[1:, 0] != pairs[:-1, 0])) if len(pairs) else np.zeros(0, dtype=bool)
+        centre = pairs[fresh, 1][np.cumsum(fresh) - 1] if len(pairs) else pairs[:, 1]
+        u, v = pairs[~fresh, 1], centre[~fresh]
+        yield pa.RecordBatch.from_arrays([pa.array(u[u != v]), pa.array(v[u != v])], names=["u", "v"])
+
+    return keyed.repartition(buckets, "bucket").select("pairs").mapInArrow(run, "u long, v long")
 
 
 def hash_of(line: bytes) -> int:
@@ -152,10 +197,13 @@ def repeated_lines(docs: DataFrame, num: int = 8, den: int = 10, id_col: str = "
     no part; rows that repeat an id count as one document.
     """
     texts = docs.where(F.col(id_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(id_col).alias("doc"), F.col(text_col).alias("text"))
-    at = cut(_signed(texts, bands(num, den)), "lines")
+    buckets = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    rows = cut(_signed(texts, bands(num, den), buckets), "lines")
+    at = rows.where(F.col("kind") == LINES).select("doc", "line_no", "h", "g")
     kinds = cut(at.groupBy("h", "g").agg(F.min(F.struct("doc", "line_no")).alias("first"), F.count("*").alias("n")), "kinds")
-    keyed = at.where(F.size("keys") > 0).select(F.explode("keys").alias("h"), F.col("h").alias("id"))
-    candidates = cut(connected_components(star_edges(keyed)), "candidates")
+    met = _met(rows.where(F.col("kind") == KEYS).select("bucket", "pairs"), buckets)
+    stars = rows.where(F.col("kind") == STARS).select(F.col("h").alias("u"), F.col("g").alias("v"))
+    candidates = cut(connected_components(stars.unionByName(met)), "candidates")
     # the first occurrence of every line of a class brings its text
     lines = candidates.join(kinds.groupBy("h").agg(F.min(F.struct("first", "g")).alias("s")), F.col("node") == F.col("h")).select("h", "component", "s.first.doc", "s.first.line_no", "s.g")
     wanted = cut(lines.groupBy("doc").agg(F.collect_list(F.struct("line_no", "h", "g", "component")).alias("wanted")), "wanted")
@@ -186,10 +234,14 @@ def drop_repeated(docs: DataFrame, num: int = 8, den: int = 10, id_col: str = "d
     """
     own, dropped = free_name(docs, "_id"), free_name(docs, "_numbers")
     drops = cut(repeated_lines(docs, num, den, id_col, text_col).toDF(own, dropped), "drops")
-    parts = F.split(docs[text_col], "\n")
+    rows, numbers = drops.agg(F.count("*"), F.coalesce(F.sum(F.size(dropped)), F.lit(0))).first()
+    few = F.broadcast(drops) if 64 * rows + 8 * numbers <= BROADCAST_BYTES else drops
+    text = docs[text_col]
+    parts = F.split(text, "\n")
     kept = F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), F.col(dropped))
-    text = F.when(F.col(dropped).isNull(), docs[text_col]).otherwise(F.array_join(F.transform(kept, lambda i: F.get(parts, i)), "\n"))
+    left = F.when(F.col(dropped).isNull(), text).otherwise(F.array_join(F.transform(kept, lambda i: F.get(parts, i)), "\n"))
     lines, gone = free_name(docs, "_lines"), free_name(docs, "_dropped")
-    joined = docs.join(drops, docs[id_col] == drops[own], "left")
-    counts = [F.coalesce(F.when(docs[text_col].isNotNull(), F.size(parts)), F.lit(0)).cast("long").alias(lines), F.coalesce(F.when(F.col(dropped).isNotNull(), F.size(dropped)), F.lit(0)).cast("long").alias(gone)]
-    return joined.select(*[text.alias(c) if c == text_col else docs[c] for c in docs.columns], *counts)
+    joined = docs.join(few, docs[id_col] == few[own], "left")
+    n_lines = F.coalesce(F.length(text) - F.length(F.replace(text, F.lit("\n"), F.lit(""))) + 1, F.lit(0))
+    counts = [n_lines.cast("long").alias(lines), F.coalesce(F.when(F.col(dropped).isNotNull(), F.size(dropped)), F.lit(0)).cast("long").alias(gone)]
+    return joined.select(*[left.alias(c) if c == text_col else docs[c] for c in docs.columns], *counts)
