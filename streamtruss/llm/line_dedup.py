@@ -11,6 +11,7 @@ by DataFrame functions alone take more than the whole budget of this operator be
 from __future__ import annotations
 
 import math
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
@@ -25,7 +26,7 @@ SHINGLE = 10
 #: Hashes to a band, and the probability with which two lines at the threshold share no band, at most: 10 bands at 0.8.
 PER_BAND, MISS = 3, 0.001
 #: Bytes of lines that are signed at once; a longer line is signed in overlapping pieces.
-PIECE = 1 << 18
+PIECE = 1 << 16
 
 
 def bands(num: int, den: int) -> int:
@@ -35,7 +36,7 @@ def bands(num: int, den: int) -> int:
 
 def factors(n_bands: int) -> np.ndarray:
     """Odd multipliers, each of which orders the hashes anew."""
-    return mix(np.arange(1, n_bands * PER_BAND + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
+    return (mix(np.arange(1, n_bands * PER_BAND + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(32)).astype(np.uint32) | np.uint32(1)
 
 
 def shingle_hashes(raw: np.ndarray) -> np.ndarray:
@@ -50,7 +51,7 @@ def shingle_hashes(raw: np.ndarray) -> np.ndarray:
 def signatures(lines: list[bytes], n_bands: int) -> np.ndarray:
     """Keys of the bands (lines x n_bands) of lines that are not empty."""
     orders = factors(n_bands)
-    low = np.full((len(lines), len(orders)), 2**64 - 1, dtype=np.uint64)
+    low = np.full((len(lines), len(orders)), 2**32 - 1, dtype=np.uint32)
     run: list[tuple[int, bytes]] = []
     held = 0
     for i, line in enumerate(lines):
@@ -65,7 +66,7 @@ def signatures(lines: list[bytes], n_bands: int) -> np.ndarray:
     key = np.tile(mix(np.arange(1, n_bands + 1, dtype=np.uint64)), (len(lines), 1))
     with np.errstate(over="ignore"):
         for c in range(PER_BAND):
-            key = mix(key * np.uint64(0x9E3779B97F4A7C15) + low[:, c::PER_BAND])
+            key = mix(key * np.uint64(0x9E3779B97F4A7C15) + low[:, c::PER_BAND].astype(np.uint64))
     return key.view(np.int64)
 
 
@@ -95,7 +96,7 @@ def _sign(run: list[tuple[int, bytes]], low: np.ndarray, orders: np.ndarray) ->
     starts = np.concatenate(([0], np.cumsum(many)[:-1]))
     index = np.arange(int(many.sum())) + np.repeat(first - starts, many)
     stop = np.minimum(at[np.minimum(index + SHINGLE, len(at) - 1)], np.repeat(ends, many))
-    h = slice_hashes(raw, at[index], stop)
+    h = (slice_hashes(raw, at[index], stop) >> np.uint64(32)).astype(np.uint32)
     owner = np.array([i for i, _ in run], dtype=np.int64)
     with np.errstate(over="ignore"):
         for k, order in enumerate(orders):
@@ -140,9 +141,7 @@ def _signed(docs: DataFrame, n_bands: int, buckets: int) -> DataFrame:
                     continue
                 distinct = list(index)
                 which = np.array(line_of, dtype=np.int64)
-                ends = np.cumsum([len(x) for x in distinct])
-                h = slice_hashes(np.frombuffer(b"".join(distinct), dtype=np.uint8), np.concatenate(([0], ends[:-1])), ends).view(np.int64)
-                g = np.array([hash_of(x) for x in distinct], dtype=np.int64)
+                h, g = (np.array([f(x) for x in distinct], dtype=np.uint64).view(np.int64) for f in hashes())
                 yield rows(LINES, part.column(0).take(pa.array(at, pa.int64())), line_no=number, h=h[which], g=g[which])
                 ids.append(h)
                 keys.append(signatures(distinct, n_bands))
@@ -181,11 +180,17 @@ def _met(keyed: DataFrame, buckets: int) -> DataFrame:
     return keyed.repartition(buckets, "bucket").select("pairs").mapInArrow(run, "u long, v long")
 
 
-def hash_of(line: bytes) -> int:
-    """A second hash of a line: Spark's xxhash64 of it."""
+def hashes() -> tuple:
+    """Two hashes of a line, the first Spark's xxhash64 of it."""
     import xxhash
 
-    return (xxhash.xxh64_intdigest(line, seed=42) ^ 2**63) - 2**63
+    return partial(xxhash.xxh64_intdigest, seed=42), xxhash.xxh3_64_intdigest
+
+
+def _broadcast(df: DataFrame, column: str, each: int) -> DataFrame:
+    """df, broadcast if its rows, with so many bytes for every element of an array column, stay under the bound as counted."""
+    rows, elements = df.agg(F.count("*"), F.coalesce(F.sum(F.size(column)), F.lit(0))).first()
+    return F.broadcast(df) if 64 * rows + each * elements <= BROADCAST_BYTES else df
 
 
 def repeated_lines(docs: DataFrame, num: int = 8, den: int = 10, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -205,11 +210,11 @@ def repeated_lines(docs: DataFrame, num: int = 8, den: int = 10, id_col: str = "
     stars = rows.where(F.col("kind") == STARS).select(F.col("h").alias("u"), F.col("g").alias("v"))
     candidates = cut(connected_components(stars.unionByName(met)), "candidates")
     # the first occurrence of every line of a class brings its text
-    lines = candidates.join(kinds.groupBy("h").agg(F.min(F.struct("first", "g")).alias("s")), F.col("node") == F.col("h")).select("h", "component", "s.first.doc", "s.first.line_no", "s.g")
-    wanted = cut(lines.groupBy("doc").agg(F.collect_list(F.struct("line_no", "h", "g", "component")).alias("wanted")), "wanted")
+    lines = candidates.join(kinds.groupBy("h").agg(F.min("first").alias("first")), F.col("node") == F.col("h")).select("h", "component", "first.doc", "first.line_no")
+    wanted = cut(lines.groupBy("doc").agg(F.collect_list(F.struct("line_no", "h", "component")).alias("wanted")), "wanted")
     parts = F.split("text", "\n")
-    found = texts.join(wanted, "doc").select(parts.alias("parts"), F.explode("wanted").alias("w")).select(F.col("w.h").alias("rep"), F.col("w.component").alias("component"), F.col("w.g").alias("g"), F.get("parts", F.col("w.line_no")).alias("line"))
-    found = cut(found.where(F.xxhash64("line") == F.col("g")).groupBy("rep").agg(F.first("component").alias("component"), F.first("line").alias("tokens")), "texts")
+    found = texts.join(_broadcast(wanted, "wanted", 40), "doc").select(parts.alias("parts"), F.explode("wanted").alias("w")).select(F.col("w.h").alias("rep"), F.col("w.component").alias("component"), F.get("parts", F.col("w.line_no")).alias("line"))
+    found = cut(found.where(F.xxhash64("line") == F.col("rep")).groupBy("rep").agg(F.first("component").alias("component"), F.first("line").alias("tokens")), "texts")
     meet = meetings(found.select("component", F.greatest(F.lit(1), F.length("tokens") - SHINGLE + 1).alias("n"), "rep"), 1, 10**9)
     links = links_of(found.select("rep", "tokens").join(meet, "rep"), num, den, _token_sets)
     components = connected_components(links)
@@ -234,8 +239,7 @@ def drop_repeated(docs: DataFrame, num: int = 8, den: int = 10, id_col: str = "d
     """
     own, dropped = free_name(docs, "_id"), free_name(docs, "_numbers")
     drops = cut(repeated_lines(docs, num, den, id_col, text_col).toDF(own, dropped), "drops")
-    rows, numbers = drops.agg(F.count("*"), F.coalesce(F.sum(F.size(dropped)), F.lit(0))).first()
-    few = F.broadcast(drops) if 64 * rows + 8 * numbers <= BROADCAST_BYTES else drops
+    few = _broadcast(drops, dropped, 8)
     text = docs[text_col]
     parts = F.split(text, "\n")
     kept = F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), F.col(dropped))

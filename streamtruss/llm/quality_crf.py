@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamtruss.llm.common import fold, slice_hashes, steps
+from streamtruss.llm.common import STEP_CHARS, fold, slice_hashes, slices, steps
 
 #: The bounded sample that the model is fitted on: labelled rows at most (those of the least hashes), and lines of one document
 #: at most, in runs of neighbouring lines spread over all of it.
@@ -132,7 +132,7 @@ class Model:
 
     def score(self, texts: list) -> np.ndarray:
         out = [np.zeros(0)]
-        for _, some in steps(texts):
+        for _, some in steps(texts, STEP_CHARS // 4):
             out.append(_logistic(self.slope * _logit(self.document_marginals(*line_shares(some))) + self.shift))
         return np.concatenate(out)
 
@@ -247,7 +247,8 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(model.score(batch.column(1).to_pylist()))], names=[id_col, "score"])
+            scores = [model.score(part.column(1).to_pylist()) for part in slices(batch)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.concatenate([np.zeros(0), *scores]))], names=[id_col, "score"])
 
     return docs.select(id_col, text_col).mapInArrow(run, f"{id_col} {kind}, score double")
 
@@ -265,6 +266,7 @@ def keep_good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_c
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            yield batch.filter(pa.array(model.score(batch.column(at).to_pylist()) >= threshold))
+            for part in slices(batch):
+                yield part.filter(pa.array(model.score(part.column(at).to_pylist()) >= threshold))
 
     return docs.mapInArrow(run, docs.schema)

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamtruss.llm.common import cut, free_name, groups, maybe_broadcast, mix, shingle_sets, steps, words_of
+from streamtruss.llm.common import cut, free_name, groups, maybe_broadcast, mix, shingle_sets, slices, steps, words_of
 from streamtruss.llm.components import connected_components
 
 #: Probability with which a pair at the threshold shares no band, at most.
@@ -129,7 +129,7 @@ def _sets(docs: DataFrame, width: int, schema: str, make) -> DataFrame:
     names = [c.split()[0] for c in schema.split(", ")]
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, 1024)):
             ids, texts = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).to_pylist()
             for at, some in steps(texts):
                 words, first = words_of(some)

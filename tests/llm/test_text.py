@@ -171,9 +171,9 @@ def test_bands_meet_pairs_at_the_threshold():
     """Share of pairs of similarity 0.8 that share a band, by lines of few and of many shingles: 0.999 by independent orders."""
     r = np.random.default_rng(4)
     for size in (9, 45, 450):
-        low = [np.full((2000, 30), 2**64 - 1, dtype=np.uint64) for _ in range(2)]
+        low = [np.full((2000, 30), 2**32 - 1, dtype=np.uint32) for _ in range(2)]
         for i in range(2000):
-            tokens = r.integers(0, 2**64, size, dtype=np.uint64)
+            tokens = r.integers(0, 2**32, size, dtype=np.uint32)
             alone = size // 9
             for side, mine in zip(low, (tokens[:-alone], tokens[alone:]), strict=True):
                 with np.errstate(over="ignore"):
