@@ -18,7 +18,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from streamtruss.llm.common import STEP_CHARS, HashIndex, mix, slices
+from streamtruss.llm.common import STEP_CHARS, HashIndex, mix, slices, tidy
 
 LETTER, DIGIT, OTHER, BLANK = range(4)
 #: Symbols: a letter, a digit, another sign, an apostrophe that opens a suffix of one or two letters, a blank that joins
@@ -284,6 +284,12 @@ def tokenizer(path: str) -> Tokenizer:
     return _loaded[path]
 
 
+def _rest(path: str) -> None:
+    """At the end of a task: no more than the ranks stays."""
+    tokenizer(path).cache.clear()
+    tidy()
+
+
 def _encoded(path: str, texts: list) -> Iterator[tuple[bytes, np.ndarray]]:
     """Ids and first bytes of whole texts, null as empty; texts of any length go through in parts."""
     parts = [safe_parts(t or "") for t in texts]
@@ -317,6 +323,7 @@ def encode(df: DataFrame, rank_file: str, id_col: str = "doc_id", text_col: str
                 [batch.column(0), pa.array([len(i) // 4 for i in ids], pa.int64()), pa.array(ids, pa.binary()), pa.array([f.astype("<u4").tobytes() for f in firsts], pa.binary())],
                 names=[id_col, "n_tokens", "ids", "piece_starts"],
             )
+        _rest(rank_file)
 
     return df.select(id_col, text_col).mapInArrow(run, f"{id_col} {kind}, n_tokens long, ids binary, piece_starts binary")
 
@@ -345,5 +352,6 @@ def round_trip(df: DataFrame, rank_file: str, id_col: str = "doc_id", text_col:
                 a.append(hashlib.sha256(ids).hexdigest())
                 b.append(hashlib.sha256(tokenizer(rank_file).decode(ids)).hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(a, pa.string()), pa.array(b, pa.string())], names=[id_col, "n_tokens", "ids_sha256", "decoded_sha256"])
+        _rest(rank_file)
 
     return df.select(id_col, text_col).mapInArrow(run, f"{id_col} {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")

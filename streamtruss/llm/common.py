@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import ctypes.util
 from collections.abc import Iterator
 
 import numpy as np
@@ -11,7 +13,7 @@ from pyspark.sql import functions as F
 
 from streamtruss.plans.durable import cut, forget, shared_dir
 
-__all__ = ["BROADCAST_BYTES", "STEP_CHARS", "HashIndex", "cut", "fold", "forget", "free_name", "groups", "maybe_broadcast", "mix", "shared_dir", "shingle_sets", "slice_hashes", "slices", "steps", "words_of"]
+__all__ = ["BROADCAST_BYTES", "STEP_CHARS", "HashIndex", "cut", "fold", "forget", "free_name", "groups", "maybe_broadcast", "mix", "shared_dir", "shingle_sets", "slice_hashes", "slices", "steps", "tidy", "words_of"]
 
 #: Characters of text that one vectorised step looks at; a single longer text is a step of its own.
 STEP_CHARS = 1 << 19
@@ -32,6 +34,14 @@ def maybe_broadcast(df: DataFrame, rows: int) -> DataFrame:
     return F.broadcast(df) if rows * width_of(df) <= BROADCAST_BYTES else df
 
 
+def tidy() -> None:
+    """Give freed memory back to the system: Python workers live on from task to task and stage to stage."""
+    pa.default_memory_pool().release_unused()
+    libc = ctypes.CDLL(ctypes.util.find_library("c"))
+    if hasattr(libc, "malloc_trim"):
+        libc.malloc_trim(0)
+
+
 def free_name(df: DataFrame, name: str) -> str:
     """name, with underscores before it until df has no such column in any case of letters."""
     taken = {c.lower() for c in df.columns}
@@ -97,13 +107,20 @@ def mix(x: np.ndarray) -> np.ndarray:
         return x ^ (x >> np.uint64(31))
 
 
+#: Powers that are kept; longer runs are made as needed.
+KEPT_POWERS = 1 << 20
+
+
 def _geometric(n: int) -> tuple[np.ndarray, np.ndarray]:
     global _powers
-    if len(_powers[0]) < n:
-        with np.errstate(over="ignore"):
-            inverse = np.uint64(pow(int(_M), -1, 2**64))
-            _powers = tuple(np.concatenate(([np.uint64(1)], np.cumprod(np.full(n - 1, m, dtype=np.uint64)))) for m in (_M, inverse))
-    return _powers[0][:n], _powers[1][:n]
+    if len(_powers[0]) >= n:
+        return _powers[0][:n], _powers[1][:n]
+    with np.errstate(over="ignore"):
+        inverse = np.uint64(pow(int(_M), -1, 2**64))
+        made = tuple(np.concatenate(([np.uint64(1)], np.cumprod(np.full(n - 1, m, dtype=np.uint64)))) for m in (_M, inverse))
+    if n <= KEPT_POWERS:
+        _powers = made
+    return made
 
 
 _blank = np.zeros(256, dtype=bool)

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamtruss.llm.common import BROADCAST_BYTES, cut, free_name, maybe_broadcast, mix, slice_hashes, slices
+from streamtruss.llm.common import BROADCAST_BYTES, cut, free_name, maybe_broadcast, mix, slice_hashes, slices, tidy
 from streamtruss.llm.components import connected_components
 from streamtruss.llm.signature_tree import links_of, meetings
 
@@ -161,6 +161,7 @@ def _signed(docs: DataFrame, n_bands: int, buckets: int) -> DataFrame:
             cuts = np.flatnonzero(np.diff(bucket)) + 1
             some = bucket[np.concatenate(([0], cuts))] if len(bucket) else bucket
             yield rows(KEYS, None, bucket=some, pairs=[p.astype("<i8").tobytes() for p in np.split(pairs, cuts)] if len(bucket) else [])
+        tidy()
 
     return docs.mapInArrow(run, f"doc {kind}, {_ROWS}")
 

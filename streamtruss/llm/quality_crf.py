@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamtruss.llm.common import STEP_CHARS, fold, slice_hashes, slices, steps
+from streamtruss.llm.common import STEP_CHARS, fold, slice_hashes, slices, steps, tidy
 
 #: The bounded sample that the model is fitted on: labelled rows at most (those of the least hashes), and lines of one document
 #: at most, in runs of neighbouring lines spread over all of it.
@@ -249,6 +249,7 @@ def score(docs: DataFrame, model: Model, id_col: str = "doc_id", text_col: str =
         for batch in batches:
             scores = [model.score(part.column(1).to_pylist()) for part in slices(batch)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.concatenate([np.zeros(0), *scores]))], names=[id_col, "score"])
+        tidy()
 
     return docs.select(id_col, text_col).mapInArrow(run, f"{id_col} {kind}, score double")
 
@@ -268,5 +269,6 @@ def keep_good(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_c
         for batch in batches:
             for part in slices(batch):
                 yield part.filter(pa.array(model.score(part.column(at).to_pylist()) >= threshold))
+        tidy()
 
     return docs.mapInArrow(run, docs.schema)

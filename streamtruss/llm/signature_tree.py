@@ -17,13 +17,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from streamtruss.llm.common import cut, free_name, groups, maybe_broadcast, mix, shingle_sets, slices, steps, words_of
+from streamtruss.llm.common import cut, free_name, groups, maybe_broadcast, mix, shingle_sets, slices, steps, tidy, words_of
 from streamtruss.llm.components import connected_components
 
 #: Probability with which a pair at the threshold shares no band, at most.
 MISS = 1e-8
 #: Sets to a part of a class.
 PART_ROWS = 1_024
+#: Sets that are compared without a tree.
+FEW = 6
 FAN_OUT = 4
 
 
@@ -124,6 +126,21 @@ def join_trees(s: Tree, t: Tree, num: int, den: int) -> list[tuple[int, int]]:
     return edges
 
 
+def join_few(sets: list[np.ndarray], num: int, den: int) -> list[tuple[int, int]]:
+    """join_trees of a few sets with themselves: one node each, so that only sizes can rule a pair out."""
+    label, edges = list(range(len(sets))), []
+    for j in range(1, len(sets)):
+        for i in range(j):
+            m, n = len(sets[i]), len(sets[j])
+            if label[i] == label[j] or m * den < num * n or n * den < num * m:
+                continue
+            both = len(np.intersect1d(sets[i], sets[j], assume_unique=True))
+            if den * both >= num * (m + n - both):
+                edges.append((i, j))
+                label = [label[i] if x == label[j] else x for x in label]
+    return edges
+
+
 def _sets(docs: DataFrame, width: int, schema: str, make) -> DataFrame:
     """make(ids, sets) gives the columns of schema for each run of documents (id, text)."""
     names = [c.split()[0] for c in schema.split(", ")]
@@ -136,6 +153,7 @@ def _sets(docs: DataFrame, width: int, schema: str, make) -> DataFrame:
                 sets = [shingle_sets(words[a:b], width) for a, b in zip(first, first[1:], strict=False)]
                 for columns in make(ids[at : at + len(some)], sets):
                     yield pa.RecordBatch.from_arrays([pa.array(c) if not isinstance(c, pa.Array) else c for c in columns], names=names)
+        tidy()
 
     return docs.mapInArrow(run, schema)
 
@@ -246,18 +264,33 @@ def links_of(sets: DataFrame, num: int, den: int, tokens_of) -> DataFrame:
     """
 
     def run(batches):
+        us: list[int] = []
+        vs: list[int] = []
+
+        def out() -> pa.RecordBatch:
+            done = pa.RecordBatch.from_arrays([pa.array(us, pa.int64()), pa.array(vs, pa.int64())], names=["u", "v"])
+            us.clear()
+            vs.clear()
+            return done
+
         for g in groups(batches, "pair"):
+            if len(us) > 10_000:
+                yield out()
             side, rep = g.column("side").to_numpy(), g.column("rep").to_numpy()
             tokens = tokens_of(g.column("tokens"))
-            edges: list[tuple[int, int]] = []
-            own = np.flatnonzero(side == 0)
+            own, one, two = (np.flatnonzero(side == s) for s in range(3))
             if len(own) > 1:
-                tree = Tree([tokens[i] for i in own])
-                edges += [(rep[own[i]], rep[own[j]]) for i, j in join_trees(tree, tree, num, den)]
-            one, two = np.flatnonzero(side == 1), np.flatnonzero(side == 2)
+                few = [tokens[i] for i in own]
+                tree = None if len(own) <= FEW else Tree(few)
+                for i, j in join_few(few, num, den) if tree is None else join_trees(tree, tree, num, den):
+                    us.append(int(rep[own[i]]))
+                    vs.append(int(rep[own[j]]))
             if len(one) and len(two):
-                edges += [(rep[one[i]], rep[two[j]]) for i, j in join_trees(Tree([tokens[i] for i in one]), Tree([tokens[i] for i in two]), num, den)]
-            yield pa.RecordBatch.from_arrays([pa.array([int(a) for a, _ in edges], pa.int64()), pa.array([int(b) for _, b in edges], pa.int64())], names=["u", "v"])
+                for i, j in join_trees(Tree([tokens[i] for i in one]), Tree([tokens[i] for i in two]), num, den):
+                    us.append(int(rep[one[i]]))
+                    vs.append(int(rep[two[j]]))
+        yield out()
+        tidy()
 
     partitions = int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     return sets.repartition(partitions, "pair").sortWithinPartitions("pair").mapInArrow(run, "u long, v long")
