@@ -144,7 +144,7 @@ class Peeled:
     def __init__(self, window: Window, kc: int, kf: int, opts: tuple = ()):
         self.w, self.kc, self.kf, self.opts = window, kc, kf, set(opts)
         self.truss: set[Edge] = set()
-        self.left: set[Edge] | None = None
+        self.hit = self.started = False
         self.until: dict[Edge, int] = {}
         self.good: set[Edge] = set()
         self.due: defaultdict[int, list[Edge]] = defaultdict(list)
@@ -162,22 +162,25 @@ class Peeled:
         for e in gone:
             self.until.pop(e, None)
         if "region" in self.opts:
-            hit = self.truss.intersection(gone)
-            self.left = self._peeled(self.truss.difference(hit)) if hit else self.truss
+            kept = self.truss.difference(gone)
+            self.hit, self.truss = len(kept) < len(self.truss), kept
 
     def entered(self, fresh: dict[Edge, int], new: list[Edge]) -> None:
         if "lifetime" in self.opts:
             self._predict(fresh)
         todo = self.good if "lifetime" in self.opts else None
-        if "region" in self.opts and self.left is not None:
-            self.truss = self.left | self._peeled(self._reached(new))
+        if "region" in self.opts and self.started:
+            reached = self._reached(new)
+            if self.truss <= reached:  # the peel of what is reached has it all
+                self.truss = self._peeled(reached)
+            else:
+                self.truss = (self._peeled(self.truss) if self.hit else self.truss) | self._peeled(reached)
         elif todo is not None:
             self.truss = self._peeled(todo)
         else:
             src, dst = (a[self.w.tail : self.w.head] for a in self.w.arrays)
             self.truss = self._peeled(np.unique(np.stack((src, dst), axis=1), axis=0))
-        if self.left is None:
-            self.left = set()
+        self.started = True
 
     def _peeled(self, edges) -> set[Edge]:
         if not len(edges):
