@@ -223,7 +223,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, num: int = 8, den: int = 10
         return out.withColumnRenamed("id", id_col) if id_col != "id" else out
     names = cut(docs.select(F.col(id_col).alias("own"), key.alias("id")).distinct(), "ids")
     least = out.select("id", "component_id").distinct().join(names, "id").groupBy("component_id").agg(F.min("own").alias("least"))
-    of = out.distinct().join(least, "component_id", "left").select(F.col("id").alias("of"), "n_shingles", "least")
+    of = out.groupBy("id").agg(F.max("n_shingles").alias("n_shingles"), F.min("component_id").alias("component_id")).join(least, "component_id", "left").select(F.col("id").alias("of"), "n_shingles", "least")
     every = docs.select(F.col(id_col).alias("own"), key.alias("key")).join(of, F.col("key").eqNullSafe(F.col("of")), "left")
     return every.select(F.col("own").alias(id_col), "n_shingles", F.col("least").alias("component_id"))
 
