@@ -222,6 +222,30 @@ def test_language(spark):
     assert langid.identify(none).first().lang_pred == "und"
 
 
+def test_language_models_in_tables(spark, monkeypatch):
+    """A model too large for memory gives what one in memory gives, whether all, some or none of it is broadcast."""
+    r = random.Random(5)
+    letters = {"en": "etaoin shrdlu cmfwyp", "fr": "esaitn rulodc éàvqm", "ru": "оеаинт срвлкм дпуяы", "zh": "的一是不了 人我在有他"}
+    rows = [(i, "".join(r.choice(letters[lang]) for _ in range(r.randrange(5, 200))), lang) for i in range(120) for lang in [r.choice(list(letters))]]
+    rows += [(200, None, "en"), (201, "12 !", None), (202, "Straße ŋ 的 xyz", None), (203, "é", "fr"), (203, "é", "fr"), (None, "no id", "en"), (204, "", "")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+
+    def results(model):
+        return sorted((r.doc_id or -1, r.lang_pred, round(r.score, 9), round(r.nats or 0, 9), r.note) for r in langid.score(df.withColumn("note", F.lit("x")), model, keep=("note",)).collect())
+
+    def identified():
+        return sorted((r.doc_id or -1, r.held_out, r.lang_pred, round(r.score, 9), r.rejected) for r in langid.identify(df).collect())
+
+    expected, whole = results(langid.train(df)), identified()
+    monkeypatch.setattr(langid, "MOST_GRAMS", 10)
+    model = langid.train(df)
+    assert isinstance(model, langid.Tables)
+    for cells in (4 * 5 * 300, 0):
+        monkeypatch.setattr(langid, "MOST_CELLS", cells)
+        assert results(model) == expected
+    assert identified() == whole
+
+
 def test_kneser_ney_sums_to_one():
     rows = [("x", g, n) for g, n in (("   a", 3), ("  ab", 2), (" aba", 2), ("abab", 1), ("bab ", 1), ("  a ", 1))]
     model = langid.Model(rows)
