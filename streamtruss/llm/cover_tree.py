@@ -244,13 +244,25 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.9, id_col: str = "vec_
     parts = [(c["cell"], -(-c["n"] // size), c["r"] + (4.0 if c["w"] > width else 0.0)) for c in cells]
     blocks = [(c, k, r) for c, k, r in parts for k in range(k)]
     reach = np.sqrt(2.0 - 2.0 * cosine) + SLACK
-    at = np.array([b[0] for b in blocks], dtype=np.int64)
-    r = np.array([b[2] for b in blocks])
-    i, j = np.nonzero(np.triu(_distance(p[at], p[at]) <= r[:, None] + r[None, :] + reach)) if blocks else (at, at)
     spark = vectors.sparkSession
-    schema = "cell long, part long, pair long, side int"
-    sides = [(*blocks[a][:2], k, 0 if a == b else 1) for k, (a, b) in enumerate(zip(i.tolist(), j.tolist(), strict=True))] + [(*blocks[b][:2], k, 2) for k, (a, b) in enumerate(zip(i.tolist(), j.tolist(), strict=True)) if a != b]
-    table = spark.createDataFrame(sides, schema)
+
+    def near(batches):
+        """Which blocks a block meets: itself and those after it whose members may be in reach."""
+        at = np.array([b[0] for b in blocks], dtype=np.int64)
+        part = np.array([b[1] for b in blocks], dtype=np.int64)
+        r = np.array([b[2] for b in blocks])
+        for batch in batches:
+            for i in batch.column(0).to_pylist():
+                j = np.flatnonzero(_distance(p[at[i : i + 1]], p[at[i:]])[0] <= r[i] + r[i:] + reach) + i
+                other = j[j != i]
+                own = np.full(len(j), i)
+                pair = np.concatenate((i * len(blocks) + j, i * len(blocks) + other))
+                side = np.concatenate((np.where(j == i, 0, 1), np.full(len(other), 2)))
+                which = np.concatenate((own, other))
+                yield pa.RecordBatch.from_arrays([pa.array(at[which]), pa.array(part[which]), pa.array(pair), pa.array(side.astype(np.int32))], names=["cell", "part", "pair", "side"])
+
+    table = cut(spark.range(0, len(blocks), 1, max(1, min(len(blocks), 64))).mapInArrow(near, "cell long, part long, pair long, side int"), "pairs")
+    met = table.count()
     splits = spark.createDataFrame([(c, k) for c, k, _ in parts], "cell long, parts long")  # at most one row a pivot
     split = placed.join(F.broadcast(splits), "cell").withColumn("part", F.pmod(F.xxhash64("rep"), F.col("parts"))).withColumn("block", F.xxhash64("cell", "part"))
 
@@ -267,7 +279,7 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.9, id_col: str = "vec_
 
     tree_schema = "cell long, part long, rep long, copies long, x array<double>, node long, radius double, lead int"
     trees = cut(split.repartition(max(1, min(len(blocks), 4096)), "block").sortWithinPartitions("block").mapInArrow(level, tree_schema), "trees")
-    meet = trees.join(maybe_broadcast(table, len(sides)), ["cell", "part"]).select("pair", "side", "rep", "copies", "x", "node", "radius", "lead")
+    meet = trees.join(maybe_broadcast(table, met), ["cell", "part"]).select("pair", "side", "rep", "copies", "x", "node", "radius", "lead")
 
     def nodes(g: pa.Table, x: np.ndarray, rows: np.ndarray) -> list[Node]:
         """The first level of one side, as it was made with its block."""
@@ -295,7 +307,7 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.9, id_col: str = "vec_
             yield pa.RecordBatch.from_arrays([pa.array(u), pa.array(v), pa.nulls(len(u), pa.int64())], names=["u", "v", "n"])
             yield pa.RecordBatch.from_arrays([pa.array(ids[some]), pa.nulls(int(some.sum()), pa.int64()), pa.array(counts[some])], names=["u", "v", "n"])
 
-    found = cut(meet.repartition(max(1, min(len(i), 4096)), "pair").sortWithinPartitions("pair").mapInArrow(run, "u long, v long, n long"), "links")
+    found = cut(meet.repartition(max(1, min(met, 4096)), "pair").sortWithinPartitions("pair").mapInArrow(run, "u long, v long, n long"), "links")
     joined = connected_components(found.where("v IS NOT NULL"))
     counts = found.where("n IS NOT NULL").groupBy("u").agg(F.sum("n").alias("n"))
     of_class = classes.join(counts, F.col("rep") == F.col("u"), "left").join(joined, F.col("rep") == F.col("node"), "left")
