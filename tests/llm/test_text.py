@@ -204,6 +204,22 @@ def test_repeated_lines_of_one_template(spark, monkeypatch):
         assert {x.doc_id: x.drop for x in line_dedup.repeated_lines(docs(spark, texts)).collect()} == {i: [0] for i in range(1, 300, 2)}
 
 
+def test_large_classes_of_lines_are_cut_anew(spark, monkeypatch):
+    """Lines that share bands without being like each other don't meet in all pairs."""
+    r = random.Random(3)
+    texts = []
+    for _ in range(150):
+        own = [f"word{i:02}" for i in range(60)]
+        for at in r.sample(range(60), 12):
+            own[at] = f"{r.randrange(10**6):06}"
+        texts += [" ".join(own), " ".join([*own, "end"])]
+    rows = []
+    monkeypatch.setattr(signature_tree, "PART_ROWS", 64)
+    monkeypatch.setattr(line_dedup, "links_of", lambda sets, *how: rows.append(sets.count()) or signature_tree.links_of(sets, *how))
+    assert {x.doc_id: x.drop for x in line_dedup.repeated_lines(docs(spark, texts)).collect()} == {i: [0] for i in range(1, 300, 2)}
+    assert 300 <= rows[0] <= 900
+
+
 def test_repeated_lines_look_at_all_of_a_word(spark):
     start = "full story with photos at https://news.example.com/"
     texts = [start + "2021/05/council-votes-on-harbour-bridge", start + "1998/11/zoo-welcomes-twin-penguin-chicks"]
