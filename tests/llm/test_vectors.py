@@ -54,6 +54,18 @@ def test_best_inner_products(spark, monkeypatch):
     assert sorted((r["rank"], r.vec_id, r.score) for r in got) == sorted([(1, 0, 4 * s), (2, 4, s), (3, 3, 0), (4, 5, 0), (1, 0, 4 * s), (2, 4, 2 * s), (3, 3, 0), (4, 5, 0)])
 
 
+def test_index_is_small_and_queries_go_in_chunks(spark, monkeypatch):
+    """The index takes few bytes a component, and chunks of queries give what all at once give."""
+    _, df = vectors(spark)
+    want = {tuple(r) for r in topk.top_k(df, F.col("vec_id") % 10 == 0).collect()}
+    monkeypatch.setattr(topk, "ASKED_VALUES", 40)
+    assert want == {tuple(r) for r in topk.top_k(df, F.col("vec_id") % 10 == 0).collect()}
+    x = np.floor(np.random.default_rng(3).normal(size=(3000, 64)) * 128)
+    rows = spark.createDataFrame([(i, i, v.tolist()) for i, v in enumerate(x)], "row long, id long, x array<double>")
+    size = topk.build_index(rows, 2).select(F.sum(F.length("rows") + F.length("ids") + F.length("places") + F.length("values"))).first()[0]
+    assert size <= 5 * x.size
+
+
 def test_postings_stop_on_proof():
     r = np.random.default_rng(2)
     x = np.floor(r.normal(size=(4000, 8)) * 40)
