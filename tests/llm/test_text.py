@@ -6,6 +6,7 @@ import re
 
 import numpy as np
 from streamtruss import _tokenizer_assets
+import pyarrow as pa
 import tiktoken
 from pyspark.sql import functions as F
 
@@ -152,6 +153,21 @@ def brute_lines(texts, num, den):
     return out, pairs
 
 
+def test_texts_are_cut_into_lines_once(spark):
+    docs = spark.createDataFrame([(-3, "a\nb\na\n\n\nb"), (-4, "b"), (2, None), (5, "é\nb")], "doc_id long, text string")
+    done = line_dedup.drop_repeated(docs)
+    # a lambda with a split in it would cut the whole text again for every line that stays
+    assert "lambdafunction(split(" not in done._jdf.queryExecution().analyzed().toString()
+    assert {r.doc_id: (r.text, r["_lines"], r["_dropped"]) for r in done.collect()} == {-4: ("b", 1, 0), -3: ("a\n\n", 6, 3), 2: (None, 0, 0), 5: ("é", 2, 1)}
+
+
+def test_shingles_of_lines_together_are_those_of_each(spark):
+    lines = ["a", "é" * 10, "é" * 11, "漢字 and more of it", "x", "long €" * 30_000]
+    together = line_dedup._token_sets(pa.array(lines))
+    for line, found in zip(lines, together, strict=True):
+        assert found.tolist() == np.unique(line_dedup.shingle_hashes(np.frombuffer(line.encode(), dtype=np.uint8))).tolist()
+
+
 def test_repeated_lines_against_all_pairs(spark):
     r = random.Random(8)
     base = [" ".join(r.choice(["alpha", "beta", "gamma", "delta", "omega", "zé", "世界"]) + str(r.randrange(50)) for _ in range(r.choice([1, 2, 4, 13, 30]))) for _ in range(70)]
