@@ -51,6 +51,17 @@ def test_layers_of_every_edge(monkeypatch):
             assert got == brute.layers(window(rows, slide * 6, 30), kc, kf)
 
 
+def test_one_index_in_tables_serves_all_queries(spark, monkeypatch):
+    made, init = [], community.Monitor.__init__
+    monkeypatch.setattr(community.Monitor, "__init__", lambda self, *a, **k: made.append(self) or init(self, *a, **k))
+    rows = stream(5, 50)
+    df = spark.createDataFrame(rows, "src long, dst long, t long")
+    queries = [(0, 0, 0), (3, 1, 1), (7, 0, 2)]
+    got = {tuple(r) for r in community.monitor_many(df, 28, 7, queries, 5, 6, method="index", endgame=0).collect()}
+    assert got == {(i, q, *e) for i in (5, 6) for q, kc, kf in queries for e in brute.truss(window(rows, i * 7, 28), kc, kf)}
+    assert len(made) == 1
+
+
 @pytest.mark.parametrize("method, opts", [("layered", ()), ("full", ("bounds", "region", "lifetime"))])
 def test_state_in_tables(spark, method, opts):
     rows = stream(5, 50)
