@@ -3,6 +3,9 @@
 import hashlib
 import random
 import re
+import subprocess
+import sys
+from pathlib import Path
 
 import numpy as np
 from streamtruss import _tokenizer_assets
@@ -51,6 +54,21 @@ def test_very_long_text_goes_in_parts():
     assert [i for p in parts for i in tokenizer().encode_ordinary(p)] == want
 
 
+def test_loading_a_tokenizer_takes_little_memory():
+    """All workers of an executor load it at once: what they free again must be small too."""
+    code = """if True:
+        import sys, tiktoken
+        from streamtruss.llm import bpe
+        def peak():
+            return int(next(line for line in open("/proc/self/status") if line.startswith("VmHWM")).split()[1])
+        before = peak()
+        bpe.tokenizer(sys.argv[1])
+        bpe._classes()
+        print((peak() - before) // 1024)"""
+    done = subprocess.run([sys.executable, "-c", code, RANKS], capture_output=True, text=True, check=True, cwd=Path(__file__).parents[2])
+    assert int(done.stdout) < 50
+
+
 def test_bpe_queries(spark):
     df = docs(spark, ["it's  a test", None, "", "a\n\nb"]).withColumn("ids", F.lit(1))
     got = {r.doc_id: r for r in bpe.round_trip(df, RANKS).collect()}
