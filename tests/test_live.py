@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from streamtruss.functions import sqlapi
-from streamtruss.operators import bounds, community, layers, live, peel, region
+from streamtruss.operators import bounds, bulk, community, layers, live, peel, region
 from streamtruss.plans import metrics, workloads
 from streamtruss.schema import FOREVER
 from streamtruss.sources import edge_lists
@@ -39,6 +39,40 @@ def test_every_method_on_every_slide(method, opts):
             assert found == brute.truss(edges, *queries[qid][1:]) and counts["snapshot"] == len(edges)
 
 
+@pytest.mark.parametrize("method, opts", METHODS)
+def test_every_method_on_sorted_arrays(method, opts, monkeypatch):
+    queries = {0: (1, 1), 1: (0, 2), 2: (2, 1), 5: (0, 0), 6: (1, 0)}
+    for seed in range(16):
+        monkeypatch.setattr(bulk, "PART_TRIANGLES", (2_000_000, 0)[seed % 2])  # held, or listed anew each round
+        monkeypatch.setattr(bulk, "PART_EDGES", (1, 200_000)[seed // 2 % 2])
+        rows = stream(seed, vertices=6 + seed % 4)
+        if seed % 3 == 0:  # components that come and go
+            rows = [(u + 100 * (t // 27), v + 100 * (t // 27), t) for u, v, t in rows]
+        src, dst, t = (np.array(x, dtype=np.int64) for x in zip(*rows, strict=True))
+        tau, beta = [(25, 5), (20, 7), (30, 30), (15, 20)][seed // 4]
+        for slide, qid, u, v, _ in bulk.walk(src, dst, t, tau, beta, [(q, *k) for q, k in queries.items()], 1, 80 // beta, method, opts):
+            assert set(zip(u.tolist(), v.tolist(), strict=True)) == brute.truss(window(rows, slide * beta, tau), *queries[qid])
+
+
+def test_untouched_components_are_not_peeled_again():
+    ring = [(0, 1), (1, 2), (2, 0)]
+    rows = [(u, v, 10 + i) for i, (u, v) in enumerate(ring)] + [(u + 10, v + 10, 20 + i) for i, (u, v) in enumerate(ring)]
+    got = [(len(u), peeled) for *_, u, _, peeled in bulk.walk(*(np.array(x) for x in zip(*rows, strict=True)), 100, 15, [(0, 1, 0)], 1, 2, "layered")]
+    assert got == [(3, 3), (6, 3)]
+
+
+@pytest.mark.parametrize("method", ["index", "layered", "full"])
+def test_windows_beyond_adjacency_sets_need_no_tables(spark, monkeypatch, method):
+    monkeypatch.setattr(community, "Monitor", None)
+    fits = live.fits
+    monkeypatch.setattr(live, "fits", lambda rows, by=(), most=live.SEGMENT_ROWS: most != live.SEGMENT_ROWS and fits(rows, by, most))
+    rows = stream(7, 60, 7)
+    df = spark.createDataFrame(rows, "src long, dst long, t long")
+    queries = {0: (0, 0), 3: (1, 1), 7: (0, 2)}
+    got = [tuple(r) for r in community.monitor_many(df, 28, 7, [(q, *k) for q, k in queries.items()], 1, 8, method=method).collect()]
+    assert len(got) == len(set(got)) and set(got) == {(i, q, *e) for i in range(1, 9) for q, k in queries.items() for e in brute.truss(window(rows, i * 7, 28), *k)}
+
+
 def test_layers_of_every_edge(monkeypatch):
     kept = []
     make = live._method
