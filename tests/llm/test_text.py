@@ -260,6 +260,41 @@ def test_repeated_lines_look_at_all_of_a_word(spark):
     assert line_dedup.repeated_lines(docs(spark, texts)).count() == 0
 
 
+def test_keys_of_lines_meet_over_small_batches(spark):
+    """As few keys leave a task by batches of 2 rows as by one batch."""
+    own = spark.newSession()
+    own.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", 2)
+    texts = own.createDataFrame([(i, f"one line that all texts have\nand number {i} alone") for i in range(40)], "doc long, text string").coalesce(1)
+    rows = line_dedup._signed(texts, 10, 4).collect()
+    assert sum(r.kind == line_dedup.LINES for r in rows) == 80
+    keys = np.frombuffer(b"".join(r.pairs for r in rows if r.kind == line_dedup.KEYS), dtype="<i8").reshape(-1, 2)[:, 0]
+    assert len(keys) == len(set(keys.tolist()))
+    assert [r for r in line_dedup._signed(texts.where("doc < 0"), 10, 4).collect()] == []
+    wanted = {i: [0] for i in range(1, 40)}
+    assert {r.doc: [k for k in r.drop if k == 0] for r in line_dedup.repeated_lines(texts, id_col="doc").collect() if 0 in r.drop} == wanted
+
+
+def test_stages_take_small_batches_and_give_heap_back(spark):
+    """A stage sends whole texts to Python in small batches, unless the session has a number of its own, and executors collect."""
+    import corpus_pipeline
+
+    def collected():
+        return sum(b.getCollectionCount() for b in spark._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans())
+
+    def sizes(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([batch.num_rows])], names=["n"])
+
+    for chosen, most in ((None, 1_000), ("300", 300)):
+        own = spark.newSession()
+        if chosen:
+            own.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", chosen)
+        before = collected()
+        corpus_pipeline.tokens(own, own.createDataFrame([(1, "a text")], "doc_id long, text string"), "")
+        assert collected() > before
+        assert own.range(0, 5_000, 1, 1).mapInArrow(sizes, "n long").agg({"n": "max"}).first()[0] == most
+
+
 def test_language(spark):
     r = random.Random(2)
     en, fr = ["the cat sat on the mat and ran", "with some words of the house"], ["le chat est sur la maison et", "avec des mots de la ville où"]
